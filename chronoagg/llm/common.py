@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import os
+import struct
 import tempfile
 import uuid
 
@@ -75,46 +76,53 @@ class ChunkEncoder:
     that keeps white space is detected at start, and texts are then encoded directly.
     """
 
-    def __init__(self, path: str, limit: int = 400_000, longest: int = 48, spans: bool = False):
+    def __init__(self, path: str, limit: int = 600_000, longest: int = 48, spans: bool = False):
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
         from tokenizers import Tokenizer
 
         self.tok = Tokenizer.from_file(path)
-        self.limit, self.longest, self.spans, self.memo = limit, longest, spans, {}
+        # Two generations: a full memo becomes the old one, from which what is still used moves back.
+        self.limit, self.longest, self.spans, self.memo, self.old = limit, longest, spans, {}, {}
         probe = "Ab c'd  e\n1x é"
         whole = self.tok.encode(probe, add_special_tokens=False).ids
         parts = [i for c in probe.replace("\n", " ").split(" ") for i in self.tok.encode(c, add_special_tokens=False).ids]
         self.by_chunk = whole == parts
 
     def _pack(self, e):
-        ids = np.array(e.ids, dtype="<u4")
         if not self.spans:
-            return ids.tobytes()
-        return ids, np.array(e.offsets, dtype=np.int64).reshape(-1, 2)
-
-    def _learn(self, chunks) -> dict:
-        """What `chunks` become; short ones stay in the memo, long ones only for this call."""
-        memo = self.memo
-        new = [c for c in chunks if c not in memo]
-        if len(memo) + len(new) > self.limit:
-            memo.clear()
-            new = list(chunks)
-        once = {}
+            return struct.pack(f"<{len(e)}I", *e.ids)
+        return np.array(e.ids, dtype="<u4"), np.array(e.offsets, dtype=np.int64).reshape(-1, 2)
+
+    def _known(self, chunks: list[str]) -> dict:
+        """A dictionary that has every chunk; chunks over `longest` are in it for this call only."""
+        new = set(chunks).difference(self.memo)
+        if not new:
+            return self.memo
+        if len(self.memo) + len(new) > self.limit:
+            self.old, self.memo = self.memo, {}
+            new = set(chunks)
+        memo, old = self.memo, self.old
+        again = [c for c in new if c in old]
+        for c in again:
+            memo[c] = old[c]
+        new = list(new.difference(again))
+        batch = self.tok.encode_batch if self.spans else self.tok.encode_batch_fast
+        long = {}
         for at in range(0, len(new), 4096):
             part = new[at : at + 4096]
-            for c, e in zip(part, self.tok.encode_batch(part, add_special_tokens=False)):
-                (memo if len(c) <= self.longest else once)[c] = self._pack(e)
-        return {c: memo[c] if c in memo else once[c] for c in chunks} if once else memo
+            for c, e in zip(part, batch(part, add_special_tokens=False)):
+                if len(c) <= self.longest:
+                    memo[c] = self._pack(e)
+                else:
+                    long[c] = self._pack(e)
+        return {c: long[c] if c in long else memo[c] for c in set(chunks)} if long else memo
 
     def encode(self, text: str) -> bytes:
         """All ids of the text as little-endian unsigned 32-bit integers."""
         if not self.by_chunk:
             return np.array(self.tok.encode(text, add_special_tokens=False).ids, dtype="<u4").tobytes()
         chunks = text.replace("\n", " ").split(" ")
-        try:
-            return b"".join(map(self.memo.__getitem__, chunks))
-        except KeyError:
-            return b"".join(map(self._learn(set(chunks)).__getitem__, chunks))
+        return b"".join(map(self._known(chunks).__getitem__, chunks))
 
     def encode_spans(self, text: str) -> tuple[np.ndarray, np.ndarray]:
         """(ids, code-point spans [start, end) of each token in the whole text)."""
@@ -122,8 +130,7 @@ class ChunkEncoder:
             e = self.tok.encode(text, add_special_tokens=False)
             return np.array(e.ids, dtype="<u4"), np.array(e.offsets, dtype=np.int64).reshape(-1, 2)
         chunks = text.replace("\n", " ").split(" ")
-        memo = self._learn(set(chunks)) if any(c not in self.memo for c in chunks) else self.memo
-        got = [memo[c] for c in chunks]
+        got = list(map(self._known(chunks).__getitem__, chunks))
         sizes = np.fromiter(map(len, chunks), np.int64, len(chunks))
         starts = np.concatenate(([0], np.cumsum(sizes + 1)[:-1]))
         counts = np.fromiter((len(g[0]) for g in got), np.int64, len(got))
