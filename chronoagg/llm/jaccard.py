@@ -9,12 +9,14 @@ A document's set holds the 64-bit hashes of its distinct word shingles. Steps:
 2. Equal sets become one class. The prefix of a class is its rarest shingles, in an order common to
    all: two sets that reach the threshold share one of them. Classes that share a prefix shingle and
    lie in the same or neighbouring size bands meet in a tile (shingle, band).
-3. In each tile all members are compared with two leaders, which joins most large groups of near
-   copies with as many comparisons as members.
-4. What is left are pairs of a tile in different components so far. Tiles are cut in blocks of at most
-   BLOCK rows; block against block, hashed bitmaps bound the overlap from above:
-   |A & B| <= (|A| + |B| - ones(bitmap A xor bitmap B)) / 2. Only pairs that pass are kept.
-5. Every kept pair is checked on the sorted arrays of its two sets. Components follow by rounds.
+3. In a few rounds each class is compared with one leader from its tiles that is in another
+   component so far; this joins most large groups of near copies with as many comparisons as members.
+4. What is left are pairs of a tile in different components. Tiles are cut in blocks of at most BLOCK
+   rows, compared block against block.
+5. In both, hashed bitmaps bound the overlap from above first:
+   |A & B| <= (|A| + |B| - ones(bitmap A xor bitmap B)) / 2. Pairs that pass are checked on the sorted
+   arrays of their two sets, which are made again from the texts for the classes in such pairs alone.
+   Components of the links follow by rounds of stars.
 
 Pairs inside a component need no check, so no group is expanded into all its pairs.
 
@@ -31,12 +33,12 @@ import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from chronoagg.llm.common import plan_bytes, shared_dir, stored
+from chronoagg.llm.common import plan_bytes, stored
 from chronoagg.llm.graph import components
 
 # Sizes that bound memory, not results.
-LEVEL_BITS, FREQUENT, MOST_FREQUENT = 24, 8, 1 << 20
-FLUSH, BUCKET_VALUES, BLOCK, SEND_IDS = 4_000_000, 4_000_000, 2048, 2_000_000
+LEVEL_BITS, FREQUENT, MOST_FREQUENT = 24, 4, 1 << 21
+FLUSH, BUCKET_VALUES, BLOCK, SEND_IDS, ROUNDS = 2_000_000, 1_500_000, 2048, 2_000_000, 3
 
 _U = np.uint64
 
@@ -97,7 +99,7 @@ def class_id(s: np.ndarray) -> int:
 
 def width_of(n: int) -> int:
     """Bits of the bitmap of a set of n: a power of two, 64 at least."""
-    return max(64, 1 << int(4 * n - 1).bit_length()) if n else 64
+    return max(64, 1 << int(n - 1).bit_length()) if n else 64
 
 
 def bitmap(s: np.ndarray) -> bytes:
@@ -226,7 +228,7 @@ def described(docs: DataFrame, limit: Threshold, k: int) -> DataFrame:
 
 
 def memberships(classes: DataFrame, limit: Threshold) -> DataFrame:
-    """(h, band, own, c, n): classes that meet another of fitting size at prefix shingle h, in their own band and the next."""
+    """(h, c, n): classes that meet another of fitting size at prefix shingle h."""
 
     def spread(batches):
         import pyarrow as pa
@@ -266,17 +268,62 @@ def memberships(classes: DataFrame, limit: Threshold) -> DataFrame:
     def rows(h, c, n):
         import pyarrow as pa
 
-        own = limit.band(n)
-        twice = [np.concatenate((x, x)) for x in (h, own, c, n)]
-        return pa.RecordBatch.from_arrays([pa.array(twice[0]), pa.array(np.concatenate((own, own + 1))), *map(pa.array, twice[1:])], ["h", "band", "own", "c", "n"])
+        return pa.RecordBatch.from_arrays([pa.array(h), pa.array(c), pa.array(n)], ["h", "c", "n"])
 
     spread_rows = classes.select("c", "n", "prefix").mapInArrow(spread, "h long, c long, n long")
     dealt = spread_rows.repartition("h").sortWithinPartitions("h", "n")
-    return dealt.mapInArrow(meet, "h long, band long, own long, c long, n long")
+    return dealt.mapInArrow(meet, "h long, c long, n long")
 
 
-def verified(pairs: DataFrame, sets: DataFrame, limit: Threshold) -> DataFrame:
-    """(a, b, ok) of pairs (a, b), decided on the sorted arrays."""
+def tiles(members: DataFrame, comp: DataFrame | None, limit: Threshold) -> DataFrame:
+    """(h, band, own, c, n, g): each class in its own size band's tile and the next one's; g: component so far."""
+    own = F.floor(F.log("n") / F.lit(limit.band_step))
+    rows = members.withColumn("own", own)
+    rows = rows.withColumn("g", F.col("c")) if comp is None else rows.join(comp, F.col("c") == F.col("node"), "left").withColumn("g", F.coalesce("component", "c"))
+    return rows.select("h", F.explode(F.array("own", F.col("own") + 1)).alias("band"), "own", "c", "n", "g")
+
+
+def led(members: DataFrame, comp: DataFrame | None, seed: int, limit: Threshold) -> DataFrame:
+    """Pairs (a, b): each class and one leader, of those its tiles have in other components."""
+    t = tiles(members, comp, limit).withColumn("o", F.xxhash64("c", F.lit(seed)))
+    lead = t.groupBy("h", "band").agg(F.min(F.struct("o", "c", "g")).alias("l"), F.min("g").alias("lo"), F.max("g").alias("hi")).filter("lo <> hi").select("h", "band", "l")
+    met = t.join(lead, ["h", "band"]).filter("g <> l.g").groupBy("c").agg(F.min("l").alias("l"))
+    return met.select(F.least("c", "l.c").alias("a"), F.greatest("c", "l.c").alias("b")).distinct()
+
+
+def possible(pairs: DataFrame, bits: DataFrame, limit: Threshold) -> DataFrame:
+    """The pairs whose bitmaps allow the threshold."""
+
+    def compare(batches):
+        import pyarrow as pa
+
+        for batch in batches:
+            na, nb = (batch.column(k).to_numpy() for k in (2, 3))
+            keep = limit.fits(na, nb)
+            for i in np.flatnonzero(keep):
+                x, y = batch.column(4)[i].as_py(), batch.column(5)[i].as_py()
+                w = 8 * min(len(x), len(y))
+                apart = int(np.bitwise_count(folded(x, w) ^ folded(y, w)).sum())
+                keep[i] = limit.holds((na[i] + nb[i] - apart) // 2, na[i], nb[i])
+            yield batch.select(["a", "b"]).filter(pa.array(keep))
+
+    for k in ("a", "b"):
+        pairs = pairs.join(bits.select(F.col("c").alias(k), F.col("n").alias(f"n{k}"), F.col("bits").alias(f"m{k}")), k)
+    return pairs.select("a", "b", "na", "nb", "ma", "mb").mapInArrow(compare, "a long, b long")
+
+
+def links_of(pairs: DataFrame, docs: DataFrame, classes: DataFrame, limit: Threshold, k: int) -> DataFrame:
+    """(a, b, ok) of pairs (a, b), decided on the sorted arrays of both sets."""
+    pairs = stored(pairs, "pairs")
+    wanted = stored(pairs.select(F.explode(F.array("a", "b")).alias("c")).distinct().join(classes.select("c", "least"), "c").select("least"), "wanted")
+    ids = F.broadcast(wanted) if wanted.count() <= SEND_IDS else wanted
+
+    def arrays(batches):
+        import pyarrow as pa
+
+        for batch in batches:
+            sets = [shingle_set(t.as_py(), k) for t in batch.column(0)]
+            yield pa.RecordBatch.from_arrays([pa.array([class_id(s) for s in sets], pa.int64()), pa.array([s.tobytes() for s in sets], pa.binary())], ["c", "s"])
 
     def check(batches):
         import pyarrow as pa
@@ -287,18 +334,20 @@ def verified(pairs: DataFrame, sets: DataFrame, limit: Threshold) -> DataFrame:
                 x, y = np.frombuffer(x.as_buffer(), _U), np.frombuffer(y.as_buffer(), _U)
                 both = len(np.intersect1d(x, y, assume_unique=True)) if limit.fits(len(x), len(y)) else 0
                 ok.append(bool(limit.holds(both, len(x), len(y))))
-            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(ok)], ["a", "b", "ok"])
+            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(ok, pa.bool_())], ["a", "b", "ok"])
 
+    texts = docs.join(ids, F.col("doc_id").cast("long").eqNullSafe(F.col("least")), "left_semi").select("text")
+    sets = stored(texts.mapInArrow(arrays, "c long, s binary"), "sets")
     with_a = pairs.join(sets.select(F.col("c").alias("a"), F.col("s").alias("sa")), "a")
     both = with_a.join(sets.select(F.col("c").alias("b"), F.col("s").alias("sb")), "b")
-    return both.select("a", "b", "sa", "sb").mapInArrow(check, "a long, b long, ok boolean")
+    return stored(both.select("a", "b", "sa", "sb").mapInArrow(check, "a long, b long, ok boolean"), "checked")
 
 
 def left_over(members: DataFrame, bits: DataFrame, comp: DataFrame, limit: Threshold) -> DataFrame:
     """Pairs (a, b) of a tile, in different components so far, whose bitmaps allow the threshold."""
-    tagged = members.join(comp, F.col("c") == F.col("node"), "left").select("h", "band", "own", "c", "n", F.coalesce("component", "c").alias("g"))
-    mixed = tagged.groupBy("h", "band").agg(F.count("*").alias("m"), F.min("g").alias("lo"), F.max("g").alias("hi")).filter("lo <> hi")
-    rows = tagged.join(mixed.select("h", "band", "m"), ["h", "band"]).join(bits, "c")
+    t = tiles(members, comp, limit)
+    mixed = t.groupBy("h", "band").agg(F.count("*").alias("m"), F.min("g").alias("lo"), F.max("g").alias("hi"), F.max("own").alias("top")).filter("lo <> hi and top = band")
+    rows = t.join(mixed.select("h", "band", "m"), ["h", "band"]).join(bits.select("c", "bits"), "c")
     blocks = F.ceil(F.col("m") / BLOCK).cast("int")
     rows = rows.withColumn("k", F.pmod(F.xxhash64("c"), blocks).cast("int"))
     # A row of block k meets blocks x <= k as the second and y >= k as the first.
@@ -357,34 +406,21 @@ def jaccard_components(docs: DataFrame, percent: int = 85, k: int = 4) -> DataFr
     held = each.filter("n > 0")
     classes = stored(held.groupBy("c").agg(F.first("n").alias("n"), F.min("doc_id").alias("least"), F.count("*").alias("copies"), F.first("prefix").alias("prefix"), F.first("bits").alias("bits")), "classes")
     members = stored(memberships(classes, limit), "members")
-
-    # Sets of the classes that meet another.
-    wanted = stored(members.select("c").distinct().join(classes.select("c", "least"), "c").select("least"), "wanted")
-    small = wanted.count() <= SEND_IDS
-    ids = F.broadcast(wanted) if small else wanted
-
-    def arrays(batches):
-        import pyarrow as pa
-
-        for batch in batches:
-            sets = [shingle_set(t.as_py(), k) for t in batch.column(0)]
-            yield pa.RecordBatch.from_arrays([pa.array([class_id(s) for s in sets], pa.int64()), pa.array([s.tobytes() for s in sets], pa.binary())], ["c", "s"])
-
-    texts = docs.join(ids, F.col("doc_id").cast("long").eqNullSafe(F.col("least")), "left_semi").select("text")
-    sets = stored(texts.mapInArrow(arrays, "c long, s binary"), "sets")
-
-    # Everyone of a tile against two leaders.
-    lead = members.groupBy("h", "band").agg(F.min("c").alias("x"), F.max("c").alias("y"))
-    stars = members.join(lead, ["h", "band"]).select("c", F.explode(F.array("x", "y")).alias("l")).filter("c <> l")
-    stars = stars.select(F.least("c", "l").alias("a"), F.greatest("c", "l").alias("b")).distinct()
-    checked = stored(verified(stars, sets, limit), "checked")
-    comp = stored(components(checked.filter("ok").select("a", "b")), "stars")
-
-    bits = classes.select("c", "bits")
+    bits = classes.select("c", "n", "bits")
+
+    links, checked, comp = None, None, None
+    for seed in range(ROUNDS):
+        pairs = possible(led(members, comp, seed, limit), bits, limit)
+        if checked is not None:
+            pairs = pairs.join(checked.select("a", "b"), ["a", "b"], "left_anti")
+        judged = links_of(pairs, docs, classes, limit, k)
+        checked = judged if checked is None else checked.union(judged)
+        links = checked.filter("ok").select("a", "b")
+        comp = stored(components(links), "components-so-far")
     rest = left_over(members, bits, comp, limit).join(checked.select("a", "b"), ["a", "b"], "left_anti")
-    more = stored(verified(rest, sets, limit).filter("ok").select("a", "b"), "more")
-    if more.count():
-        comp = stored(components(checked.filter("ok").select("a", "b").union(more)), "all")
+    more = links_of(rest, docs, classes, limit, k).filter("ok").select("a", "b")
+    if not more.isEmpty():
+        comp = stored(components(links.union(more)), "all-components")
 
     # Least id of a component; only rows of classes with copies or links are looked up.
     ids = classes.join(comp, F.col("c") == F.col("node"), "left").select("c", F.coalesce("component", "c").alias("g"), "least", "copies", F.col("node").isNotNull().alias("linked"))
@@ -394,5 +430,3 @@ def jaccard_components(docs: DataFrame, percent: int = 85, k: int = 4) -> DataFr
     known = F.when(F.col("n") > 0, F.col("id"))
     return out.select("doc_id", F.col("n").alias("n_shingles"), F.coalesce(known, F.col("doc_id")).alias("component_id"))
 
-
-__all__ = ["jaccard_components", "shingle_set", "shared_dir"]
