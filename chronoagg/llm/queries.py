@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from chronoagg.llm import decontaminate, jaccard, mixing, quality, token_counts, token_files, toxicity
+from chronoagg.llm import decontaminate, fingerprint, jaccard, mixing, pii, quality, token_counts, token_files, toxicity
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -47,7 +47,15 @@ def op7_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
     return quality.quality(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
 
 
-QUERIES = {f.__name__: f for f in (op1_token_files, op2_mixing, op3_token_counts, op4_decontamination, op5_jaccard_join, op6_toxicity, op7_quality)}
+def op9_pii(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return pii.pii_report(table(spark, sf_dir, "documents"))
+
+
+def op10_fingerprints(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return fingerprint.fingerprint_report(table(spark, sf_dir, "documents"))
+
+
+QUERIES = {f.__name__: f for f in (op1_token_files, op2_mixing, op3_token_counts, op4_decontamination, op5_jaccard_join, op6_toxicity, op7_quality, op9_pii, op10_fingerprints)}
 
 SQL: dict[str, str] = {}
 
