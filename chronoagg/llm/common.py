@@ -91,7 +91,7 @@ class ChunkEncoder:
     def _pack(self, e):
         if not self.spans:
             return struct.pack(f"<{len(e)}I", *e.ids)
-        return np.array(e.ids, dtype="<u4"), np.array(e.offsets, dtype=np.int64).reshape(-1, 2)
+        return np.column_stack([np.array(e.ids, "<u4"), np.array(e.offsets, "<u4").reshape(-1, 2)]).tobytes()
 
     def _known(self, chunks: list[str]) -> dict:
         """A dictionary that has every chunk; chunks over `longest` are in it for this call only."""
@@ -133,9 +133,9 @@ class ChunkEncoder:
         got = list(map(self._known(chunks).__getitem__, chunks))
         sizes = np.fromiter(map(len, chunks), np.int64, len(chunks))
         starts = np.concatenate(([0], np.cumsum(sizes + 1)[:-1]))
-        counts = np.fromiter((len(g[0]) for g in got), np.int64, len(got))
-        spans = np.concatenate([g[1] for g in got]) + np.repeat(starts, counts)[:, None]
-        return np.concatenate([g[0] for g in got]), spans
+        counts = np.fromiter(map(len, got), np.int64, len(got)) // 12
+        rows = np.frombuffer(b"".join(got), "<u4").reshape(-1, 3)
+        return rows[:, 0], rows[:, 1:].astype(np.int64) + np.repeat(starts, counts)[:, None]
 
 
 _ENCODERS: dict = {}

@@ -30,7 +30,7 @@ different nodes; an empty table gives no rows; only doc_id and text are read.
 from __future__ import annotations
 
 import numpy as np
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from chronoagg.llm.common import plan_bytes, stored
@@ -430,3 +430,24 @@ def jaccard_components(docs: DataFrame, percent: int = 85, k: int = 4) -> DataFr
     known = F.when(F.col("n") > 0, F.col("id"))
     return out.select("doc_id", F.col("n").alias("n_shingles"), F.coalesce(known, F.col("doc_id")).alias("component_id"))
 
+
+def keep_one(docs: DataFrame, percent: int = 80, k: int = 5) -> DataFrame:
+    """One document of each component, that of the least doc_id, with its own columns.
+
+    Of rows that share the doc_id that stays, the first by text does. Rows without a doc_id stay only
+    while their component has no id at all.
+    """
+    parts = jaccard_components(docs, percent, k)
+    gone = stored(parts.filter(~F.col("doc_id").eqNullSafe(F.col("component_id"))).select(F.col("doc_id").alias("_gone")).distinct(), "gone")
+    twice = stored(parts.groupBy("doc_id").count().filter("count > 1").select(F.col("doc_id").alias("_twice")), "twice")
+    if gone.count() <= SEND_IDS:
+        gone = F.broadcast(gone)
+    out = docs.join(gone, F.col("doc_id").eqNullSafe(F.col("_gone")), "left_anti")
+    if twice.isEmpty():
+        return out
+    if twice.count() <= SEND_IDS:
+        twice = F.broadcast(twice)
+    same = F.col("doc_id").eqNullSafe(F.col("_twice"))
+    first = Window.partitionBy("doc_id").orderBy("text", F.xxhash64(*(c for c in docs.columns if c not in ("doc_id", "text"))))
+    again = out.join(twice, same, "left_semi").withColumn("_first", F.row_number().over(first)).filter("_first = 1").drop("_first")
+    return out.join(twice, same, "left_anti").unionByName(again)
