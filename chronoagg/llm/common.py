@@ -2,7 +2,9 @@
 
 from __future__ import annotations
 
+import json
 import os
+import re
 import struct
 import tempfile
 import uuid
@@ -66,6 +68,11 @@ def batch_columns(batch, *names):
     return [batch.column(batch.schema.get_field_index(n)).to_pylist() for n in names]
 
 
+#: Fixed value: how the pattern of a pre-tokenizer ends that parts letters, digits and other signs.
+APART = r"[\p{L}]+|[\p{N}]|[^\s\p{L}\p{N}]+"
+_STOP = re.compile(r"(?<=[^\W_])[.,](?=[ \n]|$)")
+
+
 class ChunkEncoder:
     """Encode whole texts with a `tokenizers` file, remembering the ids of white-space chunks.
 
@@ -76,7 +83,7 @@ class ChunkEncoder:
     that keeps white space is detected at start, and texts are then encoded directly.
     """
 
-    def __init__(self, path: str, limit: int = 600_000, longest: int = 48, spans: bool = False):
+    def __init__(self, path: str, limit: int = 400_000, longest: int = 48, spans: bool = False):
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
         from tokenizers import Tokenizer
 
@@ -87,6 +94,11 @@ class ChunkEncoder:
         whole = self.tok.encode(probe, add_special_tokens=False).ids
         parts = [i for c in probe.replace("\n", " ").split(" ") for i in self.tok.encode(c, add_special_tokens=False).ids]
         self.by_chunk = whole == parts
+        made = json.loads(self.tok.to_str())
+        steps = [n["type"] for n in (made["normalizer"] or {}).get("normalizers", [])]
+        first = ((made["pre_tokenizer"] or {}).get("pretokenizers") or [{}])[0]
+        # Letters, digits and other signs part ways before anything is looked up, and case goes.
+        self.plain = steps == ["NFC", "Replace", "Lowercase"] and first.get("pattern", {}).get("Regex", "").endswith(APART)
 
     def _pack(self, e):
         if not self.spans:
@@ -117,11 +129,23 @@ class ChunkEncoder:
                     long[c] = self._pack(e)
         return {c: long[c] if c in long else memo[c] for c in set(chunks)} if long else memo
 
+    def _prepared(self, text: str) -> str:
+        """Fewer distinct chunks for the same ids: lower case, and full stops and commas after a letter or
+        digit as chunks of their own. Only for texts of Latin-1 (no combining marks, and case is plain)
+        and a tokenizer that lower-cases and parts signs from letters itself."""
+        if not self.plain:
+            return text
+        try:
+            text.encode("latin-1")
+        except UnicodeEncodeError:
+            return text
+        return text.lower() if self.spans else _STOP.sub(r" \g<0>", text.lower())
+
     def encode(self, text: str) -> bytes:
         """All ids of the text as little-endian unsigned 32-bit integers."""
         if not self.by_chunk:
             return np.array(self.tok.encode(text, add_special_tokens=False).ids, dtype="<u4").tobytes()
-        chunks = text.replace("\n", " ").split(" ")
+        chunks = self._prepared(text).replace("\n", " ").split(" ")
         return b"".join(map(self._known(chunks).__getitem__, chunks))
 
     def encode_spans(self, text: str) -> tuple[np.ndarray, np.ndarray]:
@@ -129,7 +153,7 @@ class ChunkEncoder:
         if not self.by_chunk:
             e = self.tok.encode(text, add_special_tokens=False)
             return np.array(e.ids, dtype="<u4"), np.array(e.offsets, dtype=np.int64).reshape(-1, 2)
-        chunks = text.replace("\n", " ").split(" ")
+        chunks = self._prepared(text).replace("\n", " ").split(" ")
         got = list(map(self._known(chunks).__getitem__, chunks))
         sizes = np.fromiter(map(len, chunks), np.int64, len(chunks))
         starts = np.concatenate(([0], np.cumsum(sizes + 1)[:-1]))

@@ -3,7 +3,7 @@
 A document's set holds the 64-bit hashes of its distinct word shingles. Steps:
 
 1. Count, over all documents, how many hold each shingle. Tasks pre-aggregate and send sorted, delta
-   coded runs; the merge keeps the frequent ones. A table of fixed size (2**24 bytes) gives each
+   coded runs; the merge keeps the frequent ones. A table of fixed size (2**23 bytes) gives each
    shingle a coarse level of frequency. It only orders shingles, so what it merges by chance costs
    time, never a result.
 2. Equal sets become one class. The prefix of a class is its rarest shingles, in an order common to
@@ -37,8 +37,8 @@ from chronoagg.llm.common import plan_bytes, stored
 from chronoagg.llm.graph import components
 
 # Sizes that bound memory, not results.
-LEVEL_BITS, FREQUENT, MOST_FREQUENT = 24, 4, 1 << 21
-FLUSH, BUCKET_VALUES, BLOCK, SEND_IDS, ROUNDS = 2_000_000, 1_500_000, 2048, 2_000_000, 3
+LEVEL_BITS, FREQUENT, MOST_FREQUENT = 23, 4, 1 << 19
+FLUSH, BUCKET_VALUES, BLOCK, SEND_IDS, ROUNDS = 2_000_000, 1_500_000, 2048, 2_000_000, 2
 
 _U = np.uint64
 
@@ -408,19 +408,19 @@ def jaccard_components(docs: DataFrame, percent: int = 85, k: int = 4) -> DataFr
     members = stored(memberships(classes, limit), "members")
     bits = classes.select("c", "n", "bits")
 
-    links, checked, comp = None, None, None
+    checked, comp = None, None
     for seed in range(ROUNDS):
         pairs = possible(led(members, comp, seed, limit), bits, limit)
         if checked is not None:
             pairs = pairs.join(checked.select("a", "b"), ["a", "b"], "left_anti")
         judged = links_of(pairs, docs, classes, limit, k)
         checked = judged if checked is None else checked.union(judged)
-        links = checked.filter("ok").select("a", "b")
-        comp = stored(components(links), "components-so-far")
+        new = judged.filter("ok").select("a", "b")
+        comp = components(new if comp is None else new.union(comp.select(F.col("node").alias("a"), F.col("component").alias("b"))))
     rest = left_over(members, bits, comp, limit).join(checked.select("a", "b"), ["a", "b"], "left_anti")
     more = links_of(rest, docs, classes, limit, k).filter("ok").select("a", "b")
     if not more.isEmpty():
-        comp = stored(components(links.union(more)), "all-components")
+        comp = components(more.union(comp.select(F.col("node").alias("a"), F.col("component").alias("b"))))
 
     # Least id of a component; only rows of classes with copies or links are looked up.
     ids = classes.join(comp, F.col("c") == F.col("node"), "left").select("c", F.coalesce("component", "c").alias("g"), "least", "copies", F.col("node").isNotNull().alias("linked"))
