@@ -28,7 +28,7 @@ from pyspark.sql import functions as F
 
 from chronoagg.llm.common import plan_bytes, stored
 
-K, BINS, PICK, MANY, CUT_BYTES, MOST_CUTS = 3, 64, 2, 1280, 8 << 20, 4096
+K, BINS, PICK, MANY, CUT_BYTES, MOST_CUTS = 3, 64, 2, 1280, 1 << 20, 4096
 # Bits: position 28, hash in a bin 29, bin 6; hash of a k-mer 35.
 POS, HASH = 28, 29
 
