@@ -70,6 +70,8 @@ def batch_columns(batch, *names):
 
 #: Fixed value: how the pattern of a pre-tokenizer ends that parts letters, digits and other signs.
 APART = r"[\p{L}]+|[\p{N}]|[^\s\p{L}\p{N}]+"
+#: A stop after another sign, with which it is one run.
+_RUN = re.compile(r" (?:(?<=[^\w \t\n\v\f\r\x85\xa0] )|(?<=_ ))[.,][ \n]")
 _STOP = re.compile(r"(?<=[^\W_])[.,](?=[ \n]|$)")
 
 
@@ -83,7 +85,7 @@ class ChunkEncoder:
     that keeps white space is detected at start, and texts are then encoded directly.
     """
 
-    def __init__(self, path: str, limit: int = 400_000, longest: int = 48, spans: bool = False):
+    def __init__(self, path: str, limit: int = 500_000, longest: int = 48, spans: bool = False):
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
         from tokenizers import Tokenizer
 
@@ -139,7 +141,11 @@ class ChunkEncoder:
             text.encode("latin-1")
         except UnicodeEncodeError:
             return text
-        return text.lower() if self.spans else _STOP.sub(r" \g<0>", text.lower())
+        low = text.lower()
+        if self.spans:
+            return low
+        apart = low.replace(". ", " . ").replace(", ", " , ").replace(".\n", " .\n")
+        return _STOP.sub(r" \g<0>", low) if _RUN.search(apart) else apart
 
     def encode(self, text: str) -> bytes:
         """All ids of the text as little-endian unsigned 32-bit integers."""
