@@ -20,9 +20,9 @@ def nodes(rows: DataFrame, levels: int, origin: int, keep) -> DataFrame:
     s, e = F.col("_s") - origin, F.col("_e") - origin
 
     def at(level):
-        size = F.shiftleft(F.lit(1).cast("long"), level)
-        lo = F.floor((s + size - 1) / size).cast("long")
-        hi = F.floor(e / size).cast("long")
+        size = F.call_function("shiftleft", F.lit(1).cast("long"), level)
+        lo = F.call_function("shiftright", s + size - 1, level)
+        hi = F.call_function("shiftright", e, level)
         first = F.when((lo < hi) & (lo % 2 == 1), F.struct(level.alias("_l"), lo.alias("_k")))
         last = F.when((lo < hi) & (hi % 2 == 1), F.struct(level.alias("_l"), (hi - 1).alias("_k")))
         return F.array(first, last)
@@ -41,7 +41,7 @@ def dyadic_aggregate(rows: DataFrame, by, values: dict, extent: tuple[int, int],
     per_node = nodes(rows, levels, lo, [*by, *{c for c, _ in values.values()}])
     per_node = per_node.withColumn("_x", F.shiftleft(F.col("_l").cast("long"), 56).bitwiseOR(F.col("_k"))).groupBy(*by, "_x").agg(F.count("*").alias("n"), *(fs[k](c).alias(o) for o, (c, k) in values.items()))
     grid = constant_intervals(rows, by, cuts)
-    up = F.transform(F.sequence(F.lit(0), F.lit(levels)), lambda level: F.shiftleft(level.cast("long"), 56).bitwiseOR(F.floor((F.col("begin") - lo) / F.shiftleft(F.lit(1).cast("long"), level)).cast("long")))
+    up = F.transform(F.sequence(F.lit(0), F.lit(levels)), lambda level: F.shiftleft(level.cast("long"), 56).bitwiseOR(F.call_function("shiftright", F.col("begin") - lo, level)))
     asked = grid.select(*by, "begin", "end", F.explode(up).alias("_x"))
     met = joined(asked, per_node, [*by, "_x"])
     return met.groupBy(*by, "begin", "end").agg(F.sum("n").alias("n"), *(fs[k](o).alias(o) for o, (_, k) in values.items()))

@@ -32,7 +32,6 @@ def to_deltas(rows: DataFrame, spec: Spec) -> DataFrame:
     merged = "_n" in rows.columns
 
     def side(tick, sign):
-        cols = [F.col(tick).alias("tick"), (F.col("_n") if merged else F.lit(1).cast("long")).alias("d_n") * sign]
         cols = [F.col(tick).alias("tick"), ((F.col("_n") if merged else F.lit(1).cast("long")) * sign).alias("d_n")]
         for c in counters(spec)[1:]:
             i = c[1:]
@@ -63,8 +62,14 @@ def changed(tallies: DataFrame, spec: Spec) -> DataFrame:
 
 
 def locate(tick: Column, cuts) -> Column:
-    """Number of cuts at or before a tick, by halving inside generated code."""
+    """Number of cuts at or before a tick: by division where cuts are evenly spaced, by halving where
+    they are few, else by a count over a constant array (nested conditions would outgrow generated code)."""
     cuts = list(cuts)
+    if len(cuts) > 2 and len({b - a for a, b in zip(cuts, cuts[1:])}) == 1:
+        at = F.floor((tick - F.lit(cuts[0])) / F.lit(cuts[1] - cuts[0])) + 1
+        return F.greatest(F.lit(0), F.least(at, F.lit(len(cuts)))).cast("int")
+    if len(cuts) > 8:
+        return F.size(F.filter(F.array(*(F.lit(c).cast("long") for c in cuts)), lambda c: c <= tick))
 
     def half(lo: int, hi: int) -> Column:
         if lo == hi:
