@@ -10,6 +10,7 @@ import tempfile
 import uuid
 
 import numpy as np
+from pyspark import StorageLevel
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -39,6 +40,20 @@ def stored(df: DataFrame, name: str) -> DataFrame:
     return spark.read.schema(df.schema).parquet(path)
 
 
+def kept(df: DataFrame) -> DataFrame:
+    """Kept on executors' disks; what a lost executor held is computed again from its short lineage."""
+    return df.persist(StorageLevel.DISK_ONLY)
+
+
+def stored_small(df: DataFrame, name: str, rows_a_file: int = 200_000) -> DataFrame:
+    """`stored` for results that may be far smaller than what they come from: as few files as their rows need."""
+    held = kept(df)
+    n = held.count()
+    out = stored(held.repartition(max(1, n // rows_a_file)), name)
+    held.unpersist()
+    return out
+
+
 def filesystem(uri: str):
     """(pyarrow filesystem, path in it) of a URI."""
     from pyarrow import fs

@@ -33,7 +33,7 @@ import numpy as np
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from chronoagg.llm.common import plan_bytes, stored
+from chronoagg.llm.common import kept, plan_bytes, stored, stored_small
 from chronoagg.llm.graph import components
 
 # Sizes that bound memory, not results.
@@ -314,8 +314,8 @@ def possible(pairs: DataFrame, bits: DataFrame, limit: Threshold) -> DataFrame:
 
 def links_of(pairs: DataFrame, docs: DataFrame, classes: DataFrame, limit: Threshold, k: int) -> DataFrame:
     """(a, b, ok) of pairs (a, b), decided on the sorted arrays of both sets."""
-    pairs = stored(pairs, "pairs")
-    wanted = stored(pairs.select(F.explode(F.array("a", "b")).alias("c")).distinct().join(classes.select("c", "least"), "c").select("least"), "wanted")
+    pairs = stored_small(pairs, "pairs")
+    wanted = pairs.select(F.explode(F.array("a", "b")).alias("c")).distinct().join(classes.select("c", "least"), "c").select("least")
     ids = F.broadcast(wanted) if wanted.count() <= SEND_IDS else wanted
 
     def arrays(batches):
@@ -337,10 +337,12 @@ def links_of(pairs: DataFrame, docs: DataFrame, classes: DataFrame, limit: Thres
             yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(ok, pa.bool_())], ["a", "b", "ok"])
 
     texts = docs.join(ids, F.col("doc_id").cast("long").eqNullSafe(F.col("least")), "left_semi").select("text")
-    sets = stored(texts.mapInArrow(arrays, "c long, s binary"), "sets")
+    sets = kept(texts.mapInArrow(arrays, "c long, s binary"))
     with_a = pairs.join(sets.select(F.col("c").alias("a"), F.col("s").alias("sa")), "a")
     both = with_a.join(sets.select(F.col("c").alias("b"), F.col("s").alias("sb")), "b")
-    return stored(both.select("a", "b", "sa", "sb").mapInArrow(check, "a long, b long, ok boolean"), "checked")
+    out = stored_small(both.select("a", "b", "sa", "sb").mapInArrow(check, "a long, b long, ok boolean"), "checked")
+    sets.unpersist()
+    return out
 
 
 def left_over(members: DataFrame, bits: DataFrame, comp: DataFrame, limit: Threshold) -> DataFrame:
@@ -404,8 +406,8 @@ def jaccard_components(docs: DataFrame, percent: int = 85, k: int = 4) -> DataFr
     docs = docs.select("doc_id", "text")
     each = stored(described(docs, limit, k), "described")
     held = each.filter("n > 0")
-    classes = stored(held.groupBy("c").agg(F.first("n").alias("n"), F.min("doc_id").alias("least"), F.count("*").alias("copies"), F.first("prefix").alias("prefix"), F.first("bits").alias("bits")), "classes")
-    members = stored(memberships(classes, limit), "members")
+    classes = kept(held.groupBy("c").agg(F.first("n").alias("n"), F.min("doc_id").alias("least"), F.count("*").alias("copies"), F.first("prefix").alias("prefix"), F.first("bits").alias("bits")))
+    members = kept(memberships(classes, limit))
     bits = classes.select("c", "n", "bits")
 
     checked, comp = None, None
@@ -425,7 +427,9 @@ def jaccard_components(docs: DataFrame, percent: int = 85, k: int = 4) -> DataFr
     # Least id of a component; only rows of classes with copies or links are looked up.
     ids = classes.join(comp, F.col("c") == F.col("node"), "left").select("c", F.coalesce("component", "c").alias("g"), "least", "copies", F.col("node").isNotNull().alias("linked"))
     named = ids.filter("linked").groupBy("g").agg(F.min("least").alias("id"))
-    looked = ids.filter("linked or copies > 1").join(named, "g", "left").select("c", F.coalesce("id", "least").alias("id"))
+    looked = stored_small(ids.filter("linked or copies > 1").join(named, "g", "left").select("c", F.coalesce("id", "least").alias("id")), "looked")
+    members.unpersist()
+    classes.unpersist()
     out = each.select("doc_id", "n", "c").join(looked, "c", "left")
     known = F.when(F.col("n") > 0, F.col("id"))
     return out.select("doc_id", F.col("n").alias("n_shingles"), F.coalesce(known, F.col("doc_id")).alias("component_id"))
@@ -438,8 +442,8 @@ def keep_one(docs: DataFrame, percent: int = 80, k: int = 5) -> DataFrame:
     while their component has no id at all.
     """
     parts = jaccard_components(docs, percent, k)
-    gone = stored(parts.filter(~F.col("doc_id").eqNullSafe(F.col("component_id"))).select(F.col("doc_id").alias("_gone")).distinct(), "gone")
-    twice = stored(parts.groupBy("doc_id").count().filter("count > 1").select(F.col("doc_id").alias("_twice")), "twice")
+    gone = stored_small(parts.filter(~F.col("doc_id").eqNullSafe(F.col("component_id"))).select(F.col("doc_id").alias("_gone")).distinct(), "gone")
+    twice = stored_small(parts.groupBy("doc_id").count().filter("count > 1").select(F.col("doc_id").alias("_twice")), "twice")
     if gone.count() <= SEND_IDS:
         gone = F.broadcast(gone)
     out = docs.join(gone, F.col("doc_id").eqNullSafe(F.col("_gone")), "left_anti")
