@@ -12,7 +12,8 @@ A document's set holds the 64-bit hashes of its distinct word shingles. Steps:
 3. In a few rounds each class is compared with one leader from its tiles that is in another
    component so far; this joins most large groups of near copies with as many comparisons as members.
 4. What is left are pairs of a tile in different components. Tiles are cut in blocks of at most BLOCK
-   rows, compared block against block.
+   rows, compared block against block. In the tile of the first shingle they share, sets of n and m
+   share at most min(n - p, m - q), p and q being its ranks: pairs that cannot reach the threshold so are left out.
 5. In both, hashed bitmaps bound the overlap from above first:
    |A & B| <= (|A| + |B| - ones(bitmap A xor bitmap B)) / 2. Pairs that pass are checked on the sorted
    arrays of their two sets, which are made again from the texts for the classes in such pairs alone.
@@ -228,7 +229,7 @@ def described(docs: DataFrame, limit: Threshold, k: int) -> DataFrame:
 
 
 def memberships(classes: DataFrame, limit: Threshold) -> DataFrame:
-    """(h, c, n): classes that meet another of fitting size at prefix shingle h."""
+    """(h, c, n, p): classes that meet another of fitting size at prefix shingle h, which is their p-th rarest."""
 
     def spread(batches):
         import pyarrow as pa
@@ -238,49 +239,44 @@ def memberships(classes: DataFrame, limit: Threshold) -> DataFrame:
             times = np.fromiter(map(len, prefix), np.int64, len(prefix))
             if times.sum():
                 c, n = (np.repeat(batch.column(k).to_numpy(zero_copy_only=False), times) for k in (0, 1))
-                yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(prefix)), pa.array(c), pa.array(n)], ["h", "c", "n"])
+                p = np.concatenate([np.arange(t) for t in times])
+                yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(prefix)), pa.array(c), pa.array(n), pa.array(p)], ["h", "c", "n", "p"])
 
     def meet(batches):
         """Rows sorted by (h, n); one stays if the row before or after has its h and a fitting size."""
         import pyarrow as pa
 
-        last = None  # the last row so far and whether it stays
+        names = ["h", "c", "n", "p"]
+        last, stay = None, False  # the last row so far and whether it stays
         for batch in batches:
-            h, c, n = (batch.column(k).to_numpy(zero_copy_only=False) for k in range(3))
-            if not len(h):
+            cols = [batch.column(k).to_numpy(zero_copy_only=False) for k in range(4)]
+            if not len(cols[0]):
                 continue
-            stays = np.zeros(len(h) + 1, bool)
             if last is not None:
-                h, c, n = np.concatenate(([last[0]], h)), np.concatenate(([last[1]], c)), np.concatenate(([last[2]], n))
-                stays[0] = last[3]
-            else:
-                stays = stays[:-1]
+                cols = [np.concatenate(([x], c)) for x, c in zip(last, cols)]
+            h, _, n, _ = cols
+            stays = np.zeros(len(h), bool)
+            stays[0] = stay
             next_too = (h[:-1] == h[1:]) & limit.fits(n[:-1], n[1:])
             stays[:-1] |= next_too
             stays[1:] |= next_too
-            last = (h[-1], c[-1], n[-1], stays[-1])
-            out = stays[:-1]
-            if out.any():
-                yield rows(h[:-1][out], c[:-1][out], n[:-1][out])
-        if last is not None and last[3]:
-            yield rows(*(np.array([x], np.int64) for x in last[:3]))
-
-    def rows(h, c, n):
-        import pyarrow as pa
-
-        return pa.RecordBatch.from_arrays([pa.array(h), pa.array(c), pa.array(n)], ["h", "c", "n"])
+            last, stay = [c[-1] for c in cols], bool(stays[-1])
+            if stays[:-1].any():
+                yield pa.RecordBatch.from_arrays([pa.array(c[:-1][stays[:-1]]) for c in cols], names)
+        if last is not None and stay:
+            yield pa.RecordBatch.from_arrays([pa.array([x], pa.int64()) for x in last], names)
 
-    spread_rows = classes.select("c", "n", "prefix").mapInArrow(spread, "h long, c long, n long")
+    spread_rows = classes.select("c", "n", "prefix").mapInArrow(spread, "h long, c long, n long, p long")
     dealt = spread_rows.repartition("h").sortWithinPartitions("h", "n")
-    return dealt.mapInArrow(meet, "h long, c long, n long")
+    return dealt.mapInArrow(meet, "h long, c long, n long, p long")
 
 
 def tiles(members: DataFrame, comp: DataFrame | None, limit: Threshold) -> DataFrame:
-    """(h, band, own, c, n, g): each class in its own size band's tile and the next one's; g: component so far."""
+    """(h, band, own, c, n, p, g): each class in its own size band's tile and the next one's; g: component so far."""
     own = F.floor(F.log("n") / F.lit(limit.band_step))
     rows = members.withColumn("own", own)
     rows = rows.withColumn("g", F.col("c")) if comp is None else rows.join(comp, F.col("c") == F.col("node"), "left").withColumn("g", F.coalesce("component", "c"))
-    return rows.select("h", F.explode(F.array("own", F.col("own") + 1)).alias("band"), "own", "c", "n", "g")
+    return rows.select("h", F.explode(F.array("own", F.col("own") + 1)).alias("band"), "own", "c", "n", "p", "g")
 
 
 def led(members: DataFrame, comp: DataFrame | None, seed: int, limit: Threshold) -> DataFrame:
@@ -353,7 +349,7 @@ def left_over(members: DataFrame, bits: DataFrame, comp: DataFrame, limit: Thres
     blocks = F.ceil(F.col("m") / BLOCK).cast("int")
     rows = rows.withColumn("k", F.pmod(F.xxhash64("c"), blocks).cast("int"))
     # A row of block k meets blocks x <= k as the second and y >= k as the first.
-    rows = rows.withColumn("o", F.explode(F.sequence(F.lit(0), blocks - 1))).select("h", "band", F.least("k", "o").alias("x"), F.greatest("k", "o").alias("y"), "k", "own", "c", "n", "g", "bits")
+    rows = rows.withColumn("o", F.explode(F.sequence(F.lit(0), blocks - 1))).select("h", "band", F.least("k", "o").alias("x"), F.greatest("k", "o").alias("y"), "k", "own", "c", "n", "g", "p", "bits")
 
     def compare(batches):
         import pyarrow as pa
@@ -378,17 +374,18 @@ def left_over(members: DataFrame, bits: DataFrame, comp: DataFrame, limit: Thres
         import pyarrow as pa
 
         t = pa.Table.from_batches(held)
-        k, own, c, n, g = (t.column(i).to_numpy() for i in range(4, 9))
+        k, own, c, n, g, p = (t.column(i).to_numpy() for i in range(4, 10))
         if len(c) < 2 or (g == g[0]).all():
             return
         band, x, y = key[1:]
-        raw = t.column(9).to_pylist()
+        raw = t.column(10).to_pylist()
         width = 8 * min(map(len, raw))
         maps = np.stack([folded(r, width) for r in raw])
         first, second = np.flatnonzero(k == x), np.flatnonzero(k == y)
         for i in first:
             j = second[second > i] if x == y else second
-            j = j[(g[j] != g[i]) & (np.maximum(own[j], own[i]) == band) & limit.fits(n[j], n[i])]
+            # Should h be the first shingle they share, what stands before it is not shared.
+            j = j[(g[j] != g[i]) & (np.maximum(own[j], own[i]) == band) & limit.holds(np.minimum(n[j] - p[j], n[i] - p[i]), n[j], n[i])]
             if len(j):
                 apart = np.bitwise_count(maps[j] ^ maps[i]).sum(1, dtype=np.int64)
                 most = (n[j] + n[i] - apart) // 2
