@@ -181,7 +181,6 @@ over_time("sorted10_max_paint", "syn_sorted", ("hi",), sql=dyadic_sql(syn_sql(10
 over_time("syn30_spill_count", "syn", ("n",), sql=delta_sql(syn_sql(30, False)), view_args={"ll": 30, "clamp": False})
 for p in ("fixed", "adaptive"):
     over_time(f"gauss30_count_{p}", "syn_gauss", ("n",), sql=delta_sql(gauss_sql(30)), view_args={"ll": 30}, method="parallel", processors=4, n_buckets=4, partitioning=p)
-    over_time(f"gauss30_max_{p}", "syn_gauss", ("hi",), sql=brute_sql(f"SELECT * FROM ({gauss_sql(30)}) WHERE v % 20 = 0", values=("hi",)), view_args={"ll": 30}, method="bucket", inner="paint", n_buckets=8, partitioning=p)
-_g = QUERIES["gauss30_max_fixed"]
-for p in ("fixed", "adaptive"):
-    QUERIES[f"gauss30_max_{p}"] = lambda spark, d, p=p: temporal_aggregate(view(spark, d, "syn_gauss", ll=30).filter("v % 20 = 0"), "s", "e", [AGGS["hi"]], method="bucket", inner="paint", n_buckets=8, partitioning=p)
+    over_time(f"gauss30_max_{p}", "syn_gauss", ("hi",), sql=dyadic_sql(gauss_sql(30), ("hi",)), view_args={"ll": 30}, method="bucket", inner="paint", n_buckets=8, partitioning=p)
+
+from chronoagg import registry_more, registry_streams  # noqa: E402, F401
