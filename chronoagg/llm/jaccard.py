@@ -9,12 +9,12 @@ A document's set holds the 64-bit hashes of its distinct word shingles. Steps:
 2. Equal sets become one class. The prefix of a class is its rarest shingles, in an order common to
    all: two sets that reach the threshold share one of them. Classes that share a prefix shingle and
    lie in the same or neighbouring size bands meet in a tile (shingle, band).
-3. In a few rounds each class is compared with one leader from its tiles that is in another
-   component so far; this joins most large groups of near copies with as many comparisons as members.
+3. Each class is compared with one leader from its tiles, then with the partner of the highest bound in
+   another component; this joins most groups of near copies with as many checks as members.
 4. What is left are pairs of a tile in different components. Tiles are cut in blocks of at most BLOCK
    rows, compared block against block. In the tile of the first shingle they share, sets of n and m
    share at most min(n - p, m - q), p and q being its ranks: pairs that cannot reach the threshold so are left out.
-5. In both, hashed bitmaps bound the overlap from above first:
+5. Everywhere hashed bitmaps bound the overlap from above first:
    |A & B| <= (|A| + |B| - ones(bitmap A xor bitmap B)) / 2. Pairs that pass are checked on the sorted
    arrays of their two sets, which are made again from the texts for the classes in such pairs alone.
    Components of the links follow by rounds of stars.
@@ -39,7 +39,7 @@ from chronoagg.llm.graph import components
 
 # Sizes that bound memory, not results.
 LEVEL_BITS, FREQUENT, MOST_FREQUENT = 23, 4, 1 << 19
-FLUSH, BUCKET_VALUES, BLOCK, SEND_IDS, ROUNDS = 2_000_000, 1_500_000, 2048, 2_000_000, 2
+FLUSH, BUCKET_VALUES, BLOCK, SEND_IDS = 2_000_000, 1_500_000, 2048, 2_000_000
 
 _U = np.uint64
 
@@ -341,8 +341,9 @@ def links_of(pairs: DataFrame, docs: DataFrame, classes: DataFrame, limit: Thres
     return out
 
 
-def left_over(members: DataFrame, bits: DataFrame, comp: DataFrame, limit: Threshold) -> DataFrame:
-    """Pairs (a, b) of a tile, in different components so far, whose bitmaps allow the threshold."""
+def compared(members: DataFrame, bits: DataFrame, comp: DataFrame, limit: Threshold, best: bool) -> DataFrame:
+    """Pairs (a, b) of a tile, in different components so far, that the bounds allow; with `best`, only
+    each class's pair of the highest bound."""
     t = tiles(members, comp, limit)
     mixed = t.groupBy("h", "band").agg(F.count("*").alias("m"), F.min("g").alias("lo"), F.max("g").alias("hi"), F.max("own").alias("top")).filter("lo <> hi and top = band")
     rows = t.join(mixed.select("h", "band", "m"), ["h", "band"]).join(bits.select("c", "bits"), "c")
@@ -382,19 +383,38 @@ def left_over(members: DataFrame, bits: DataFrame, comp: DataFrame, limit: Thres
         width = 8 * min(map(len, raw))
         maps = np.stack([folded(r, width) for r in raw])
         first, second = np.flatnonzero(k == x), np.flatnonzero(k == y)
+        top, partner = np.zeros(len(c)), np.zeros(len(c), np.int64)
         for i in first:
             j = second[second > i] if x == y else second
             # Should h be the first shingle they share, what stands before it is not shared.
             j = j[(g[j] != g[i]) & (np.maximum(own[j], own[i]) == band) & limit.holds(np.minimum(n[j] - p[j], n[i] - p[i]), n[j], n[i])]
-            if len(j):
-                apart = np.bitwise_count(maps[j] ^ maps[i]).sum(1, dtype=np.int64)
-                most = (n[j] + n[i] - apart) // 2
-                j = j[limit.holds(most, n[j], n[i])]
-                if len(j):
-                    yield pa.RecordBatch.from_arrays([pa.array(np.minimum(c[j], c[i])), pa.array(np.maximum(c[j], c[i]))], ["a", "b"])
+            if not len(j):
+                continue
+            apart = np.bitwise_count(maps[j] ^ maps[i]).sum(1, dtype=np.int64)
+            most = (n[j] + n[i] - apart) // 2
+            fit = limit.holds(most, n[j], n[i])
+            j, most = j[fit], most[fit]
+            if not len(j):
+                continue
+            if best:
+                score = most / (n[j] + n[i])
+                up = score > top[j]
+                top[j[up]], partner[j[up]] = score[up], c[i]
+                z = int(np.argmax(score))
+                if score[z] > top[i]:
+                    top[i], partner[i] = score[z], c[j[z]]
+            else:
+                yield pa.RecordBatch.from_arrays([pa.array(np.minimum(c[j], c[i])), pa.array(np.maximum(c[j], c[i])), pa.array(most / (n[j] + n[i]))], ["a", "b", "score"])
+        if best and top.any():
+            at = top > 0
+            yield pa.RecordBatch.from_arrays([pa.array(c[at]), pa.array(partner[at]), pa.array(top[at])], ["a", "b", "score"])
 
     key = ["h", "band", "x", "y"]
-    return rows.repartition(*key).sortWithinPartitions(*key).mapInArrow(compare, "a long, b long").distinct()
+    met = rows.repartition(*key).sortWithinPartitions(*key).mapInArrow(compare, "a long, b long, score double")
+    if not best:
+        return met.select("a", "b").distinct()
+    own = met.groupBy("a").agg(F.max_by("b", F.struct("score", "b")).alias("b"))
+    return own.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
 
 
 def jaccard_components(docs: DataFrame, percent: int = 85, k: int = 4) -> DataFrame:
@@ -407,19 +427,20 @@ def jaccard_components(docs: DataFrame, percent: int = 85, k: int = 4) -> DataFr
     members = kept(memberships(classes, limit))
     bits = classes.select("c", "n", "bits")
 
-    checked, comp = None, None
-    for seed in range(ROUNDS):
-        pairs = possible(led(members, comp, seed, limit), bits, limit)
-        if checked is not None:
-            pairs = pairs.join(checked.select("a", "b"), ["a", "b"], "left_anti")
-        judged = links_of(pairs, docs, classes, limit, k)
-        checked = judged if checked is None else checked.union(judged)
-        new = judged.filter("ok").select("a", "b")
-        comp = components(new if comp is None else new.union(comp.select(F.col("node").alias("a"), F.col("component").alias("b"))))
-    rest = left_over(members, bits, comp, limit).join(checked.select("a", "b"), ["a", "b"], "left_anti")
-    more = links_of(rest, docs, classes, limit, k).filter("ok").select("a", "b")
-    if not more.isEmpty():
-        comp = components(more.union(comp.select(F.col("node").alias("a"), F.col("component").alias("b"))))
+    def united(comp: DataFrame, links: DataFrame) -> DataFrame:
+        return components(links.union(comp.select(F.col("node").alias("a"), F.col("component").alias("b"))))
+
+    # One leader a class, then its likeliest partner: as many checks as classes.
+    checked = links_of(possible(led(members, None, 0, limit), bits, limit), docs, classes, limit, k)
+    comp = components(checked.filter("ok").select("a", "b"))
+    # All that is left, last.
+    for best in (True, False):
+        rest = compared(members, bits, comp, limit, best).join(checked.select("a", "b"), ["a", "b"], "left_anti")
+        judged = links_of(rest, docs, classes, limit, k)
+        more = judged.filter("ok").select("a", "b")
+        checked = checked.union(judged)
+        if not more.isEmpty():
+            comp = united(comp, more)
 
     # Least id of a component; only rows of classes with copies or links are looked up.
     ids = classes.join(comp, F.col("c") == F.col("node"), "left").select("c", F.coalesce("component", "c").alias("g"), "least", "copies", F.col("node").isNotNull().alias("linked"))
