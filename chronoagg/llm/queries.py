@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from chronoagg.llm import decontaminate, fingerprint, jaccard, mixing, pii, quality, token_counts, token_files, toxicity
+from chronoagg.llm import decontaminate, fingerprint, jaccard, line_dedup, mixing, pii, quality, token_counts, token_files, toxicity
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -47,6 +47,10 @@ def op7_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
     return quality.quality(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
 
 
+def op8_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return line_dedup.line_report(table(spark, sf_dir, "documents"))
+
+
 def op9_pii(spark: SparkSession, sf_dir: str) -> DataFrame:
     return pii.pii_report(table(spark, sf_dir, "documents"))
 
@@ -55,7 +59,7 @@ def op10_fingerprints(spark: SparkSession, sf_dir: str) -> DataFrame:
     return fingerprint.fingerprint_report(table(spark, sf_dir, "documents"))
 
 
-QUERIES = {f.__name__: f for f in (op1_token_files, op2_mixing, op3_token_counts, op4_decontamination, op5_jaccard_join, op6_toxicity, op7_quality, op9_pii, op10_fingerprints)}
+QUERIES = {f.__name__: f for f in (op1_token_files, op2_mixing, op3_token_counts, op4_decontamination, op5_jaccard_join, op6_toxicity, op7_quality, op8_line_dedup, op9_pii, op10_fingerprints)}
 
 SQL: dict[str, str] = {}
 
@@ -124,3 +128,21 @@ r AS (SELECT doc_id AS s, doc_id AS d FROM documents UNION SELECT r.s, e.b FROM
 SELECT d.doc_id, coalesce(n.n, 0)::BIGINT AS n_shingles, c.component_id
 FROM documents d LEFT JOIN n ON n.doc_id = d.doc_id JOIN (SELECT s, min(d) AS component_id FROM r GROUP BY s) c ON c.s = d.doc_id
 """
+
+SQL["op8_line_dedup"] = r"""
+WITH RECURSIVE l AS (
+  SELECT doc_id, generate_subscripts(x, 1) - 1 AS i, regexp_extract_all(unnest(x), '[^\x20\x09-\x0D]+') AS w FROM (SELECT doc_id, string_split(coalesce(text, ''), chr(10)) AS x FROM documents)
+), k AS (SELECT row_number() OVER (ORDER BY doc_id, i) AS r, doc_id, i, w FROM l WHERE len(w) > 0),
+g AS (SELECT DISTINCT r, array_to_string(w[j:j + 4], ' ') AS g FROM (SELECT r, w, unnest(range(1, greatest(len(w) - 3, 2)::BIGINT)) AS j FROM k)),
+c AS (SELECT r, string_agg(g, '|' ORDER BY g) AS c, count(*) AS n FROM g GROUP BY r),
+u AS (SELECT c, min(r) AS r, any_value(n) AS n FROM c GROUP BY c),
+ug AS (SELECT g.r, g.g FROM g SEMI JOIN u ON u.r = g.r),
+o AS (SELECT a.r AS a, b.r AS b, count(*) AS m FROM ug a JOIN ug b ON a.g = b.g AND a.r < b.r GROUP BY 1, 2),
+e AS (SELECT a, b FROM o JOIN u x ON x.r = a JOIN u y ON y.r = b WHERE 100 * m >= 80 * (x.n + y.n - m)),
+e2 AS (SELECT a, b FROM e UNION ALL SELECT b, a FROM e),
+z AS (SELECT r AS s, r AS d FROM u UNION SELECT z.s, e2.b FROM z JOIN e2 ON e2.a = z.d),
+f AS (SELECT s, min(d) AS first FROM z GROUP BY s),
+gone AS (SELECT k.doc_id, k.i FROM k JOIN c ON c.r = k.r JOIN u ON u.c = c.c JOIN f ON f.s = u.r WHERE k.r <> f.first)
+SELECT d.doc_id, (SELECT count(*) FROM k WHERE k.doc_id = d.doc_id) AS n_lines, coalesce(x.n, 0) AS n_removed, coalesce(x.removed, '') AS removed
+FROM documents d LEFT JOIN (SELECT doc_id, count(*) AS n, string_agg(i::VARCHAR, ',' ORDER BY i) AS removed FROM gone GROUP BY doc_id) x ON x.doc_id = d.doc_id
+"""
