@@ -63,6 +63,18 @@ def filesystem(uri: str):
     return fs.FileSystem.from_uri(uri)
 
 
+def release() -> None:
+    """Give memory that Python has freed back to the system, where the C library can: a worker that is
+    idle between tasks, or does smaller ones next, should not keep what its largest one took."""
+    import ctypes
+    import gc
+
+    gc.collect()
+    trim = getattr(ctypes.CDLL(None), "malloc_trim", None)
+    if trim is not None:
+        trim(0)
+
+
 def plan_bytes(df: DataFrame) -> int:
     """Catalyst's estimate of a plan's size, from file sizes; runs nothing."""
     return int(str(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes()))
@@ -100,7 +112,7 @@ class ChunkEncoder:
     that keeps white space is detected at start, and texts are then encoded directly.
     """
 
-    def __init__(self, path: str, limit: int = 500_000, longest: int = 48, spans: bool = False):
+    def __init__(self, path: str, limit: int = 350_000, longest: int = 48, spans: bool = False):
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
         from tokenizers import Tokenizer
 

@@ -34,12 +34,12 @@ import numpy as np
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from chronoagg.llm.common import kept, plan_bytes, stored, stored_small
+from chronoagg.llm.common import kept, plan_bytes, release, stored, stored_small
 from chronoagg.llm.graph import components
 
 # Sizes that bound memory, not results.
 LEVEL_BITS, FREQUENT, MOST_FREQUENT = 23, 4, 1 << 19
-FLUSH, BUCKET_VALUES, BLOCK, SEND_IDS = 2_000_000, 1_500_000, 2048, 2_000_000
+FLUSH, BUCKET_VALUES, BLOCK, SEND_IDS = 1_500_000, 1_000_000, 2048, 2_000_000
 
 _U = np.uint64
 
@@ -178,6 +178,8 @@ def frequency_levels(docs: DataFrame, k: int) -> np.ndarray:
                     held, size = [], 0
         if held:
             yield flush(held)
+        held.clear()
+        release()
 
     def merge(table):
         import pyarrow as pa
@@ -223,6 +225,7 @@ def described(docs: DataFrame, limit: Threshold, k: int) -> DataFrame:
                 prefix.append(s[np.lexsort((s, level))[: limit.prefix(len(s))]].tobytes() if len(s) else b"")
                 bits.append(bitmap(s) if len(s) else b"")
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(n, pa.int64()), pa.array(c, pa.int64()), pa.array(prefix, pa.binary()), pa.array(bits, pa.binary())], ["doc_id", "n", "c", "prefix", "bits"])
+        release()
 
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
     return rows.mapInArrow(describe, "doc_id long, n long, c long, prefix binary, bits binary")

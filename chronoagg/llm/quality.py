@@ -25,7 +25,7 @@ from pyspark.sql import functions as F
 
 from chronoagg.llm.samples import fold, labelled_sample
 
-WORDS, BINS, FACTORS, EPOCHS, PER_CLASS, MEMO = 1 << 14, 10, 8, 6, 3000, 400_000
+WORDS, BINS, FACTORS, EPOCHS, PER_CLASS, MEMO = 1 << 14, 10, 8, 6, 3000, 200_000
 
 _KIND = np.zeros(256, np.int64)  # 0 letter or beyond ASCII, 1 upper case, 2 digit, 3 space, 4 line feed, 5 stop, 6 other symbol
 for _c in range(128):

@@ -28,10 +28,11 @@ import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from chronoagg.llm.common import release
 from chronoagg.llm.samples import fold, labelled_sample, logistic_fit
 
 ORDER, SHARED, WINDOW, DISCOUNT = 6, 2, 12, 0.75
-PER_CLASS, RARE, MEMO, LONGEST = 3000, 2, 400_000, 64
+PER_CLASS, RARE, MEMO, LONGEST = 3000, 2, 150_000, 64
 START, END = "\x02", "\x03"
 EDGES = "".join(chr(c) for c in range(33, 127) if not chr(c).isalnum()) + "«»„“”‘’…–—¿¡"
 
@@ -225,6 +226,8 @@ def scored(docs: DataFrame, model: ToxicityModel) -> DataFrame:
             at = batch.schema.names.index("text")
             x = np.array([describe(t.as_py()) for t in batch.column(at)]).reshape(-1, 3)
             yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(model.score(x))], [*batch.schema.names, "_score"])
+        describe.memo.clear()
+        release()
 
     return docs.mapInArrow(run, T.StructType([*docs.schema.fields, T.StructField("_score", T.DoubleType())]))
 
