@@ -39,7 +39,7 @@ from chronoagg.llm.graph import components
 
 # Sizes that bound memory, not results.
 LEVEL_BITS, FREQUENT, MOST_FREQUENT = 23, 4, 1 << 19
-FLUSH, BUCKET_VALUES, BLOCK, SEND_IDS = 1_500_000, 1_000_000, 2048, 2_000_000
+FLUSH, BUCKET_VALUES, BLOCK, CROWD, SEND_IDS = 1_500_000, 1_000_000, 2048, 48, 2_000_000
 
 _U = np.uint64
 
@@ -98,13 +98,13 @@ def class_id(s: np.ndarray) -> int:
     return h - (1 << 64) if h >> 63 else h
 
 
-def width_of(n: int) -> int:
-    """Bits of the bitmap of a set of n: a power of two, 64 at least."""
-    return max(64, 1 << int(n - 1).bit_length()) if n else 64
+def width_of(n: int, times: int = 1) -> int:
+    """Bits of the bitmap of a set of n: a power of two, 64 and times n at least."""
+    return max(64, 1 << int(times * n - 1).bit_length()) if n else 64
 
 
-def bitmap(s: np.ndarray) -> bytes:
-    bits = np.zeros(width_of(len(s)), np.uint8)
+def bitmap(s: np.ndarray, times: int = 1) -> bytes:
+    bits = np.zeros(width_of(len(s), times), np.uint8)
     bits[((s >> _U(7)) & _U(len(bits) - 1)).astype(np.int64)] = 1
     return np.packbits(bits, bitorder="little").tobytes()
 
@@ -207,7 +207,7 @@ def frequency_levels(docs: DataFrame, k: int) -> np.ndarray:
 
 
 def described(docs: DataFrame, limit: Threshold, k: int) -> DataFrame:
-    """(doc_id, n, c, prefix, bits): set size, class, rarest shingles (8 bytes each), bitmap."""
+    """(doc_id, n, c, prefix, bits, wide): set size, class, rarest shingles (8 bytes each), two bitmaps."""
     sent = docs.sparkSession.sparkContext.broadcast(frequency_levels(docs, k))
     mask = _U((1 << LEVEL_BITS) - 1)
 
@@ -216,7 +216,7 @@ def described(docs: DataFrame, limit: Threshold, k: int) -> DataFrame:
 
         levels = sent.value
         for batch in batches:
-            n, c, prefix, bits = [], [], [], []
+            n, c, prefix, bits, wide = [], [], [], [], []
             for text in batch.column(1):
                 s = shingle_set(text.as_py(), k)
                 n.append(len(s))
@@ -224,11 +224,12 @@ def described(docs: DataFrame, limit: Threshold, k: int) -> DataFrame:
                 level = levels[((s >> _U(24)) & mask).astype(np.int64)]
                 prefix.append(s[np.lexsort((s, level))[: limit.prefix(len(s))]].tobytes() if len(s) else b"")
                 bits.append(bitmap(s) if len(s) else b"")
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(n, pa.int64()), pa.array(c, pa.int64()), pa.array(prefix, pa.binary()), pa.array(bits, pa.binary())], ["doc_id", "n", "c", "prefix", "bits"])
+                wide.append(bitmap(s, 4) if len(s) else b"")
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(n, pa.int64()), pa.array(c, pa.int64()), pa.array(prefix, pa.binary()), pa.array(bits, pa.binary()), pa.array(wide, pa.binary())], ["doc_id", "n", "c", "prefix", "bits", "wide"])
         release()
 
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
-    return rows.mapInArrow(describe, "doc_id long, n long, c long, prefix binary, bits binary")
+    return rows.mapInArrow(describe, "doc_id long, n long, c long, prefix binary, bits binary, wide binary")
 
 
 def memberships(classes: DataFrame, limit: Threshold) -> DataFrame:
@@ -349,7 +350,9 @@ def compared(members: DataFrame, bits: DataFrame, comp: DataFrame, limit: Thresh
     each class's pair of the highest bound."""
     t = tiles(members, comp, limit)
     mixed = t.groupBy("h", "band").agg(F.count("*").alias("m"), F.min("g").alias("lo"), F.max("g").alias("hi"), F.max("own").alias("top")).filter("lo <> hi and top = band")
-    rows = t.join(mixed.select("h", "band", "m"), ["h", "band"]).join(bits.select("c", "bits"), "c")
+    rows = t.join(mixed.select("h", "band", "m"), ["h", "band"]).join(bits.select("c", "bits", "wide"), "c")
+    # Where many meet, a wider bitmap costs less than the pairs it saves.
+    rows = rows.withColumn("bits", F.when(F.col("m") >= CROWD, F.col("wide")).otherwise(F.col("bits"))).drop("wide")
     blocks = F.ceil(F.col("m") / BLOCK).cast("int")
     rows = rows.withColumn("k", F.pmod(F.xxhash64("c"), blocks).cast("int"))
     # A row of block k meets blocks x <= k as the second and y >= k as the first.
@@ -426,9 +429,9 @@ def jaccard_components(docs: DataFrame, percent: int = 85, k: int = 4) -> DataFr
     docs = docs.select("doc_id", "text")
     each = stored(described(docs, limit, k), "described")
     held = each.filter("n > 0")
-    classes = kept(held.groupBy("c").agg(F.first("n").alias("n"), F.min("doc_id").alias("least"), F.count("*").alias("copies"), F.first("prefix").alias("prefix"), F.first("bits").alias("bits")))
+    classes = kept(held.groupBy("c").agg(F.first("n").alias("n"), F.min("doc_id").alias("least"), F.count("*").alias("copies"), F.first("prefix").alias("prefix"), F.first("bits").alias("bits"), F.first("wide").alias("wide")))
     members = kept(memberships(classes, limit))
-    bits = classes.select("c", "n", "bits")
+    bits = classes.select("c", "n", "bits", "wide")
 
     def united(comp: DataFrame, links: DataFrame) -> DataFrame:
         return components(links.union(comp.select(F.col("node").alias("a"), F.col("component").alias("b"))))
