@@ -454,6 +454,8 @@ def jaccard_components(docs: DataFrame, percent: int = 85, k: int = 4) -> DataFr
     looked = stored_small(ids.filter("linked or copies > 1").join(named, "g", "left").select("c", F.coalesce("id", "least").alias("id")), "looked")
     members.unpersist()
     classes.unpersist()
+    if looked.count() <= SEND_IDS:
+        looked = F.broadcast(looked)
     out = each.select("doc_id", "n", "c").join(looked, "c", "left")
     known = F.when(F.col("n") > 0, F.col("id"))
     return out.select("doc_id", F.col("n").alias("n_shingles"), F.coalesce(known, F.col("doc_id")).alias("component_id"))
