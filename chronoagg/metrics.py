@@ -66,3 +66,9 @@ def shipped(rows: DataFrame, edges: buckets.Edges, local: int, owner) -> DataFra
 def reduction(rows_in: DataFrame, rows_out: DataFrame) -> float:
     n = rows_in.count()
     return rows_out.count() / n if n else 0.0
+
+
+def passes(df: DataFrame) -> dict:
+    """Scans of files and exchanges in a plan: how often the data is read and moved."""
+    plan = df._jdf.queryExecution().executedPlan().toString()
+    return {"scans": plan.count("FileScan"), "exchanges": plan.count("Exchange ")}

@@ -39,3 +39,8 @@ def histogram(rows: DataFrame, n_hist: int) -> list[int]:
     marks = [i / n_hist for i in range(n_hist + 1)]
     ends = rows.select(F.explode(F.array("_s", "_e")).alias("t"))
     return ends.agg(F.percentile_approx("t", F.array(*(F.lit(float(m)) for m in marks)), F.lit(max(10_000, 100 * n_hist)))).first()[0] or []
+
+
+def place(rows: DataFrame, how: str, n: int) -> DataFrame:
+    """Initial placement of rows: "round_robin" (no time order at all) or "range" by begin (the best case)."""
+    return rows.repartition(n) if how == "round_robin" else rows.repartitionByRange(n, "_s")

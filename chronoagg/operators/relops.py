@@ -9,7 +9,7 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from chronoagg.functions.allen import intersects
-from chronoagg.operators import stitch, sweep
+from chronoagg.operators import bounds, stitch, sweep
 from chronoagg.operators.model import Spec, count, joined, normalise
 
 
@@ -107,8 +107,6 @@ def set_operation(a: DataFrame, b: DataFrame, kind: str, by=()) -> DataFrame:
     spec = Spec(tuple(by), (), (("a", None), ("b", None)))
     t = sweep.changed(sweep.tally(sweep.to_deltas(rows, spec), spec), spec)
     n = 1 if by else int(a.sparkSession.conf.get("spark.sql.shuffle.partitions"))
-    from chronoagg.operators import bounds
-
     on = {"union": "c0 > 0 OR c1 > 0", "intersect": "c0 > 0 AND c1 > 0", "except": "c0 > 0 AND c1 = 0"}[kind]
     got = sweep.swept(t, spec, bounds.adaptive(rows, n) if n > 1 else ()).filter(on)
     return stitch.coalesced(got.select(*by, "_b", "begin", "end", F.lit(1).alias("on")), by, ["on"], bucketed=not by).drop("on")
@@ -116,14 +114,23 @@ def set_operation(a: DataFrame, b: DataFrame, kind: str, by=()) -> DataFrame:
 
 def align_results(a: DataFrame, b: DataFrame, va: str, vb: str, by=()) -> DataFrame:
     """Two step functions on their common grid: (by, begin, end, left, right), NULL where one is not there."""
-    ticks = a.select(*by, F.explode(F.array("begin", "end")).alias("t")).union(b.select(*by, F.explode(F.array("begin", "end")).alias("t"))).distinct()
-    w = Window.partitionBy(*by).orderBy("t")
-    grid = ticks.select(*by, F.col("t").alias("begin"), F.lead("t").over(w).alias("end")).filter("end is not null")
-    out = grid
+    ends = a.select(*by, F.col("begin").alias("_s"), F.col("end").alias("_e")).union(b.select(*by, "begin", "end"))
+    n = 1 if by else int(a.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    cuts = bounds.adaptive(ends, n) if n > 1 else []
+    grid = sweep.constant_intervals(ends, by, cuts).select(*by, "begin", "end", F.lit(1).alias("_k"))
+    names = ("left", "right")
     for name, f, v in (("left", a, va), ("right", b, vb)):
-        steps = f.select(*by, F.col("begin").alias("at"), F.col("end").alias("until"), F.col(v).alias(name))
-        got = asof_join(out, "begin", steps, "at", ["until", name], by)
-        out = got.withColumn(name, F.when(F.col("until") > F.col("begin"), F.col(name))).drop("until")
+        step = F.struct(F.col("end").alias("until"), F.col(v).alias("v")).alias(f"_{name}")
+        grid = grid.unionByName(f.select(*by, "begin", F.lit(0).alias("_k"), step), allowMissingColumns=True)
+    grid = grid.withColumn("_b", sweep.locate(F.col("begin"), cuts))
+    w = Window.partitionBy(*by, "_b").orderBy("begin", "_k").rowsBetween(Window.unboundedPreceding, 0)
+    out = grid.select(*by, "_b", "begin", "end", "_k", *(F.last(f"_{n}", ignorenulls=True).over(w).alias(n) for n in names)).filter("_k = 1")
+    if cuts:
+        last = grid.groupBy(*by, "_b").agg(*(F.max_by(f"_{n}", F.when(F.col(f"_{n}").isNotNull(), F.col("begin"))).alias(n) for n in names))
+        before = Window.partitionBy(*by).orderBy("_b").rowsBetween(Window.unboundedPreceding, -1)
+        carry = last.select(*by, "_b", *(F.last(n, ignorenulls=True).over(before).alias(f"_c_{n}") for n in names))
+        out = joined(out, F.broadcast(carry) if not by else carry, [*by, "_b"]).withColumns({n: F.coalesce(n, f"_c_{n}") for n in names})
+    out = out.select(*by, "begin", "end", *(F.when(F.col(f"{n}.until") > F.col("begin"), F.col(f"{n}.v")).alias(n) for n in names))
     return out.filter("left is not null or right is not null")
 
 

@@ -5,10 +5,10 @@ from __future__ import annotations
 from dataclasses import dataclass
 from functools import reduce
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from chronoagg.operators import bounds, buckets, dense, dyadic, stepfn, stitch, sweep
+from chronoagg.operators import bounds, buckets, dense, dyadic, stitch, sweep
 from chronoagg.operators.model import INVERTIBLE, Agg, Spec, joined, normalise, restored
 
 METHODS = ("auto", "tally", "sort", "bucket", "parallel", "dense", "dense_array", "dyadic", "step_merge")
@@ -119,10 +119,11 @@ def temporal_aggregate(
             out = _zipped(rows, spec, down, up, method, edges, inner, absorb, replicate, processors, n_buckets or 1, emit_empty)
         else:
             parts = _extremes(rows, spec, up, method, edges, inner, absorb, replicate, processors, n_buckets or 1, fuse and len(up) == 1)
-            out = _aligned([(a.out, p) for a, p in parts], spec) if len(parts) > 1 else parts[0][1].withColumnRenamed("v", up[0].out)
-            if not fuse and len(up) == 1 and not coalesce:
-                grid = sweep.constant_intervals(rows, spec.by)
-                out = _on_grid(grid, [(up[0].out, out.drop("_b", "_p"))], spec)
+            named = [(a.out, p) for a, p in parts]
+            if not coalesce:
+                out = _on_grid(sweep.constant_intervals(rows, spec.by, edges.cuts), named, spec, edges.cuts)
+            else:
+                out = _aligned(named, spec, edges.cuts) if len(parts) > 1 else parts[0][1].withColumnRenamed("v", up[0].out)
     if having:
         out = out.filter(having)
     if coalesce:
@@ -162,26 +163,31 @@ def _counters(rows, spec, method, n, partitioning, domain, absorb, replicate, pr
     return sweep.finished(sweep.swept(t, spec, cuts), spec, emit_empty)
 
 
-def _on_grid(grid: DataFrame, parts, spec: Spec) -> DataFrame:
-    """Step functions (by, begin, end, v) read on a finer grid of the same endpoints."""
-    from pyspark.sql import Window
+def _on_grid(grid: DataFrame, parts, spec: Spec, cuts, anything: bool = True) -> DataFrame:
+    """Step functions (by, _b, begin, end, v) read on a finer grid (by, begin, end, more) of endpoints.
 
-    w = Window.partitionBy(*spec.by).orderBy("begin", "_k").rowsBetween(Window.unboundedPreceding, 0)
-    out = grid.select(*spec.by, "begin", "end", F.lit(1).alias("_k"), *(F.lit(None).cast("struct<e:long,v:long>").alias(f"_x_{n}") for n, _ in parts))
+    Functions are cut at bucket edges, so a stretch finds its values in the bucket its begin lies in, and
+    each bucket is a window of its own. anything: leave out stretches on which no function has a value.
+    """
+    keys = [*spec.by, "_b"]
+    more = [c for c in grid.columns if c not in (*keys, "begin", "end")]
+    kinds = dict(grid.dtypes)
+    none = F.lit(None).cast("struct<e:long,v:long>")
+    out = grid.withColumn("_b", sweep.locate(F.col("begin"), cuts)).select(*keys, "begin", "end", *more, F.lit(1).alias("_k"), *(none.alias(f"_x_{n}") for n, _ in parts))
     for n, p in parts:
-        cols = [F.struct(F.col("end").alias("e"), F.col("v" if "v" in p.columns else n).cast("long").alias("v")).alias(f"_x_{m}") if m == n else F.lit(None).cast("struct<e:long,v:long>").alias(f"_x_{m}") for m, _ in parts]
-        out = out.unionByName(p.select(*spec.by, "begin", F.lit(None).cast("long").alias("end"), F.lit(0).alias("_k"), *cols))
-    for n, _ in parts:
-        last = F.last(f"_x_{n}", ignorenulls=True).over(w)
-        out = out.withColumn(f"_y_{n}", last)
-    out = out.filter("_k = 1")
-    return out.select(*spec.by, "begin", "end", *(F.when(F.col(f"_y_{n}.e") > F.col("begin"), F.col(f"_y_{n}.v")).alias(n) for n, _ in parts)).filter(reduce(lambda a, b: a | b, [F.col(n).isNotNull() for n, _ in parts]))
+        steps = [(F.struct(F.col("end").alias("e"), F.col("v").cast("long").alias("v")) if m == n else none).alias(f"_x_{m}") for m, _ in parts]
+        p = p.withColumn("_b", F.col("_b").cast("int")) if "_b" in p.columns else p.withColumn("_b", F.lit(0))
+        out = out.unionByName(p.select(*keys, "begin", F.lit(None).cast("long").alias("end"), *(F.lit(None).cast(kinds[c]).alias(c) for c in more), F.lit(0).alias("_k"), *steps))
+    w = Window.partitionBy(*keys).orderBy("begin", "_k").rowsBetween(Window.unboundedPreceding, 0)
+    out = out.select(*keys, "begin", "end", *more, "_k", *(F.last(f"_x_{n}", ignorenulls=True).over(w).alias(f"_y_{n}") for n, _ in parts)).filter("_k = 1")
+    out = out.select(*keys, "begin", "end", *more, *(F.when(F.col(f"_y_{n}.e") > F.col("begin"), F.col(f"_y_{n}.v")).alias(n) for n, _ in parts))
+    return out.filter(reduce(lambda a, b: a | b, [F.col(n).isNotNull() for n, _ in parts])) if anything else out
 
 
-def _aligned(parts, spec: Spec) -> DataFrame:
+def _aligned(parts, spec: Spec, cuts) -> DataFrame:
     """Several step functions on the union of their own ticks."""
     ticks = reduce(DataFrame.unionByName, [p.select(*spec.by, F.col("begin").alias("_s"), F.col("end").alias("_e")) for _, p in parts])
-    return _on_grid(sweep.constant_intervals(ticks, spec.by), [(n, p) for n, p in parts], spec)
+    return _on_grid(sweep.constant_intervals(ticks, spec.by, cuts), parts, spec, cuts)
 
 
 def _zipped(rows, spec, down, up, method, edges, inner, absorb, replicate, processors, local, emit_empty):
@@ -194,12 +200,8 @@ def _zipped(rows, spec, down, up, method, edges, inner, absorb, replicate, proce
     else:
         base = sweep.swept(sweep.tally(sweep.to_deltas(rows, spec), spec), spec, edges.cuts)
     base = sweep.finished(base, only, emit_empty).drop("_p", "_b")
-    names = [a.out for a in down]
-    both = base.select(*spec.by, "begin", "end", *names)
-    for a, p in _extremes(rows, spec, up, method, edges, inner, absorb, replicate, processors, local, True):
-        got = _on_grid(both.select(*spec.by, "begin", "end"), [(a.out, p.drop("_b", "_p"))], spec).drop("end")
-        both = joined(both, got, [*spec.by, "begin"], "left")
-    return both
+    parts = [(a.out, p) for a, p in _extremes(rows, spec, up, method, edges, inner, absorb, replicate, processors, local, True)]
+    return _on_grid(base, parts, spec, edges.cuts, anything=False)
 
 
 def _dyadic(rows, spec: Spec, domain, emit_empty):
@@ -229,9 +231,7 @@ def _dyadic(rows, spec: Spec, domain, emit_empty):
             out.append(F.round(F.col(f"_s_{a.out}").cast("double") / F.col(f"_c_{a.out}"), 6).alias(a.out))
         else:
             out.append(F.col(a.out))
-    from chronoagg.operators.sweep import locate
-
-    return got.select(*spec.by, locate(F.col("begin"), cuts).alias("_b"), "begin", "end", *out)
+    return got.select(*spec.by, sweep.locate(F.col("begin"), cuts).alias("_b"), "begin", "end", *out)
 
 
 def grouped_by_size(df: DataFrame, start: str, end: str, aggs, by, *, large: int, n_buckets: int, **kw) -> DataFrame:
@@ -260,4 +260,4 @@ def explain_choice(rows: DataFrame, aggs: list[Agg], by=()) -> dict:
     return {"method": m, "n_buckets": advise_buckets(s, invertible=all(a.kind in INVERTIBLE for a in aggs)), "stats": s}
 
 
-__all__ = ["METHODS", "Stats", "advise_buckets", "choose_method", "collect_stats", "explain_choice", "group_by_strategy", "grouped_by_size", "stepfn", "temporal_aggregate"]
+__all__ = ["METHODS", "Stats", "advise_buckets", "choose_method", "collect_stats", "explain_choice", "group_by_strategy", "grouped_by_size", "temporal_aggregate"]

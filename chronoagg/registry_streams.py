@@ -92,7 +92,7 @@ def _(spark, d):
 def _(spark, d):
     rows, spec = normalise(view(spark, d, "syn", ll=30), "s", "e", [count(name="n")])
     cut = buckets.Edges(bounds.fixed(0, 1_000_000, 8), 0, 1_000_000)
-    metas = [buckets.build_meta(buckets.bucketize(r, cut)[1], spec, False).select(F.col("_b").cast("long").alias("bucket"), F.col("_n").alias("n")) for r in (rows.repartition(4), rows.repartitionByRange(4, "_s"))]
+    metas = [buckets.build_meta(buckets.bucketize(r, cut)[1], spec, False).select(F.col("_b").cast("long").alias("bucket"), F.col("_n").alias("n")) for r in (bounds.place(rows, "round_robin", 4), bounds.place(rows, "range", 4))]
     return metas[0].join(metas[1], ["bucket", "n"])
 
 
