@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import contextlib
 import json
 import os
 import re
@@ -54,6 +55,18 @@ def stored_small(df: DataFrame, name: str, rows_a_file: int = 200_000) -> DataFr
     return out
 
 
+@contextlib.contextmanager
+def batches_of(spark: SparkSession, rows: int):
+    """Within: Arrow batches of at most `rows` rows, so that whole texts in flight take little memory."""
+    key = "spark.sql.execution.arrow.maxRecordsPerBatch"
+    was = spark.conf.get(key)
+    spark.conf.set(key, str(min(rows, int(was)) if int(was) > 0 else rows))
+    try:
+        yield
+    finally:
+        spark.conf.set(key, was)
+
+
 def filesystem(uri: str):
     """(pyarrow filesystem, path in it) of a URI."""
     from pyarrow import fs
@@ -112,7 +125,7 @@ class ChunkEncoder:
     that keeps white space is detected at start, and texts are then encoded directly.
     """
 
-    def __init__(self, path: str, limit: int = 350_000, longest: int = 48, spans: bool = False):
+    def __init__(self, path: str, limit: int = 200_000, longest: int = 48, spans: bool = False):
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
         from tokenizers import Tokenizer
 

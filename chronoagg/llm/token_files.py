@@ -32,7 +32,7 @@ import numpy as np
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from chronoagg.llm.common import encoder, filesystem, shared_dir
+from chronoagg.llm.common import batches_of, encoder, filesystem, shared_dir
 
 # Fixed values of the file format.
 INDEX_MAGIC, SEEK_MAGIC, SEEK_FOOTER = 0x184D2A50, 0x184D2A5E, 0x8F92EAB1
@@ -164,7 +164,8 @@ def write_token_files(docs: DataFrame, tokenizer: str, folder: str | None = None
         .sortWithinPartitions("doc_id", "_t")
         .select("doc_id", "text")
     )
-    done = rows.mapInArrow(write, "part long, file string, n_docs long, n_ids long, first long, last long").collect()
+    with batches_of(spark, 500):
+        done = rows.mapInArrow(write, "part long, file string, n_docs long, n_ids long, first long, last long").collect()
     done.sort(key=lambda r: r.part)
     ends = [(r.first, r.last) for r in done]
     if any(b[0] is not None and a[1] is not None and a[1] > b[0] for a, b in zip(ends, ends[1:])):
