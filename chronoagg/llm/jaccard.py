@@ -39,7 +39,7 @@ from chronoagg.llm.graph import components
 
 # Sizes that bound memory, not results.
 LEVEL_BITS, FREQUENT, MOST_FREQUENT = 23, 4, 1 << 19
-FLUSH, BUCKET_VALUES, BLOCK, CROWD, SEND_IDS = 1_500_000, 1_000_000, 2048, 48, 2_000_000
+FLUSH, BUCKET_VALUES, BLOCK, CROWD, WIDE, SEND_IDS = 1_500_000, 1_000_000, 2048, 48, 16, 2_000_000
 
 _U = np.uint64
 
@@ -207,7 +207,7 @@ def frequency_levels(docs: DataFrame, k: int) -> np.ndarray:
 
 
 def described(docs: DataFrame, limit: Threshold, k: int) -> DataFrame:
-    """(doc_id, n, c, prefix, bits, wide): set size, class, rarest shingles (8 bytes each), two bitmaps."""
+    """(doc_id, n, c, prefix, bits): set size, class, rarest shingles (8 bytes each), bitmap."""
     sent = docs.sparkSession.sparkContext.broadcast(frequency_levels(docs, k))
     mask = _U((1 << LEVEL_BITS) - 1)
 
@@ -216,7 +216,7 @@ def described(docs: DataFrame, limit: Threshold, k: int) -> DataFrame:
 
         levels = sent.value
         for batch in batches:
-            n, c, prefix, bits, wide = [], [], [], [], []
+            n, c, prefix, bits = [], [], [], []
             for text in batch.column(1):
                 s = shingle_set(text.as_py(), k)
                 n.append(len(s))
@@ -224,12 +224,11 @@ def described(docs: DataFrame, limit: Threshold, k: int) -> DataFrame:
                 level = levels[((s >> _U(24)) & mask).astype(np.int64)]
                 prefix.append(s[np.lexsort((s, level))[: limit.prefix(len(s))]].tobytes() if len(s) else b"")
                 bits.append(bitmap(s) if len(s) else b"")
-                wide.append(bitmap(s, 4) if len(s) else b"")
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(n, pa.int64()), pa.array(c, pa.int64()), pa.array(prefix, pa.binary()), pa.array(bits, pa.binary()), pa.array(wide, pa.binary())], ["doc_id", "n", "c", "prefix", "bits", "wide"])
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(n, pa.int64()), pa.array(c, pa.int64()), pa.array(prefix, pa.binary()), pa.array(bits, pa.binary())], ["doc_id", "n", "c", "prefix", "bits"])
         release()
 
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
-    return rows.mapInArrow(describe, "doc_id long, n long, c long, prefix binary, bits binary, wide binary")
+    return rows.mapInArrow(describe, "doc_id long, n long, c long, prefix binary, bits binary")
 
 
 def memberships(classes: DataFrame, limit: Threshold) -> DataFrame:
@@ -312,18 +311,35 @@ def possible(pairs: DataFrame, bits: DataFrame, limit: Threshold) -> DataFrame:
     return pairs.select("a", "b", "na", "nb", "ma", "mb").mapInArrow(compare, "a long, b long")
 
 
-def links_of(pairs: DataFrame, docs: DataFrame, classes: DataFrame, limit: Threshold, k: int) -> DataFrame:
-    """(a, b, ok) of pairs (a, b), decided on the sorted arrays of both sets."""
-    pairs = stored_small(pairs, "pairs")
-    wanted = pairs.select(F.explode(F.array("a", "b")).alias("c")).distinct().join(classes.select("c", "least"), "c").select("least")
+def made_again(keys: DataFrame, docs: DataFrame, classes: DataFrame, k: int, out: str, of) -> DataFrame:
+    """(c, <out>) of classes (c): of(set) as bytes, from their texts. One scan; only the wanted texts are hashed."""
+    wanted = keys.join(classes.select("c", "least"), "c").select("least")
     ids = F.broadcast(wanted) if wanted.count() <= SEND_IDS else wanted
 
-    def arrays(batches):
+    def run(batches):
         import pyarrow as pa
 
         for batch in batches:
             sets = [shingle_set(t.as_py(), k) for t in batch.column(0)]
-            yield pa.RecordBatch.from_arrays([pa.array([class_id(s) for s in sets], pa.int64()), pa.array([s.tobytes() for s in sets], pa.binary())], ["c", "s"])
+            yield pa.RecordBatch.from_arrays([pa.array([class_id(s) for s in sets], pa.int64()), pa.array([of(s) for s in sets], pa.binary())], ["c", out])
+
+    texts = docs.join(ids, F.col("doc_id").cast("long").eqNullSafe(F.col("least")), "left_semi").select("text")
+    return kept(texts.mapInArrow(run, f"c long, {out} binary"))
+
+
+def crowded(members: DataFrame, docs: DataFrame, classes: DataFrame, k: int) -> DataFrame:
+    """(c, wide): wider bitmaps of the classes that meet many others at one shingle."""
+    full = members.groupBy("h").count().filter(F.col("count") >= CROWD).select("h")
+    keys = stored_small(members.join(full, "h", "left_semi").select("c").distinct(), "crowded")
+    wide = made_again(keys, docs, classes, k, "wide", lambda s: bitmap(s, WIDE) if len(s) else b"")
+    # Rows that share a doc_id with a wanted class, but not its text, are made along with it.
+    return kept(wide.join(keys, "c", "left_semi").dropDuplicates(["c"]))
+
+
+def links_of(pairs: DataFrame, docs: DataFrame, classes: DataFrame, limit: Threshold, k: int) -> DataFrame:
+    """(a, b, ok) of pairs (a, b), decided on the sorted arrays of both sets."""
+    pairs = stored_small(pairs, "pairs")
+    sets = made_again(pairs.select(F.explode(F.array("a", "b")).alias("c")).distinct(), docs, classes, k, "s", lambda s: s.tobytes())
 
     def check(batches):
         import pyarrow as pa
@@ -336,8 +352,6 @@ def links_of(pairs: DataFrame, docs: DataFrame, classes: DataFrame, limit: Thres
                 ok.append(bool(limit.holds(both, len(x), len(y))))
             yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(ok, pa.bool_())], ["a", "b", "ok"])
 
-    texts = docs.join(ids, F.col("doc_id").cast("long").eqNullSafe(F.col("least")), "left_semi").select("text")
-    sets = kept(texts.mapInArrow(arrays, "c long, s binary"))
     with_a = pairs.join(sets.select(F.col("c").alias("a"), F.col("s").alias("sa")), "a")
     both = with_a.join(sets.select(F.col("c").alias("b"), F.col("s").alias("sb")), "b")
     out = stored_small(both.select("a", "b", "sa", "sb").mapInArrow(check, "a long, b long, ok boolean"), "checked")
@@ -345,12 +359,12 @@ def links_of(pairs: DataFrame, docs: DataFrame, classes: DataFrame, limit: Thres
     return out
 
 
-def compared(members: DataFrame, bits: DataFrame, comp: DataFrame, limit: Threshold, best: bool) -> DataFrame:
+def compared(members: DataFrame, bits: DataFrame, wide: DataFrame, comp: DataFrame, limit: Threshold, best: bool) -> DataFrame:
     """Pairs (a, b) of a tile, in different components so far, that the bounds allow; with `best`, only
     each class's pair of the highest bound."""
     t = tiles(members, comp, limit)
     mixed = t.groupBy("h", "band").agg(F.count("*").alias("m"), F.min("g").alias("lo"), F.max("g").alias("hi"), F.max("own").alias("top")).filter("lo <> hi and top = band")
-    rows = t.join(mixed.select("h", "band", "m"), ["h", "band"]).join(bits.select("c", "bits", "wide"), "c")
+    rows = t.join(mixed.select("h", "band", "m"), ["h", "band"]).join(bits.select("c", "bits"), "c").join(wide, "c", "left")
     # Where many meet, a wider bitmap costs less than the pairs it saves.
     rows = rows.withColumn("bits", F.when(F.col("m") >= CROWD, F.col("wide")).otherwise(F.col("bits"))).drop("wide")
     blocks = F.ceil(F.col("m") / BLOCK).cast("int")
@@ -429,19 +443,20 @@ def jaccard_components(docs: DataFrame, percent: int = 85, k: int = 4) -> DataFr
     docs = docs.select("doc_id", "text")
     each = stored(described(docs, limit, k), "described")
     held = each.filter("n > 0")
-    classes = kept(held.groupBy("c").agg(F.first("n").alias("n"), F.min("doc_id").alias("least"), F.count("*").alias("copies"), F.first("prefix").alias("prefix"), F.first("bits").alias("bits"), F.first("wide").alias("wide")))
+    classes = kept(held.groupBy("c").agg(F.first("n").alias("n"), F.min("doc_id").alias("least"), F.count("*").alias("copies"), F.first("prefix").alias("prefix"), F.first("bits").alias("bits")))
     members = kept(memberships(classes, limit))
-    bits = classes.select("c", "n", "bits", "wide")
+    bits = classes.select("c", "n", "bits")
 
     def united(comp: DataFrame, links: DataFrame) -> DataFrame:
         return components(links.union(comp.select(F.col("node").alias("a"), F.col("component").alias("b"))))
 
+    wide = crowded(members, docs, classes, k)
     # One leader a class, then its likeliest partner: as many checks as classes.
     checked = links_of(possible(led(members, None, 0, limit), bits, limit), docs, classes, limit, k)
     comp = components(checked.filter("ok").select("a", "b"))
     # All that is left, last.
     for best in (True, False):
-        rest = compared(members, bits, comp, limit, best).join(checked.select("a", "b"), ["a", "b"], "left_anti")
+        rest = compared(members, bits, wide, comp, limit, best).join(checked.select("a", "b"), ["a", "b"], "left_anti")
         judged = links_of(rest, docs, classes, limit, k)
         more = judged.filter("ok").select("a", "b")
         checked = checked.union(judged)
@@ -452,8 +467,8 @@ def jaccard_components(docs: DataFrame, percent: int = 85, k: int = 4) -> DataFr
     ids = classes.join(comp, F.col("c") == F.col("node"), "left").select("c", F.coalesce("component", "c").alias("g"), "least", "copies", F.col("node").isNotNull().alias("linked"))
     named = ids.filter("linked").groupBy("g").agg(F.min("least").alias("id"))
     looked = stored_small(ids.filter("linked or copies > 1").join(named, "g", "left").select("c", F.coalesce("id", "least").alias("id")), "looked")
-    members.unpersist()
-    classes.unpersist()
+    for held in (members, classes, wide):
+        held.unpersist()
     if looked.count() <= SEND_IDS:
         looked = F.broadcast(looked)
     out = each.select("doc_id", "n", "c").join(looked, "c", "left")
