@@ -282,12 +282,17 @@ def tiles(members: DataFrame, comp: DataFrame | None, limit: Threshold) -> DataF
     return rows.select("h", F.explode(F.array("own", F.col("own") + 1)).alias("band"), "own", "c", "n", "p", "g")
 
 
-def led(members: DataFrame, comp: DataFrame | None, seed: int, limit: Threshold) -> DataFrame:
-    """Pairs (a, b): each class and one leader, of those its tiles have in other components."""
-    t = tiles(members, comp, limit).withColumn("o", F.xxhash64("c", F.lit(seed)))
-    lead = t.groupBy("h", "band").agg(F.min(F.struct("o", "c", "g")).alias("l"), F.min("g").alias("lo"), F.max("g").alias("hi")).filter("lo <> hi").select("h", "band", "l")
-    met = t.join(lead, ["h", "band"]).filter("g <> l.g").groupBy("c").agg(F.min("l").alias("l"))
-    return met.select(F.least("c", "l.c").alias("a"), F.greatest("c", "l.c").alias("b")).distinct()
+def led(members: DataFrame, limit: Threshold) -> DataFrame:
+    """Pairs (a, b): each class and the leader that most of its tiles have.
+
+    The leader of a tile is the class in which the shared shingle ranks first: with the fewest rare
+    shingles of its own it is likeliest to be what the others were made from.
+    """
+    t = tiles(members, None, limit).withColumn("o", F.xxhash64("c"))
+    lead = t.groupBy("h", "band").agg(F.min(F.struct("p", "o", "c")).alias("l")).select("h", "band", F.col("l.c").alias("l"))
+    met = t.join(lead, ["h", "band"]).filter("c <> l").groupBy("c", "l").agg(F.count("*").alias("m"))
+    own = met.groupBy("c").agg(F.max(F.struct("m", "l")).alias("x"))
+    return own.select(F.least("c", "x.l").alias("a"), F.greatest("c", "x.l").alias("b")).distinct()
 
 
 def possible(pairs: DataFrame, bits: DataFrame, limit: Threshold) -> DataFrame:
@@ -452,7 +457,7 @@ def jaccard_components(docs: DataFrame, percent: int = 85, k: int = 4) -> DataFr
 
     wide = crowded(members, docs, classes, k)
     # One leader a class, then its likeliest partner: as many checks as classes.
-    checked = links_of(possible(led(members, None, 0, limit), bits, limit), docs, classes, limit, k)
+    checked = links_of(possible(led(members, limit), bits, limit), docs, classes, limit, k)
     comp = components(checked.filter("ok").select("a", "b"))
     # All that is left, last.
     for best in (True, False):
