@@ -101,15 +101,12 @@ def k_ordered_tree(s, e, v, kind="count", k=1):
             while tree.at[tree.root] is not None and tree.at[tree.root] <= low:
                 i0 = tree.root
                 m, left, right = tree.at[i0], tree.left[i0], tree.right[i0]
-                n0, size = tree.alive[i0], 0
-                part = AggregationTree.rows(tree, left, first)
+                n0 = tree.alive[i0]
                 for p, q, y in _closed(tree, left, first, m, tree.value[i0], n0):
                     out.append((p, q, y))
-                del part
                 tree.value[right] = op.both(tree.value[i0], tree.value[right])
                 tree.alive[right] += n0
-                size = 1 + _count(tree, left)
-                freed += size
+                freed += 1 + _count(tree, left)
                 tree.root, first = right, m
         most = max(most, tree.nodes - freed)
     out += _closed(tree, tree.root, first, None, None, 0)
@@ -294,7 +291,6 @@ def balanced_tree(s, e, v, kind="count"):
     for a, b, x in zip(s, e, v):
         for t, k in ((a, 0), (b, 1)):
             tree.add(t, k, 1)
-            tree.tally  # noqa: B018
         if kind == "sum":
             tree.add(a, 2, x)
             tree.add(b, 3, x)

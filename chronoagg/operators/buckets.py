@@ -38,7 +38,9 @@ class Edges:
 
 def located(rows: DataFrame, edges: Edges) -> DataFrame:
     """_sb, _eb: buckets of the first and last covered tick."""
-    return rows.withColumns({"_sb": locate(F.col("_s"), edges.cuts), "_eb": locate(F.col("_e") - 1, edges.cuts)})
+    found = F.struct(locate(F.col("_s"), edges.cuts).alias("_sb"), locate(F.col("_e") - 1, edges.cuts).alias("_eb"))
+    # Through a generator, so that the optimiser computes them once instead of in every expression they are used in.
+    return rows.select("*", F.inline(F.array(found)))
 
 
 def bucketize(rows: DataFrame, edges: Edges, replicate: str = "ends", absorb: bool = False) -> tuple[DataFrame, DataFrame]:
