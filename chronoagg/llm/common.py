@@ -211,9 +211,9 @@ class ChunkEncoder:
 _ENCODERS: dict = {}
 
 
-def encoder(path: str, spans: bool = False) -> ChunkEncoder:
-    """One encoder per Python worker and file, so that its memo outlives a task."""
-    key = (path, spans)
+def encoder(path: str, spans: bool = False, memo: int = 200_000) -> ChunkEncoder:
+    """One encoder per Python worker and file, so that its memo of at most two times `memo` chunks outlives a task."""
+    key = (path, spans, memo)
     if key not in _ENCODERS:
-        _ENCODERS[key] = ChunkEncoder(path, spans=spans)
+        _ENCODERS[key] = ChunkEncoder(path, memo, spans=spans)
     return _ENCODERS[key]

@@ -129,8 +129,11 @@ class TokenFiles:
     shards: list[tuple[str, int, int]]
 
 
-def write_token_files(docs: DataFrame, tokenizer: str, folder: str | None = None, end_id: int = 2, level: int = 3) -> TokenFiles:
-    """Encode every whole text, append `end_id`, write shards in ascending doc_id order."""
+def write_token_files(docs: DataFrame, tokenizer: str, folder: str | None = None, end_id: int = 2, level: int = 3, memo: int = 500_000) -> TokenFiles:
+    """Encode every whole text, append `end_id`, write shards in ascending doc_id order.
+
+    memo: chunks remembered by each Python worker (some 200 bytes each, twice); more saves time, never changes ids.
+    """
     spark = docs.sparkSession
     folder = folder or shared_dir(spark, "tokens")
     fs, root = filesystem(folder)
@@ -142,7 +145,7 @@ def write_token_files(docs: DataFrame, tokenizer: str, folder: str | None = None
         from pyspark import TaskContext
 
         fs, root = filesystem(folder)
-        enc, writer, name, part = encoder(tokenizer), None, "", TaskContext.get().partitionId()
+        enc, writer, name, part = encoder(tokenizer, memo=memo), None, "", TaskContext.get().partitionId()
         for batch in batches:
             for doc_id, text in zip(batch.column(0).to_pylist(), batch.column(1)):
                 if writer is None:
