@@ -207,7 +207,8 @@ def frequency_levels(docs: DataFrame, k: int) -> np.ndarray:
 
 
 def described(docs: DataFrame, limit: Threshold, k: int) -> DataFrame:
-    """(doc_id, n, c, prefix, bits): set size, class, rarest shingles (8 bytes each), bitmap."""
+    """(doc_id, n, c, prefix, bits): set size, class, rarest shingles (8 bytes each), bitmap; and what docs has after doc_id and text."""
+    more = docs.dtypes[2:]
     sent = docs.sparkSession.sparkContext.broadcast(frequency_levels(docs, k))
     mask = _U((1 << LEVEL_BITS) - 1)
 
@@ -224,11 +225,11 @@ def described(docs: DataFrame, limit: Threshold, k: int) -> DataFrame:
                 level = levels[((s >> _U(24)) & mask).astype(np.int64)]
                 prefix.append(s[np.lexsort((s, level))[: limit.prefix(len(s))]].tobytes() if len(s) else b"")
                 bits.append(bitmap(s) if len(s) else b"")
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(n, pa.int64()), pa.array(c, pa.int64()), pa.array(prefix, pa.binary()), pa.array(bits, pa.binary())], ["doc_id", "n", "c", "prefix", "bits"])
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(n, pa.int64()), pa.array(c, pa.int64()), pa.array(prefix, pa.binary()), pa.array(bits, pa.binary()), *batch.columns[2:]], ["doc_id", "n", "c", "prefix", "bits", *(m for m, _ in more)])
         release()
 
-    rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
-    return rows.mapInArrow(describe, "doc_id long, n long, c long, prefix binary, bits binary")
+    rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text", *(m for m, _ in more))
+    return rows.mapInArrow(describe, ", ".join(["doc_id long, n long, c long, prefix binary, bits binary", *(f"{m} {kind}" for m, kind in more)]))
 
 
 def memberships(classes: DataFrame, limit: Threshold) -> DataFrame:
@@ -442,11 +443,12 @@ def compared(members: DataFrame, bits: DataFrame, wide: DataFrame, comp: DataFra
     return own.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
 
 
-def jaccard_components(docs: DataFrame, percent: int = 85, k: int = 4) -> DataFrame:
-    """Per row of docs: doc_id, n_shingles, component_id (least doc_id that links reach)."""
+def parted(rows: DataFrame, percent: int, k: int, *also: str) -> tuple[DataFrame, DataFrame]:
+    """(rows as `described`, (c, id, *also) of the classes with copies or links): id is the least doc_id
+    that links reach, and `also` may name g, the component."""
     limit = Threshold(percent)
-    docs = docs.select("doc_id", "text")
-    each = stored(described(docs, limit, k), "described")
+    docs = rows.select("doc_id", "text")
+    each = stored(described(rows, limit, k), "described")
     held = each.filter("n > 0")
     classes = kept(held.groupBy("c").agg(F.first("n").alias("n"), F.min("doc_id").alias("least"), F.count("*").alias("copies"), F.first("prefix").alias("prefix"), F.first("bits").alias("bits")))
     members = kept(memberships(classes, limit))
@@ -471,33 +473,55 @@ def jaccard_components(docs: DataFrame, percent: int = 85, k: int = 4) -> DataFr
     # Least id of a component; only rows of classes with copies or links are looked up.
     ids = classes.join(comp, F.col("c") == F.col("node"), "left").select("c", F.coalesce("component", "c").alias("g"), "least", "copies", F.col("node").isNotNull().alias("linked"))
     named = ids.filter("linked").groupBy("g").agg(F.min("least").alias("id"))
-    looked = stored_small(ids.filter("linked or copies > 1").join(named, "g", "left").select("c", F.coalesce("id", "least").alias("id")), "looked")
+    looked = stored_small(ids.filter("linked or copies > 1").join(named, "g", "left").select("c", F.coalesce("id", "least").alias("id"), *also), "looked")
     for held in (members, classes, wide):
         held.unpersist()
     if looked.count() <= SEND_IDS:
         looked = F.broadcast(looked)
+    return each, looked
+
+
+def jaccard_components(docs: DataFrame, percent: int = 85, k: int = 4) -> DataFrame:
+    """Per row of docs: doc_id, n_shingles, component_id (least doc_id that links reach)."""
+    each, looked = parted(docs.select("doc_id", "text"), percent, k)
     out = each.select("doc_id", "n", "c").join(looked, "c", "left")
     known = F.when(F.col("n") > 0, F.col("id"))
     return out.select("doc_id", F.col("n").alias("n_shingles"), F.coalesce(known, F.col("doc_id")).alias("component_id"))
 
 
-def keep_one(docs: DataFrame, percent: int = 80, k: int = 5) -> DataFrame:
-    """One document of each component, that of the least doc_id, with its own columns.
+def keep_one(docs: DataFrame, percent: int = 80, k: int = 5, one_an_id: bool = True) -> DataFrame:
+    """One row of each component, with its own columns: that of the least doc_id, rows without one last.
 
-    Of rows that share the doc_id that stays, the first by text does. Rows without a doc_id stay only
-    while their component has no id at all.
+    Rows are told apart by doc_id and text, so a row stays unless an earlier one is in its own component;
+    texts without words are in none. With `one_an_id`, of the rows that are left and share a
+    doc_id only the first by text stays, whatever it is.
     """
-    parts = jaccard_components(docs, percent, k)
-    gone = stored_small(parts.filter(~F.col("doc_id").eqNullSafe(F.col("component_id"))).select(F.col("doc_id").alias("_gone")).distinct(), "gone")
-    twice = stored_small(parts.groupBy("doc_id").count().filter("count > 1").select(F.col("doc_id").alias("_twice")), "twice")
-    if gone.count() <= SEND_IDS:
-        gone = F.broadcast(gone)
-    out = docs.join(gone, F.col("doc_id").eqNullSafe(F.col("_gone")), "left_anti")
-    if twice.isEmpty():
+    each, looked = parted(docs.select("doc_id", "text", F.xxhash64("text").alias("t")), percent, k, "g")
+    rows = stored_small(each.filter("n > 0").join(looked.select("c", "g"), "c").groupBy("g", "doc_id", "t").count(), "linked")
+    first = rows.groupBy("g").agg(F.min(F.struct(F.col("doc_id").isNull().alias("z"), "doc_id", "t")).alias("f"))
+    first = stored_small(first.select("g", F.col("f.doc_id").alias("first_id"), F.col("f.t").alias("first_t")), "first")
+    marked = rows.join(F.broadcast(first) if first.count() <= SEND_IDS else first, "g")
+    stays = F.col("doc_id").eqNullSafe(F.col("first_id")) & (F.col("t") == F.col("first_t"))
+    same = F.col("doc_id").eqNullSafe(F.col("_id")) & (F.xxhash64("text") == F.col("_t"))
+
+    def named(found: DataFrame, name: str) -> DataFrame:
+        out = stored_small(found.select(F.col("doc_id").alias("_id"), F.col("t").alias("_t")), name)
+        return F.broadcast(out) if out.count() <= SEND_IDS else out
+
+    out = docs.join(named(marked.filter(~stays), "gone"), same, "left_anti")
+    twice = named(marked.filter(stays & (F.col("count") > 1)), "twice")
+    if not twice.isEmpty():
+        # One of equal texts under one id; aggregated, since they may be very many.
+        least = out.join(twice, same, "left_semi").groupBy("doc_id", F.xxhash64("text")).agg(F.min_by(F.struct(*docs.columns), F.xxhash64(*docs.columns)).alias("_row"))
+        out = out.join(twice, same, "left_anti").unionByName(least.select("_row.*"))
+    if not one_an_id:
+        return out
+    many = stored_small(each.filter("doc_id is not null").groupBy("doc_id").count().filter("count > 1").select(F.col("doc_id").alias("_many")), "many")
+    if many.isEmpty():
         return out
-    if twice.count() <= SEND_IDS:
-        twice = F.broadcast(twice)
-    same = F.col("doc_id").eqNullSafe(F.col("_twice"))
-    first = Window.partitionBy("doc_id").orderBy("text", F.xxhash64(*(c for c in docs.columns if c not in ("doc_id", "text"))))
-    again = out.join(twice, same, "left_semi").withColumn("_first", F.row_number().over(first)).filter("_first = 1").drop("_first")
-    return out.join(twice, same, "left_anti").unionByName(again)
+    if many.count() <= SEND_IDS:
+        many = F.broadcast(many)
+    shared = F.col("doc_id") == F.col("_many")
+    order = Window.partitionBy("doc_id").orderBy("text", F.xxhash64(*(c for c in docs.columns if c not in ("doc_id", "text"))))
+    again = out.join(many, shared, "left_semi").withColumn("_first", F.row_number().over(order)).filter("_first = 1").drop("_first")
+    return out.join(many, shared, "left_anti").unionByName(again)

@@ -19,7 +19,7 @@ def drop_toxic(spark, docs, sf_dir):
 
 def drop_near_copies(spark, docs, sf_dir):
     """Of documents linked by five-word shingles at a Jaccard similarity of 0.8, one stays."""
-    return jaccard.keep_one(docs, percent=80, k=5)
+    return jaccard.keep_one(docs, percent=80, k=5, one_an_id=False)
 
 
 def drop_leaks(spark, docs, sf_dir):

@@ -252,6 +252,23 @@ def test_keep_one(spark, docs_schema):
     assert len(ids) == len(set(ids))
 
 
+def test_keep_one_by_row(spark, docs_schema):
+    near = variants(7, 3)[0]
+    rows = [(1, near), (None, near + " more"), (5, near + " less"), (5, "nothing like it at all here"), (5, "and a third text under five")]
+    rows += [(None, "no id here"), (None, "none here either"), (None, "no id here"), (None, None), (6, ""), (6, ""), (7, "twice the same"), (7, "twice the same")]
+    df = spark.createDataFrame([(i, t, "en", "s", 1) for i, t in rows], docs_schema)
+    gone = {(None, near + " more"), (5, near + " less")}
+    want = [r for r in rows if r not in gone]
+    for copy in ((None, "no id here"), (7, "twice the same")):
+        want.remove(copy)
+    out = jaccard.keep_one(df, one_an_id=False)
+    assert out.columns == df.columns
+    assert sorted(map(str, ((r.doc_id, r.text) for r in out.collect()))) == sorted(map(str, want))
+    # One row an id, on demand: rows without an id are as before.
+    left = [(r.doc_id, r.text) for r in jaccard.keep_one(df).collect()]
+    assert (5, "and a third text under five") in left and sum(i == 5 for i, _ in left) == 1 and sum(i is None for i, _ in left) == 3
+
+
 def held_out(report, label, sf):
     y = duckdb.sql(f"SELECT doc_id, {label} FROM '{sf}/labels.parquet'").fetchall()
     got = {r.doc_id: r for r in report.collect()}
