@@ -37,7 +37,7 @@ from chronoagg.llm.jaccard import _mix
 from chronoagg.llm.samples import fold, labelled, logistic_fit, picked_rows, texts_of
 
 ORDER, SHARED, WINDOW, DISCOUNT = 6, 2, 12, 0.75
-PER_CLASS, RARE, MEMO, LONGEST = 3000, 2, 150_000, 64
+PER_CLASS, MEMO, LONGEST = 3000, 150_000, 64
 # Sizes that bound memory, not results.
 COUNTED, AT_ONCE, TOGETHER, SEND_LABELS = 400_000, 50_000, 200, 5_000_000
 START, END = "\x02", "\x03"
@@ -312,8 +312,7 @@ def fit(docs: DataFrame, labels: DataFrame, label: str = "toxic", learn=None, pe
     if known.count() <= SEND_LABELS:
         known = F.broadcast(known)
     rows = docs.select("doc_id", "text").join(known, F.col("doc_id") == F.col("id"), "left").select("y0", "y1", "text")
-    # Grams of high order seen once say little; lower orders are kept whole.
-    got = gram_counts(rows).filter((F.col("a") + F.col("b") >= RARE) | (F.col("hi") == 0)).toArrow()
+    got = gram_counts(rows).toArrow()
     hi, lo, a, b, whole = (got.column(k).to_numpy() for k in range(5))
     pair = KneserNeyPair.of_counts(hi.astype(_U), lo.astype(_U), a, b, whole)
     del got

@@ -291,6 +291,7 @@ def test_toxicity(spark, docs_schema):
 
 def test_toxicity_counts_all_rows(spark, docs_schema):
     texts = [f"own{i:03d} own{i:03d} {'calm' if i % 2 else 'vile'}" for i in range(40)] + ["ωψ", None]
+    texts[:38] = [f"{t} one{i:03d}" for i, t in enumerate(texts[:38])]
     docs = spark.createDataFrame([(i, t, "en", "s", 1) for i, t in enumerate(texts)] + [(None, "ξζ", "en", "s", 1)], docs_schema)
     labels = spark.createDataFrame([(i, 1, 1 - i % 2) for i in range(40)], "doc_id long, quality int, toxic int")
     model = toxicity.fit(docs, labels, learn=F.col("id") < 38, per_class=4)
@@ -300,6 +301,7 @@ def test_toxicity_counts_all_rows(spark, docs_schema):
 
     # Class counts: all labelled rows that may be learnt from, but for what the curve is fitted to (eight at most).
     assert sum(seen(f"own{i:03d}") for i in range(38)) >= 30 and not seen("own038")
+    assert sum(seen(f"one{i:03d}") for i in range(38)) >= 30  # once each
     found = toxicity.gram_counts(docs.select(F.lit(True).alias("y0"), F.lit(False).alias("y1"), "text")).agg(F.sum("a"), F.sum("b"), F.sum("whole")).first()
     want = sum(toxicity.grams_of(Counter(" ".join(t for t in [*texts, "ξζ"] if t).split())).values())
     assert (found[0], found[1], found[2]) == (want, 0, want)
