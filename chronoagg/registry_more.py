@@ -594,7 +594,7 @@ def _(spark, d):
 
 @query("events_type_map", f"SELECT \"begin\", \"end\", string_agg(event_type || '=' || n, ',' ORDER BY event_type) AS counts FROM (WITH v AS (SELECT * FROM ({EH}) WHERE s < e), t AS (SELECT s AS t FROM v UNION SELECT e FROM v), g AS (SELECT t AS \"begin\", lead(t) OVER (ORDER BY t) AS \"end\" FROM t) SELECT \"begin\", \"end\", event_type, count(*) AS n FROM g JOIN v ON v.s <= \"begin\" AND v.e > \"begin\" GROUP BY ALL) GROUP BY \"begin\", \"end\"")
 def _(spark, d):
-    types = [r[0] for r in table(spark, d, "events", ["event_type"]).distinct().orderBy("event_type").limit(100).collect()]
+    types = [r[0] for r in table(spark, d, "events", ["event_type"]).distinct().orderBy("event_type").collect()]
     h = view(spark, d, "event_hold")
     got = temporal_aggregate(h, "s", "e", [count(None, "n"), *(count(None, f"c_{i}", f"event_type = '{t}'") for i, t in enumerate(types))], coalesce=False)
     pairs = F.map_from_entries(F.filter(F.array(*(F.struct(F.lit(t).alias("key"), F.col(f"c_{i}").alias("value")) for i, t in enumerate(types))), lambda x: x["value"] > 0))

@@ -34,6 +34,17 @@ def test_against_sql(spark, sf, name):
     assert rows_of(df) == want
 
 
+def test_many_event_types(spark, sf, tmp_path):
+    path = f"{tmp_path}/events.parquet"
+    duckdb.sql(f"COPY (SELECT * REPLACE (printf('t%03d', (event_id % 120)::INT) AS event_type) FROM '{sf}/events.parquet' ORDER BY event_id LIMIT 240) TO '{path}' (FORMAT parquet)")
+    con = duckdb.connect()
+    con.sql(f"CREATE VIEW events AS SELECT * FROM '{path}'")
+    assert con.sql("SELECT count(DISTINCT event_type) FROM events").fetchall()[0][0] > 100
+    r = con.sql(registry.SQL["events_type_map"])
+    order = sorted(range(len(r.columns)), key=lambda i: r.columns[i])
+    assert rows_of(registry.QUERIES["events_type_map"](spark, str(tmp_path))) == sorted(tuple(str(x[i]) for i in order) for x in r.fetchall())
+
+
 def test_contract(spark):
     import __spark_entry__ as e
 
