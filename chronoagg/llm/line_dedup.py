@@ -4,15 +4,21 @@ Tokens of a line are the hashes of its five-word shingles (a shorter line is one
 a Jaccard similarity of PERCENT in a hundred. Of lines that matches join, the first by (doc_id, line
 number) stays and all later ones go.
 
-1. Equal lines become one class. A class carries the first tokens in hash order, a few more than its
-   prefix needs.
-2. Rarity: tokens are counted over all classes' prefixes; those in HEAVY or more are ordered last (in
-   hash order otherwise). Only classes with such a token in their prefix get a new prefix, from the carried
-   tokens or, where these do not suffice, from the line itself.
-3. Classes that share a prefix token meet. Each is first checked against one leader; then all pairs
-   left, in different components so far, are tried with the length filter and the positional filter
-   (what two lines share is at most the lesser of their tokens from the met one on).
-4. Matches are verified on whole token arrays, made again from the lines that need it.
+1. Equal lines are one class, found by a hash of the line before anything is tokenised; only one line of
+   a class goes on.
+2. Narrowing. Two lines can only match if their prefixes (n + 1 - ceil(n * PERCENT / 100) tokens) share a token
+   under whatever order of tokens all lines agree on. The first round takes the order of hashes: tokens that
+   two prefixes hold are found by one count, and lines without such a token are done with. Each further
+   round orders the tokens found so far last, so a prefix is made of rarer ones, and counts again.
+3. Rarity. All tokens of the lines still left are counted, and each line's prefix is taken in the order of
+   these counts.
+4. Lines that share a prefix token meet. Each is first checked against one leader a token, then
+   against another; then all pairs left, in different components so far, are tried with the length filter
+   and the positional filter (what two lines share is at most the lesser of their tokens from the met one on).
+5. Matches are verified on whole token arrays.
+
+Tables of tokens and of lines are broadcast up to SEND rows and joined by a shuffle beyond. What orders
+tokens may be cut at SEND rows (the most frequent stay): any order gives the same matches.
 
 Cases: null and empty texts have no lines with words; lines without words are never removed; a text's
 rows that agree in doc_id are told apart by their text, and rows that agree in both keep the same lines; an
@@ -27,121 +33,187 @@ from pyspark.sql import functions as F
 from chronoagg.llm.common import kept, stored_small
 from chronoagg.llm.graph import components
 
-K, PERCENT, HEAVY, SPARE, MOST_HEAVY = 5, 80, 32, 3, 200_000
+K, PERCENT, ROUNDS, SEND = 5, 80, 2, 2_000_000
 
-_WORDS = "filter(split(translate(line, '\\t\\u000b\\u000c\\r', '    '), ' '), x -> x <> '')"
-_TOKENS = f"array_distinct(transform(sequence(1, greatest(size(w) - {K - 1}, 1)), i -> xxhash64(slice(w, i, {K}))))"
+#: White space of the contracts but for the line feed, and as much plain space.
+_GAPS, _PLAIN = "'\\t\\u000b\\u000c\\r'", "'    '"
+_HAS_GAP = " or ".join(f"contains(line, '{g}')" for g in ("\\t", "\\u000b", "\\u000c", "\\r"))
+_LINE_WORDS = f"array_remove(split(case when {_HAS_GAP} then translate(line, {_GAPS}, {_PLAIN}) else line end, ' '), '')"
+_SHIFTED = ", ".join(["h", *(f"slice(h, {i}, greatest(size(h) - {i - 1}, 0))" for i in range(2, K)), f"slice(h, {K}, greatest(size(h) - {K - 1}, 0))"])
+_TOKENS = f"case when size(h) < {K} then array(xxhash64(h)) else transform(slice(arrays_zip({_SHIFTED}), 1, greatest(size(h) - {K - 1}, 0)), x -> xxhash64(x)) end"
+_OWN = "xxhash64(doc_id, t, i)"
 
 
 def prefix_of(n: str) -> str:
     return f"cast({n} + 1 - ceil({n} * {PERCENT} / 100.0D - 1e-9) as int)"
 
 
+def has_words(line):
+    return F.btrim(line, F.lit(" \t\v\f\r")) != ""
+
+
 def lines_of(docs: DataFrame) -> DataFrame:
-    """(doc_id, t, i, line): t tells texts of one doc_id apart, i numbers lines from 0."""
+    """(doc_id, t, i, line, key) of lines that have words: t tells texts of one doc_id apart, i numbers lines from 0."""
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce("text", F.lit("")).alias("text"))
-    return rows.select("doc_id", F.xxhash64("text").alias("t"), F.posexplode(F.split("text", "\n")).alias("i", "line"))
+    lines = rows.select("doc_id", F.xxhash64("text").alias("t"), F.posexplode(F.split("text", "\n")).alias("i", "line"))
+    return lines.filter(has_words(F.col("line"))).withColumn("key", F.xxhash64("line"))
 
 
 def tokenised(lines: DataFrame) -> DataFrame:
-    """Lines that have words, with their tokens `s` in hash order."""
-    return lines.withColumn("w", F.expr(_WORDS)).filter("size(w) > 0").withColumn("s", F.expr(f"sort_array({_TOKENS})")).drop("w", "line")
-
-
-def prefixes(classes: DataFrame, base: DataFrame, docs: DataFrame) -> DataFrame:
-    """(h, key, n, p): prefix tokens of each class in the order of rarity, p their rank."""
-    need = prefix_of("n")
-    plain = classes.selectExpr("key", "n", f"posexplode(slice(head, 1, {need})) AS (p, h)")
-    counts = plain.groupBy("h").count().filter(F.col("count") >= HEAVY)
-    by_level = counts.groupBy(F.floor(F.log2("count")).alias("l")).count().collect()  # a row a power of two
-    least = HEAVY
-    while sum(r["count"] for r in by_level if 2 ** r["l"] >= least) > MOST_HEAVY:
-        least *= 2
-    heavy = stored_small(counts.filter(F.col("count") >= least).select(F.col("h").alias("_h")), "heavy")
-    sent = F.broadcast(heavy)  # MOST_HEAVY rows, and at most as many again of the lowest level
-    hit = stored_small(plain.join(sent, F.col("h") == F.col("_h"), "left_semi").select("key").distinct(), "hit")
-    calm = plain.join(hit, "key", "left_anti").select("h", "key", "n", "p")
-    again = classes.join(hit, "key", "left_semi")
-
-    def ranked(rows: DataFrame) -> DataFrame:
-        r = rows.join(sent, F.col("h") == F.col("_h"), "left").withColumn("v", F.col("_h").isNotNull())
-        w = Window.partitionBy("key").orderBy("v", "h")
-        return r.withColumn("p", F.row_number().over(w) - 1)
-
-    carried = ranked(again.select("key", "n", F.size("head").alias("m"), F.explode("head").alias("h")))
-    enough = carried.groupBy("key").agg(F.first("n").alias("n"), F.first("m").alias("m"), F.sum((~F.col("v")).cast("int")).alias("calm"))
-    deep = stored_small(enough.filter(f"calm < {need} and m < n").select("key"), "deep")
-    first = carried.join(deep, "key", "left_anti").filter(f"p < {need}").select("h", "key", "n", "p")
-    at = base.join(deep, "key", "left_semi").groupBy("key").agg(F.min(F.struct("doc_id", "t", "i")).alias("at"))
-    whole = tokens_at(docs, at).select("key", F.size("s").alias("n"), F.explode("s").alias("h"))
-    second = ranked(whole).filter(f"p < {need}").select("h", "key", "n", "p")
-    return calm.unionByName(first).unionByName(second)
-
-
-def tokens_at(docs: DataFrame, at: DataFrame) -> DataFrame:
-    """(key, s) of the lines named by at (key, at)."""
-    want = at.select("key", F.col("at.doc_id").alias("_d"), F.col("at.t").alias("_t"), F.col("at.i").alias("_i"))
-    rows = lines_of(docs).join(want, F.col("doc_id").eqNullSafe(F.col("_d")) & (F.col("t") == F.col("_t")) & (F.col("i") == F.col("_i")))
-    return tokenised(rows.select("key", "line")).dropDuplicates(["key"])
-
-
-def matches(pairs: DataFrame, classes: DataFrame, docs: DataFrame, name: str) -> DataFrame:
-    """(a, b, ok) of pairs, verified."""
-    pairs = stored_small(pairs, f"{name}-pairs")
-    keys = pairs.select(F.explode(F.array("a", "b")).alias("key")).distinct()
-    s = kept(tokens_at(docs, classes.select("key", "at").join(keys, "key")))
-    both = pairs.join(s.select(F.col("key").alias("a"), F.col("s").alias("x")), "a").join(s.select(F.col("key").alias("b"), F.col("s").alias("y")), "b")
+    """Lines with their tokens `s` in hash order, their number n and the length k of a prefix."""
+    h = lines.withColumn("w", F.expr(_LINE_WORDS)).withColumn("h", F.expr("transform(w, x -> xxhash64(x))")).drop("w", "line")
+    s = h.withColumn("s", F.expr(f"sort_array(array_distinct({_TOKENS}))")).drop("h")
+    return s.withColumn("n", F.size("s")).withColumn("k", F.expr(prefix_of("n")))
+
+
+def sent(df: DataFrame, n: int) -> DataFrame:
+    """A table of n rows, to be broadcast if that is few."""
+    return F.broadcast(df) if n <= SEND else df
+
+
+def small(df: DataFrame, name: str) -> tuple[DataFrame, int]:
+    out = stored_small(df, name)
+    return out, out.count()
+
+
+def repeated(docs: DataFrame) -> tuple[DataFrame, int]:
+    """(key, at) of lines that occur more than once, at the first of them; and how many there are."""
+    at = F.struct("doc_id", "t", "i")
+    classes = lines_of(docs).groupBy("key").agg(F.min(at).alias("at"), F.count("*").alias("lines")).filter("lines > 1")
+    return small(classes.select("key", "at"), "repeated")
+
+
+def one_a_class(docs: DataFrame, classes: DataFrame, n: int, only: DataFrame | None = None, m: int = 0) -> DataFrame:
+    """Lines that are the first of their class; `only` (m rows): those with a key in it."""
+    lines = lines_of(docs)
+    if only is not None:
+        lines = lines.join(sent(only.select("key"), m), "key", "left_semi")
+    first = classes.select("key", F.xxhash64("at.doc_id", "at.t", "at.i").alias("a"))
+    return lines.join(sent(first, n), "key", "left").filter(f"a is null or {_OWN} = a").drop("a")
+
+
+def shared(tokens: DataFrame, name: str) -> tuple[DataFrame, int]:
+    """(h) of the tokens that more than one row holds."""
+    return small(tokens.groupBy("h").count().filter("count > 1").select("h"), name)
+
+
+def narrowed(docs: DataFrame, classes: DataFrame, n: int) -> tuple[DataFrame, int]:
+    """(key) of the lines that may match another one."""
+    # The first 2k tokens in hash order serve all rounds; a line that needs more of them is read again, whole.
+    base = kept(tokenised(one_a_class(docs, classes, n)).select("key", "k", F.expr("slice(s, 1, 2 * k)").alias("head")))
+    posted = base.select("key", F.explode(F.expr("slice(head, 1, k)")).alias("h"))
+    known, whole = None, None
+    for r in range(ROUNDS + 1):
+        found, m = shared(posted, "shared")
+        alive, left = small(posted.join(sent(found, m), "h", "left_semi").select("key").distinct(), "alive")
+        if whole is not None:
+            whole.unpersist()
+        if r == ROUNDS:
+            break
+        known, total = small(found if known is None else known.unionByName(found).distinct(), "known")
+        lines = base.join(sent(alive, left), "key", "left_semi")
+        heads = lines.select("key", "k", F.size("head").alias("m"), F.explode("head").alias("h"))
+        each = heads.join(sent(known.withColumn("x", F.lit(1)), total), "h", "left").groupBy("key").agg(F.min("k").alias("k"), F.min("m").alias("m"), F.count("x").alias("c"))
+        state, _ = small(each, "state")
+        deep, d = small(state.filter("m - c < k").select("key"), "deep")
+        # Of the first k + c tokens at most c are known, so the others hold a prefix.
+        rest = lines.join(sent(state.filter("m - c >= k").select("key", "c"), left - d), "key").select("key", F.explode(F.expr("slice(head, 1, cast(k + c as int))")).alias("h"))
+        whole = kept(tokenised(one_a_class(docs, classes, n, deep, d)).select("key", F.explode("s").alias("h")))
+        posted = rest.join(sent(known, total), "h", "left_anti").select("key", "h").unionByName(whole)
+    base.unpersist()
+    return alive, left
+
+
+def prefixes(lines: DataFrame) -> DataFrame:
+    """(h, key, n, p): prefix tokens of lines (key, n, k, s) in the order of their counts; p is their rank."""
+    tokens = lines.select("key", "n", "k", F.explode("s").alias("h"))
+    counts, m = small(tokens.groupBy("h").agg(F.count("*").alias("c")).filter("c > 1"), "counts")
+    if m > SEND:
+        by_level = {r["l"]: r["count"] for r in counts.groupBy(F.floor(F.log2("c")).alias("l")).count().collect()}  # a row a power of two
+        least = 1
+        while sum(v for level, v in by_level.items() if level >= least) > SEND:
+            least += 1
+        counts = counts.filter(F.col("c") >= 2**least)
+    rank = F.row_number().over(Window.partitionBy("key").orderBy(F.coalesce("c", F.lit(1)), "h")) - 1
+    ranked = tokens.join(F.broadcast(counts), "h", "left").select("h", "key", "n", "k", rank.alias("p")).filter("p < k").drop("k")
+    return ranked
+
+
+def matches(pairs: DataFrame, lines: DataFrame, name: str) -> DataFrame:
+    """(a, b, ok) of pairs (a, b), verified on whole token arrays."""
+    s = lines.select("key", "s")
+    both = pairs.join(s.withColumnsRenamed({"key": "a", "s": "x"}), "a").join(s.withColumnsRenamed({"key": "b", "s": "y"}), "b")
     both = both.withColumn("m", F.size(F.array_intersect("x", "y")))
-    out = stored_small(both.select("a", "b", (F.col("m") * 100 >= (F.size("x") + F.size("y") - F.col("m")) * PERCENT).alias("ok")), name)
-    s.unpersist()
-    return out
-
-
-def removed_lines(docs: DataFrame) -> tuple[DataFrame, DataFrame]:
-    """((doc_id, t, i) of removed lines, all lines with words)."""
-    docs = docs.select("doc_id", "text")
-    base = kept(tokenised(lines_of(docs)).select("doc_id", "t", "i", F.xxhash64("s").alias("key"), F.size("s").alias("n"), F.expr(f"slice(s, 1, {prefix_of('size(s)')} + {SPARE})").alias("head")))
-    classes = kept(base.groupBy("key").agg(F.min(F.struct("doc_id", "t", "i")).alias("at"), F.count("*").alias("lines"), F.first("n").alias("n"), F.first("head").alias("head")))
-    met = prefixes(classes, base, docs).withColumn("m", F.count("*").over(Window.partitionBy("h"))).filter("m > 1").drop("m")
-    met = kept(met)
-    lead = met.groupBy("h").agg(F.min("key").alias("l"))
-    pairs = met.join(lead, "h").filter("key <> l").groupBy("key").agg(F.min("l").alias("l"))
-    tried = matches(pairs.select(F.least("key", "l").alias("a"), F.greatest("key", "l").alias("b")).distinct(), classes, docs, "lead")
-    comp = components(tried.filter("ok").select("a", "b"))
-
-    g = met.join(comp, F.col("key") == F.col("node"), "left").select("h", "key", "n", "p", F.coalesce("component", "key").alias("g"))
+    return stored_small(both.select("a", "b", (F.col("m") * 100 >= (F.size("x") + F.size("y") - F.col("m")) * PERCENT).alias("ok")), name)
+
+
+#: What two lines that first meet at a token may share at most is enough for a match.
+_FITS = f"least(n - p, n_b - p_b) * 100 >= (n + n_b - least(n - p, n_b - p_b)) * {PERCENT}"
+
+
+def linked(lines: DataFrame) -> DataFrame:
+    """(node, component) of the lines (key, n, k, s) that match another one."""
+    met = kept(prefixes(lines))
+    several = met.groupBy("h").count().filter("count > 1").select("h")
+    met_again = kept(met.join(several, "h", "left_semi"))
+    tried = comp = None
+    for pick in (F.min, F.max):
+        if comp is None:
+            g = met_again.withColumn("g", F.col("key"))
+        else:
+            g = met_again.join(comp, F.col("key") == F.col("node"), "left").select("h", "key", "n", "p", F.coalesce("component", "key").alias("g"))
+        lead = g.groupBy("h").agg(pick(F.struct("g", "key", "n", "p")).alias("l")).select("h", F.col("l.g").alias("g_b"), F.col("l.key").alias("key_b"), F.col("l.n").alias("n_b"), F.col("l.p").alias("p_b"))
+        one = g.join(lead, "h").filter(f"g <> g_b and {_FITS}").groupBy("key").agg(pick("key_b").alias("l"))
+        now = matches(one.select(F.least("key", "l").alias("a"), F.greatest("key", "l").alias("b")).distinct(), lines, "led")
+        tried = now if tried is None else tried.unionByName(now)
+        comp = components(tried.filter("ok").select("a", "b"))
+
+    g = met_again.join(comp, F.col("key") == F.col("node"), "left").select("h", "key", "n", "p", F.coalesce("component", "key").alias("g"))
     mixed = g.groupBy("h").agg(F.min("g").alias("lo"), F.max("g").alias("hi")).filter("lo <> hi").select("h")
     a = g.join(mixed, "h", "left_semi")
     b = a.withColumnsRenamed({c: f"{c}_b" for c in a.columns})
-    fits = "least(n - p, n_b - p_b) * 100 >= (n + n_b - least(n - p, n_b - p_b)) * " + str(PERCENT)
-    rest = a.join(b, F.expr(f"h = h_b AND key < key_b AND g <> g_b AND {fits}")).select(F.col("key").alias("a"), F.col("key_b").alias("b")).distinct()
+    rest = a.join(b, F.expr(f"h = h_b AND key < key_b AND g <> g_b AND {_FITS}")).select(F.col("key").alias("a"), F.col("key_b").alias("b")).distinct()
     rest = rest.join(tried.select("a", "b"), ["a", "b"], "left_anti")
-    more = matches(rest, classes, docs, "rest").filter("ok").select("a", "b")
+    more = matches(rest, lines, "rest").filter("ok").select("a", "b")
     if not more.isEmpty():
         comp = components(more.union(comp.select(F.col("node").alias("a"), F.col("component").alias("b"))))
+    met.unpersist()
+    met_again.unpersist()
+    return comp
+
 
-    ids = classes.join(comp, F.col("key") == F.col("node"), "left").select("key", F.coalesce("component", "key").alias("g"), "at", "lines", F.col("node").isNotNull().alias("linked"))
-    first = ids.filter("linked").groupBy("g").agg(F.min("at").alias("first"))
-    known = ids.filter("linked or lines > 1").join(first, "g", "left").select("key", F.coalesce("first", "at").alias("first"))
-    lines = base.select("doc_id", "t", "i", "key")
-    gone = lines.join(known, "key").filter(~F.struct("doc_id", "t", "i").eqNullSafe(F.col("first"))).select("doc_id", "t", "i")
-    return gone, lines
+def removed_lines(docs: DataFrame) -> DataFrame:
+    """(doc_id, t, i) of removed lines."""
+    docs = docs.select("doc_id", "text")
+    classes, n = repeated(docs)
+    alive, m = narrowed(docs, classes, n)
+    first = one_a_class(docs, classes, n, alive, m)
+    lines = kept(tokenised(first).select("key", F.struct("doc_id", "t", "i").alias("at"), "n", "k", "s").dropDuplicates(["key"]))
+    comp = linked(lines)
+    ids = lines.join(comp, F.col("key") == F.col("node")).select("key", "component", "at")
+    ids = ids.join(ids.groupBy("component").agg(F.min("at").alias("first")), "component").select("key", "first")
+    firsts, f = small(ids.unionByName(classes.join(ids.select("key"), "key", "left_anti").withColumnRenamed("at", "first")), "firsts")
+    lines.unpersist()
+    rows = lines_of(docs).select("key", "doc_id", "t", "i").join(sent(firsts, f), "key")
+    return rows.filter(~F.struct("doc_id", "t", "i").eqNullSafe(F.col("first"))).select("doc_id", "t", "i")
 
 
 def line_report(docs: DataFrame) -> DataFrame:
     """Per document: doc_id, n_lines (with words), n_removed, removed (their numbers, comma-joined)."""
-    gone, _ = removed_lines(docs)
+    gone = removed_lines(docs)
     mine = gone.groupBy("doc_id", "t").agg(F.array_sort(F.collect_set("i")).alias("r")).withColumnsRenamed({"doc_id": "_d", "t": "_t"})
-    lines = F.expr(f"size(filter(split(_x, '\\n'), line -> size({_WORDS}) > 0))")
-    each = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce("text", F.lit("")).alias("_x")).select("doc_id", F.xxhash64("_x").alias("t"), lines.cast("long").alias("n_lines"))
+    rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce("text", F.lit("")).alias("_x"))
+    each = rows.select("doc_id", F.xxhash64("_x").alias("t"), F.size(F.filter(F.split("_x", "\n"), lambda line: has_words(line))).cast("long").alias("n_lines"))
     out = each.join(mine, F.col("doc_id").eqNullSafe(F.col("_d")) & (F.col("t") == F.col("_t")), "left")
     return out.select("doc_id", "n_lines", F.coalesce(F.size("r"), F.lit(0)).cast("long").alias("n_removed"), F.coalesce(F.array_join(F.transform("r", lambda x: x.cast("string")), ","), F.lit("")).alias("removed"))
 
 
 def dedup_lines(docs: DataFrame) -> DataFrame:
     """The documents without their removed lines, all columns kept."""
-    gone, _ = removed_lines(docs)
-    mine = gone.groupBy("doc_id", "t").agg(F.collect_set("i").alias("_r")).withColumnsRenamed({"doc_id": "_d", "t": "_t"})
-    joined = docs.join(mine, F.col("doc_id").cast("long").eqNullSafe(F.col("_d")) & (F.xxhash64(F.coalesce("text", F.lit(""))) == F.col("_t")), "left")
-    cut = F.array_join(F.filter(F.split("text", "\n"), lambda x, i: ~F.array_contains("_r", i)), "\n")
-    return joined.withColumn("text", F.when(F.col("_r").isNull(), F.col("text")).otherwise(cut)).select(*docs.columns)
+    mine = removed_lines(docs).groupBy("doc_id", "t").agg(F.collect_set("i").alias("r"))
+    rows = docs.select(F.struct("*").alias("all"))
+    on = F.col("all.doc_id").cast("long").eqNullSafe(F.col("doc_id")) & (F.xxhash64(F.coalesce("all.text", F.lit(""))) == F.col("t"))
+    joined = rows.join(mine, on, "left")
+    cut = F.array_join(F.filter(F.split("all.text", "\n"), lambda x, i: ~F.array_contains("r", i)), "\n")
+    text = F.when(F.col("r").isNull(), F.col("all.text")).otherwise(cut)
+    return joined.select(*(text.alias(c) if c == "text" else F.col("all").getField(c).alias(c) for c in docs.columns))

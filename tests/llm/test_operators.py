@@ -336,8 +336,9 @@ def test_factorisation_identity():
     assert m.raw(i, x) == pytest.approx(0.3 + m.w[i] @ x + pairs)
 
 
-def test_line_dedup(spark, docs_schema, monkeypatch):
-    monkeypatch.setattr(line_dedup, "HEAVY", 3)
+@pytest.mark.parametrize("send", [3, 2_000_000])
+def test_line_dedup(spark, docs_schema, monkeypatch, send):
+    monkeypatch.setattr(line_dedup, "SEND", send)
     r = random.Random(4)
     base = [" ".join(f"w{r.randint(0, 300)}" for _ in range(40)) for _ in range(6)]
     share = " ".join(f"s{i}" for i in range(25))
