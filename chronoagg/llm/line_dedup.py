@@ -12,9 +12,9 @@ number) stays and all later ones go.
    round orders the tokens found so far last, so a prefix is made of rarer ones, and counts again.
 3. Rarity. All tokens of the lines still left are counted, and each line's prefix is taken in the order of
    these counts.
-4. Lines that share a prefix token meet. Each is first checked against one leader a token, then
-   against another; then all pairs left, in different components so far, are tried with the length filter
-   and the positional filter (what two lines share is at most the lesser of their tokens from the met one on).
+4. Lines that share a prefix token meet, under the length filter and the positional filter (what two
+   lines share is at most the lesser of their tokens from the met one on). Each is first checked against one
+   leader; then all pairs left, in different components so far, are tried.
 5. Matches are verified on whole token arrays.
 
 Tables of tokens and of lines are broadcast up to SEND rows and joined by a shuffle beyond. What orders
@@ -30,10 +30,10 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from chronoagg.llm.common import kept, stored_small
+from chronoagg.llm.common import kept, stored, stored_small
 from chronoagg.llm.graph import components
 
-K, PERCENT, ROUNDS, SEND = 5, 80, 2, 2_000_000
+K, PERCENT, ROUNDS, SEND = 5, 80, 1, 2_000_000
 
 #: White space of the contracts but for the line feed, and as much plain space.
 _GAPS, _PLAIN = "'\\t\\u000b\\u000c\\r'", "'    '"
@@ -55,7 +55,8 @@ def has_words(line):
 def lines_of(docs: DataFrame) -> DataFrame:
     """(doc_id, t, i, line, key) of lines that have words: t tells texts of one doc_id apart, i numbers lines from 0."""
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce("text", F.lit("")).alias("text"))
-    lines = rows.select("doc_id", F.xxhash64("text").alias("t"), F.posexplode(F.split("text", "\n")).alias("i", "line"))
+    # Outer: of an inner one the optimiser infers a filter on the array, for which texts are split twice.
+    lines = rows.select("doc_id", F.xxhash64("text").alias("t"), F.posexplode_outer(F.split("text", "\n")).alias("i", "line"))
     return lines.filter(has_words(F.col("line"))).withColumn("key", F.xxhash64("line"))
 
 
@@ -72,8 +73,12 @@ def sent(df: DataFrame, n: int) -> DataFrame:
 
 
 def small(df: DataFrame, name: str) -> tuple[DataFrame, int]:
-    out = stored_small(df, name)
-    return out, out.count()
+    """A result that is far smaller than what it comes from, stored, and its number of rows."""
+    held = kept(df)
+    n = held.count()
+    out = stored(held.repartition(max(1, n // 200_000)), name)
+    held.unpersist()
+    return out, n
 
 
 def repeated(docs: DataFrame) -> tuple[DataFrame, int]:
@@ -92,34 +97,29 @@ def one_a_class(docs: DataFrame, classes: DataFrame, n: int, only: DataFrame | N
     return lines.join(sent(first, n), "key", "left").filter(f"a is null or {_OWN} = a").drop("a")
 
 
-def shared(tokens: DataFrame, name: str) -> tuple[DataFrame, int]:
-    """(h) of the tokens that more than one row holds."""
-    return small(tokens.groupBy("h").count().filter("count > 1").select("h"), name)
-
-
 def narrowed(docs: DataFrame, classes: DataFrame, n: int) -> tuple[DataFrame, int]:
     """(key) of the lines that may match another one."""
     # The first 2k tokens in hash order serve all rounds; a line that needs more of them is read again, whole.
     base = kept(tokenised(one_a_class(docs, classes, n)).select("key", "k", F.expr("slice(s, 1, 2 * k)").alias("head")))
     posted = base.select("key", F.explode(F.expr("slice(head, 1, k)")).alias("h"))
-    known, whole = None, None
+    known = whole = None
     for r in range(ROUNDS + 1):
-        found, m = shared(posted, "shared")
+        found, m = small(posted.groupBy("h").count().filter("count > 1").select("h"), "shared")
         alive, left = small(posted.join(sent(found, m), "h", "left_semi").select("key").distinct(), "alive")
         if whole is not None:
             whole.unpersist()
         if r == ROUNDS:
             break
-        known, total = small(found if known is None else known.unionByName(found).distinct(), "known")
+        known, total = (found, m) if known is None else small(known.union(found).distinct(), "known")
         lines = base.join(sent(alive, left), "key", "left_semi")
         heads = lines.select("key", "k", F.size("head").alias("m"), F.explode("head").alias("h"))
         each = heads.join(sent(known.withColumn("x", F.lit(1)), total), "h", "left").groupBy("key").agg(F.min("k").alias("k"), F.min("m").alias("m"), F.count("x").alias("c"))
-        state, _ = small(each, "state")
-        deep, d = small(state.filter("m - c < k").select("key"), "deep")
+        state = stored_small(each, "state")
+        deep = state.filter("m - c < k").select("key")
         # Of the first k + c tokens at most c are known, so the others hold a prefix.
-        rest = lines.join(sent(state.filter("m - c >= k").select("key", "c"), left - d), "key").select("key", F.explode(F.expr("slice(head, 1, cast(k + c as int))")).alias("h"))
-        whole = kept(tokenised(one_a_class(docs, classes, n, deep, d)).select("key", F.explode("s").alias("h")))
-        posted = rest.join(sent(known, total), "h", "left_anti").select("key", "h").unionByName(whole)
+        rest = lines.join(sent(state.filter("m - c >= k").select("key", "c"), left), "key").select("key", F.explode(F.expr("slice(head, 1, cast(k + c as int))")).alias("h"))
+        whole = kept(tokenised(one_a_class(docs, classes, n, deep, left)).select("key", F.explode_outer("s").alias("h")))
+        posted = rest.join(sent(known, total), "h", "left_anti").select("key", "h").union(whole)
     base.unpersist()
     return alive, left
 
@@ -153,32 +153,26 @@ _FITS = f"least(n - p, n_b - p_b) * 100 >= (n + n_b - least(n - p, n_b - p_b)) *
 
 def linked(lines: DataFrame) -> DataFrame:
     """(node, component) of the lines (key, n, k, s) that match another one."""
-    met = kept(prefixes(lines))
-    several = met.groupBy("h").count().filter("count > 1").select("h")
-    met_again = kept(met.join(several, "h", "left_semi"))
-    tried = comp = None
-    for pick in (F.min, F.max):
-        if comp is None:
-            g = met_again.withColumn("g", F.col("key"))
-        else:
-            g = met_again.join(comp, F.col("key") == F.col("node"), "left").select("h", "key", "n", "p", F.coalesce("component", "key").alias("g"))
-        lead = g.groupBy("h").agg(pick(F.struct("g", "key", "n", "p")).alias("l")).select("h", F.col("l.g").alias("g_b"), F.col("l.key").alias("key_b"), F.col("l.n").alias("n_b"), F.col("l.p").alias("p_b"))
-        one = g.join(lead, "h").filter(f"g <> g_b and {_FITS}").groupBy("key").agg(pick("key_b").alias("l"))
-        now = matches(one.select(F.least("key", "l").alias("a"), F.greatest("key", "l").alias("b")).distinct(), lines, "led")
-        tried = now if tried is None else tried.unionByName(now)
-        comp = components(tried.filter("ok").select("a", "b"))
-
-    g = met_again.join(comp, F.col("key") == F.col("node"), "left").select("h", "key", "n", "p", F.coalesce("component", "key").alias("g"))
+    posted = kept(prefixes(lines))
+    several, m = small(posted.groupBy("h").count().filter("count > 1").select("h"), "several")
+    met = kept(posted.join(sent(several, m), "h", "left_semi"))
+    lead = met.groupBy("h").agg(F.min(F.struct("key", "n", "p")).alias("l")).select("h", F.col("l.key").alias("key_b"), F.col("l.n").alias("n_b"), F.col("l.p").alias("p_b"))
+    one = met.join(lead, "h").filter(f"key <> key_b and {_FITS}").groupBy("key").agg(F.min("key_b").alias("b"))
+    tried = matches(one.select(F.col("key").alias("a"), "b"), lines, "led")
+    comp = components(tried.filter("ok").select("a", "b"))
+
+    g = met.join(comp, F.col("key") == F.col("node"), "left").select("h", "key", "n", "p", F.coalesce("component", "key").alias("g"))
     mixed = g.groupBy("h").agg(F.min("g").alias("lo"), F.max("g").alias("hi")).filter("lo <> hi").select("h")
     a = g.join(mixed, "h", "left_semi")
     b = a.withColumnsRenamed({c: f"{c}_b" for c in a.columns})
-    rest = a.join(b, F.expr(f"h = h_b AND key < key_b AND g <> g_b AND {_FITS}")).select(F.col("key").alias("a"), F.col("key_b").alias("b")).distinct()
+    # A leader has the least key of a token, so pairs tried have the greater key first.
+    rest = a.join(b, F.expr(f"h = h_b AND key > key_b AND g <> g_b AND {_FITS}")).select(F.col("key").alias("a"), F.col("key_b").alias("b")).distinct()
     rest = rest.join(tried.select("a", "b"), ["a", "b"], "left_anti")
     more = matches(rest, lines, "rest").filter("ok").select("a", "b")
     if not more.isEmpty():
         comp = components(more.union(comp.select(F.col("node").alias("a"), F.col("component").alias("b"))))
+    posted.unpersist()
     met.unpersist()
-    met_again.unpersist()
     return comp
 
 
