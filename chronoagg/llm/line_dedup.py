@@ -12,9 +12,10 @@ number) stays and all later ones go.
    round orders the tokens found so far last, so a prefix is made of rarer ones, and counts again.
 3. Rarity. All tokens of the lines still left are counted, and each line's prefix is taken in the order of
    these counts.
-4. Lines that share a prefix token meet, under the length filter and the positional filter (what two
-   lines share is at most the lesser of their tokens from the met one on). Each is first checked against one
-   leader; then all pairs left, in different components so far, are tried.
+4. Lines that share a prefix token meet, under the length filter, the positional filter (what two lines
+   share is at most the lesser of their tokens from the met one on) and a filter of 256 bits (they differ in at
+   least as many tokens as in bits). Each is first checked against one leader, in crowded tokens against
+   some more; then all pairs left, in different components so far, are tried.
 5. Matches are verified on whole token arrays.
 
 Tables of tokens and of lines are broadcast up to SEND rows and joined by a shuffle beyond. What orders
@@ -34,6 +35,8 @@ from chronoagg.llm.common import kept, stored, stored_small
 from chronoagg.llm.graph import components
 
 K, PERCENT, ROUNDS, SEND = 5, 80, 1, 2_000_000
+#: Leader rounds at most, and the pairs a row of crowded tokens from which one more is made.
+LEADERS, CROWDED = 2, 10
 
 #: White space of the contracts but for the line feed, and as much plain space.
 _GAPS, _PLAIN = "'\\t\\u000b\\u000c\\r'", "'    '"
@@ -124,8 +127,12 @@ def narrowed(docs: DataFrame, classes: DataFrame, n: int) -> tuple[DataFrame, in
     return alive, left
 
 
+#: A line's tokens as a few longs: each token flips one bit, so two lines' differ in at most as many bits as tokens.
+_SKETCH = ("b0", "b1", "b2", "b3")
+
+
 def prefixes(lines: DataFrame) -> DataFrame:
-    """(h, key, n, p): prefix tokens of lines (key, n, k, s) in the order of their counts; p is their rank."""
+    """(h, key, n, p, sketch): prefix tokens of lines (key, n, k, s) in the order of their counts; p is their rank."""
     tokens = lines.select("key", "n", "k", F.explode("s").alias("h"))
     counts, m = small(tokens.groupBy("h").agg(F.count("*").alias("c")).filter("c > 1"), "counts")
     if m > SEND:
@@ -134,9 +141,11 @@ def prefixes(lines: DataFrame) -> DataFrame:
         while sum(v for level, v in by_level.items() if level >= least) > SEND:
             least += 1
         counts = counts.filter(F.col("c") >= 2**least)
-    rank = F.row_number().over(Window.partitionBy("key").orderBy(F.coalesce("c", F.lit(1)), "h")) - 1
-    ranked = tokens.join(F.broadcast(counts), "h", "left").select("h", "key", "n", "k", rank.alias("p")).filter("p < k").drop("k")
-    return ranked
+    own = Window.partitionBy("key")
+    rank = F.row_number().over(own.orderBy(F.coalesce("c", F.lit(1)), "h")) - 1
+    bits = [F.expr(f"bit_xor(if((h & 3) = {i}, shiftleft(1L, cast(shiftrightunsigned(h, 2) & 63 as int)), 0L))").over(own).alias(b) for i, b in enumerate(_SKETCH)]
+    ranked = tokens.join(F.broadcast(counts), "h", "left").select("h", "key", "n", "k", rank.alias("p"), *bits)
+    return ranked.filter("p < k").drop("k")
 
 
 def matches(pairs: DataFrame, lines: DataFrame, name: str) -> DataFrame:
@@ -147,8 +156,9 @@ def matches(pairs: DataFrame, lines: DataFrame, name: str) -> DataFrame:
     return stored_small(both.select("a", "b", (F.col("m") * 100 >= (F.size("x") + F.size("y") - F.col("m")) * PERCENT).alias("ok")), name)
 
 
-#: What two lines that first meet at a token may share at most is enough for a match.
+#: Two lines that first meet at a token can match: by length and place, and by the bits they differ in.
 _FITS = f"least(n - p, n_b - p_b) * 100 >= (n + n_b - least(n - p, n_b - p_b)) * {PERCENT}"
+_FITS += f" and ({' + '.join(f'bit_count({b} ^ {b}_b)' for b in _SKETCH)}) * {100 + PERCENT} <= (n + n_b) * {100 - PERCENT}"
 
 
 def linked(lines: DataFrame) -> DataFrame:
@@ -156,18 +166,29 @@ def linked(lines: DataFrame) -> DataFrame:
     posted = kept(prefixes(lines))
     several, m = small(posted.groupBy("h").count().filter("count > 1").select("h"), "several")
     met = kept(posted.join(sent(several, m), "h", "left_semi"))
-    lead = met.groupBy("h").agg(F.min(F.struct("key", "n", "p")).alias("l")).select("h", F.col("l.key").alias("key_b"), F.col("l.n").alias("n_b"), F.col("l.p").alias("p_b"))
-    one = met.join(lead, "h").filter(f"key <> key_b and {_FITS}").groupBy("key").agg(F.min("key_b").alias("b"))
-    tried = matches(one.select(F.col("key").alias("a"), "b"), lines, "led")
-    comp = components(tried.filter("ok").select("a", "b"))
-
-    g = met.join(comp, F.col("key") == F.col("node"), "left").select("h", "key", "n", "p", F.coalesce("component", "key").alias("g"))
+    columns = [c for c in met.columns if c != "h"]
+    tried = comp = None
+    for r in range(LEADERS):
+        g = with_component(met, comp)
+        if r:
+            mixed = g.groupBy("h").agg(F.count("*").alias("m"), F.min("g").alias("lo"), F.max("g").alias("hi")).filter("lo <> hi")
+            rows, pairs = mixed.agg(F.coalesce(F.sum("m"), F.lit(0)), F.coalesce(F.sum(F.expr("m * (m - 1D) / 2")), F.lit(0.0))).first()
+            if pairs <= CROWDED * rows:
+                break
+        # First the line whose tokens are the least rare, which is likely what the others were made from.
+        lead = g.groupBy("h").agg(F.min(F.struct(F.col("p").cast("long") if r == 0 else F.xxhash64("g", F.lit(r)), "g", *columns)).alias("l"))
+        lead = lead.select("h", F.col("l.g").alias("g_b"), *(F.col(f"l.{c}").alias(f"{c}_b") for c in columns))
+        one = g.join(lead, "h").filter(f"g <> g_b and {_FITS}").groupBy("key").agg(F.min(F.struct("p_b", "key_b")).getField("key_b").alias("l"))
+        now = matches(one.select(F.least("key", "l").alias("a"), F.greatest("key", "l").alias("b")).distinct(), lines, "led")
+        tried = now if tried is None else tried.unionByName(now)
+        comp = components(tried.filter("ok").select("a", "b"))
+
+    g = with_component(met, comp)
     mixed = g.groupBy("h").agg(F.min("g").alias("lo"), F.max("g").alias("hi")).filter("lo <> hi").select("h")
     a = g.join(mixed, "h", "left_semi")
     b = a.withColumnsRenamed({c: f"{c}_b" for c in a.columns})
-    # A leader has the least key of a token, so pairs tried have the greater key first.
-    rest = a.join(b, F.expr(f"h = h_b AND key > key_b AND g <> g_b AND {_FITS}")).select(F.col("key").alias("a"), F.col("key_b").alias("b")).distinct()
-    rest = rest.join(tried.select("a", "b"), ["a", "b"], "left_anti")
+    rest = a.join(b, F.expr(f"h = h_b AND key < key_b AND g <> g_b AND {_FITS}")).select(F.col("key").alias("a"), F.col("key_b").alias("b")).distinct()
+    rest = rest.join(tried.select("a", "b").distinct(), ["a", "b"], "left_anti")
     more = matches(rest, lines, "rest").filter("ok").select("a", "b")
     if not more.isEmpty():
         comp = components(more.union(comp.select(F.col("node").alias("a"), F.col("component").alias("b"))))
@@ -176,6 +197,13 @@ def linked(lines: DataFrame) -> DataFrame:
     return comp
 
 
+def with_component(met: DataFrame, comp: DataFrame | None) -> DataFrame:
+    """met with g: the component found so far that a line is in, or itself."""
+    if comp is None:
+        return met.withColumn("g", F.col("key"))
+    return met.join(comp, F.col("key") == F.col("node"), "left").withColumn("g", F.coalesce("component", "key")).drop("node", "component")
+
+
 def removed_lines(docs: DataFrame) -> DataFrame:
     """(doc_id, t, i) of removed lines."""
     docs = docs.select("doc_id", "text")
