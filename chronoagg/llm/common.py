@@ -93,6 +93,24 @@ def plan_bytes(df: DataFrame) -> int:
     return int(str(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes()))
 
 
+def fresh(name: str, columns) -> str:
+    """`name`, made longer until no column has it (Spark does not tell cases apart)."""
+    taken = {c.lower() for c in columns}
+    while name.lower() in taken:
+        name = f"_{name}"
+    return name
+
+
+def wrapped(docs: DataFrame, *more) -> DataFrame:
+    """All columns of docs in one, `row`, and more: so that no name a stage uses can meet one of docs."""
+    return docs.select(F.struct("*").alias("row"), *more)
+
+
+def unwrapped(rows: DataFrame, columns) -> DataFrame:
+    """The rows as they were before `wrapped`."""
+    return rows.select(*(F.col("row").getField(c).alias(c) for c in columns))
+
+
 def crc_bucket(col, mod: int):
     """crc32 of the id's decimal text, modulo `mod`: the fold rule of the labelled operators."""
     return F.crc32(F.col(col).cast("string").cast("binary")) % F.lit(mod)
@@ -211,6 +229,12 @@ class ChunkEncoder:
 _ENCODERS: dict = {}
 
 
+def forget_encoders() -> None:
+    """Drop all encoders of this worker with what they remember, so that an idle worker is small."""
+    _ENCODERS.clear()
+    release()
+
+
 def encoder(path: str, spans: bool = False, memo: int = 200_000) -> ChunkEncoder:
     """One encoder per Python worker and file, so that its memo of at most two times `memo` chunks outlives a task."""
     key = (path, spans, memo)

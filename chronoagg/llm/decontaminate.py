@@ -23,6 +23,8 @@ import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from chronoagg.llm.common import fresh
+
 BLOCK_BYTES = 32 << 20
 
 #: Every ASCII byte that is no letter or digit becomes a space; bytes beyond ASCII stay.
@@ -83,12 +85,16 @@ def _blocks(benchmark: DataFrame, size: int) -> list:
         yield WindowSet([(r.item_id, r.text) for r in part.toLocalIterator()], size)
 
 
-def match_benchmark(docs: DataFrame, benchmark: DataFrame, size: int = 10) -> DataFrame:
-    """All columns of docs, and: n_words, _ranges (word ranges hit), _items (ids as strings, sorted)."""
+FOUND = ("_ranges", "_items", "n_words")
+
+
+def match_benchmark(docs: DataFrame, benchmark: DataFrame, size: int = 10, found: tuple = FOUND) -> DataFrame:
+    """All columns of docs, and those named by `found`, which docs must not have: word ranges hit, items
+    (ids as strings, sorted), number of words."""
     from pyspark.sql import types as T
 
     spark = docs.sparkSession
-    out = docs.select("*", F.array().cast("array<array<long>>").alias("_ranges"), F.array().cast("array<string>").alias("_items"), F.lit(0).cast("long").alias("n_words"))
+    out = docs.select("*", F.array().cast("array<array<long>>").alias(found[0]), F.array().cast("array<string>").alias(found[1]), F.lit(0).cast("long").alias(found[2]))
     for block in _blocks(benchmark, size):
         sent = spark.sparkContext.broadcast(block)
 
@@ -125,8 +131,9 @@ def contamination(docs: DataFrame, benchmark: DataFrame, size: int = 10) -> Data
 
 def remove_contaminated(docs: DataFrame, benchmark: DataFrame, size: int = 10) -> DataFrame:
     """The documents in which no benchmark window occurs, with their own columns."""
-    rows = match_benchmark(docs, benchmark, size)
-    return rows.filter(F.size("_ranges") == 0).drop("_ranges", "_items", "n_words")
+    found = tuple(fresh(c, docs.columns) for c in FOUND)
+    rows = match_benchmark(docs, benchmark, size, found)
+    return rows.filter(F.size(found[0]) == 0).drop(*found)
 
 
 def digest_of(items) -> str:

@@ -34,7 +34,7 @@ import numpy as np
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from chronoagg.llm.common import kept, plan_bytes, release, stored, stored_small
+from chronoagg.llm.common import kept, plan_bytes, release, stored, stored_small, unwrapped, wrapped
 from chronoagg.llm.graph import components
 
 # Sizes that bound memory, not results.
@@ -508,20 +508,20 @@ def keep_one(docs: DataFrame, percent: int = 80, k: int = 5, one_an_id: bool = T
         out = stored_small(found.select(F.col("doc_id").alias("_id"), F.col("t").alias("_t")), name)
         return F.broadcast(out) if out.count() <= SEND_IDS else out
 
-    out = docs.join(named(marked.filter(~stays), "gone"), same, "left_anti")
+    out = wrapped(docs, "doc_id", "text").join(named(marked.filter(~stays), "gone"), same, "left_anti")
     twice = named(marked.filter(stays & (F.col("count") > 1)), "twice")
     if not twice.isEmpty():
         # One of equal texts under one id; aggregated, since they may be very many.
-        least = out.join(twice, same, "left_semi").groupBy("doc_id", F.xxhash64("text")).agg(F.min_by(F.struct(*docs.columns), F.xxhash64(*docs.columns)).alias("_row"))
-        out = out.join(twice, same, "left_anti").unionByName(least.select("_row.*"))
+        least = out.join(twice, same, "left_semi").groupBy("doc_id", F.xxhash64("text")).agg(F.min_by("row", F.xxhash64("row")).alias("row"))
+        out = out.join(twice, same, "left_anti").unionByName(least.select("row", "row.doc_id", "row.text"))
     if not one_an_id:
-        return out
+        return unwrapped(out, docs.columns)
     many = stored_small(each.filter("doc_id is not null").groupBy("doc_id").count().filter("count > 1").select(F.col("doc_id").alias("_many")), "many")
     if many.isEmpty():
-        return out
+        return unwrapped(out, docs.columns)
     if many.count() <= SEND_IDS:
         many = F.broadcast(many)
     shared = F.col("doc_id") == F.col("_many")
-    order = Window.partitionBy("doc_id").orderBy("text", F.xxhash64(*(c for c in docs.columns if c not in ("doc_id", "text"))))
+    order = Window.partitionBy("doc_id").orderBy("text", F.xxhash64("row"))
     again = out.join(many, shared, "left_semi").withColumn("_first", F.row_number().over(order)).filter("_first = 1").drop("_first")
-    return out.join(many, shared, "left_anti").unionByName(again)
+    return unwrapped(out.join(many, shared, "left_anti").unionByName(again), docs.columns)

@@ -21,7 +21,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from chronoagg.llm.common import WORD
+from chronoagg.llm.common import WORD, stored, unwrapped, wrapped
 
 MOST_SOURCES = 100_000
 WEIGHTS = (5, 2, 1)
@@ -54,11 +54,9 @@ def size_of(text) -> F.col:
 
 
 def mixed(docs: DataFrame, seed: int = 0, weights=WEIGHTS, share: float = 1.5, most: int = 2) -> DataFrame:
-    """All columns of docs and _size, _source_size, _target, _copies."""
+    """All columns of docs and _size, _source_size, _target, _copies, which docs must not have (see `wrapped`)."""
     sizes = docs.groupBy("source").agg(F.sum(size_of(F.col("text"))).alias("source_size"))
     targets = source_targets(sizes, weights, share, most).select(F.col("source").alias("_of"), F.col("source_size").alias("_source_size"), F.col("target").alias("_target"))
-    from chronoagg.llm.common import stored
-
     targets = stored(targets, "targets")
     if targets.count() <= MOST_SOURCES:
         targets = F.broadcast(targets)
@@ -77,6 +75,5 @@ def mix_report(docs: DataFrame, **kw) -> DataFrame:
 
 def mix(docs: DataFrame, **kw) -> DataFrame:
     """The mix itself: each document as often as it is taken, with its own columns."""
-    names = docs.columns
-    rows = mixed(docs, **kw).filter("_copies > 0")
-    return rows.withColumn("_copy", F.explode(F.sequence(F.lit(1), F.col("_copies").cast("int")))).select(*names)
+    rows = mixed(wrapped(docs, "doc_id", "text", "source"), **kw).filter("_copies > 0")
+    return unwrapped(rows.withColumn("_copy", F.explode(F.sequence(F.lit(1), F.col("_copies").cast("int")))), docs.columns)

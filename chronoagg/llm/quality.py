@@ -134,8 +134,8 @@ def fit(docs: DataFrame, labels: DataFrame, label: str = "quality", learn=None,
     return FactorisationMachine.fitted([(y, np.frombuffer(p, "<i4").astype(np.int64), np.frombuffer(x, "<f4").astype(float), np.frombuffer(s, "<f8")) for y, p, x, s in rows])
 
 
-def scored(docs: DataFrame, model: FactorisationMachine | None) -> DataFrame:
-    """All columns of docs, and _score."""
+def scored(docs: DataFrame, model: FactorisationMachine | None, name: str = "_score") -> DataFrame:
+    """All columns of docs, and `name`, which docs must not have."""
     from pyspark.sql import types as T
 
     sent = docs.sparkSession.sparkContext.broadcast(model)
@@ -147,9 +147,9 @@ def scored(docs: DataFrame, model: FactorisationMachine | None) -> DataFrame:
         for batch in batches:
             text = batch.column(batch.schema.names.index("text"))
             score = [m.score(of(t.as_py())) if m else 0.0 for t in text]
-            yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(score, pa.float64())], [*batch.schema.names, "_score"])
+            yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(score, pa.float64())], [*batch.schema.names, name])
 
-    return docs.mapInArrow(run, T.StructType([*docs.schema.fields, T.StructField("_score", T.DoubleType())]))
+    return docs.mapInArrow(run, T.StructType([*docs.schema.fields, T.StructField(name, T.DoubleType())]))
 
 
 def quality(docs: DataFrame, labels: DataFrame, **kw) -> DataFrame:

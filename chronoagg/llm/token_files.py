@@ -32,7 +32,7 @@ import numpy as np
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from chronoagg.llm.common import batches_of, encoder, filesystem, shared_dir
+from chronoagg.llm.common import batches_of, encoder, filesystem, forget_encoders, release, shared_dir
 
 # Fixed values of the file format.
 INDEX_MAGIC, SEEK_MAGIC, SEEK_FOOTER = 0x184D2A50, 0x184D2A5E, 0x8F92EAB1
@@ -129,10 +129,11 @@ class TokenFiles:
     shards: list[tuple[str, int, int]]
 
 
-def write_token_files(docs: DataFrame, tokenizer: str, folder: str | None = None, end_id: int = 2, level: int = 3, memo: int = 500_000) -> TokenFiles:
+def write_token_files(docs: DataFrame, tokenizer: str, folder: str | None = None, end_id: int = 2, level: int = 3, memo: int = 500_000, forget: bool = False) -> TokenFiles:
     """Encode every whole text, append `end_id`, write shards in ascending doc_id order.
 
     memo: chunks remembered by each Python worker (some 200 bytes each, twice); more saves time, never changes ids.
+    forget: drop them at the end of each task, for jobs that do other work in the same workers.
     """
     spark = docs.sparkSession
     folder = folder or shared_dir(spark, "tokens")
@@ -158,6 +159,9 @@ def write_token_files(docs: DataFrame, tokenizer: str, folder: str | None = None
             writer.finish()
             out.close()
             fs.move(name, f"{root}/part-{part:06d}.tok")
+            del batch, text
+            if forget:
+                forget_encoders()
             yield pa.RecordBatch.from_pydict({"part": [part], "file": [f"part-{part:06d}.tok"], "n_docs": [len(writer.docs)], "n_ids": [writer.ids], "first": pa.array([first], pa.int64()), "last": pa.array([last], pa.int64())})
 
     rows = (
@@ -213,6 +217,7 @@ def _read(spark: SparkSession, files: TokenFiles, schema: str, of) -> DataFrame:
                             start += len(ids) // 4
                         kinds = {"ids": pa.binary()}
                         yield pa.RecordBatch.from_arrays([pa.array(v, kinds.get(k, pa.int64())) for k, v in got.items()], list(got))
+        release()
 
     table = spark.createDataFrame(rows, "file string, base long")
     return table.repartition(max(1, len(rows))).mapInArrow(read, schema)

@@ -32,7 +32,7 @@ import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from chronoagg.llm.common import release, stored
+from chronoagg.llm.common import fresh, release, stored
 from chronoagg.llm.jaccard import _mix
 from chronoagg.llm.samples import fold, labelled, logistic_fit, picked_rows, texts_of
 
@@ -326,8 +326,8 @@ def fit(docs: DataFrame, labels: DataFrame, label: str = "toxic", learn=None, pe
     return ToxicityModel(pair, None)
 
 
-def scored(docs: DataFrame, model: ToxicityModel) -> DataFrame:
-    """All columns of docs, and _score."""
+def scored(docs: DataFrame, model: ToxicityModel, name: str = "_score") -> DataFrame:
+    """All columns of docs, and `name`, which docs must not have."""
     from pyspark.sql import types as T
 
     sent = docs.sparkSession.sparkContext.broadcast(model)
@@ -340,11 +340,11 @@ def scored(docs: DataFrame, model: ToxicityModel) -> DataFrame:
         for batch in batches:
             at = batch.schema.names.index("text")
             x = describe.all(batch.column(at).to_pylist())
-            yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(model.score(x))], [*batch.schema.names, "_score"])
+            yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(model.score(x))], [*batch.schema.names, name])
         describe.memo.clear()
         release()
 
-    return docs.mapInArrow(run, T.StructType([*docs.schema.fields, T.StructField("_score", T.DoubleType())]))
+    return docs.mapInArrow(run, T.StructType([*docs.schema.fields, T.StructField(name, T.DoubleType())]))
 
 
 def toxicity(docs: DataFrame, labels: DataFrame, **kw) -> DataFrame:
@@ -356,4 +356,5 @@ def toxicity(docs: DataFrame, labels: DataFrame, **kw) -> DataFrame:
 def keep_clean(docs: DataFrame, labels: DataFrame, train: DataFrame | None = None, **kw) -> DataFrame:
     """The documents that are not rejected (score under 0.5), with their own columns."""
     model = fit(docs if train is None else train, labels, **kw)
-    return scored(docs, model).filter("_score < 0.5").drop("_score")
+    name = fresh("_score", docs.columns)
+    return scored(docs, model, name).filter(F.col(name) < 0.5).drop(name)

@@ -20,6 +20,10 @@ SF, BIG = "/root/testdata/sf0.001", "/root/testdata/sf0.01"
 BAD = [None, "", " \n\t ", "a", "a a a a a a a a a a", "x" * 5000, "word " * 3000, "é ü ñ 漢字 😀 á", "<|endoftext|> 'll don't ... 3.14, a_b. !!."]
 
 
+#: Names that operators use for columns of their own.
+NAMES = ("size", "h", "key", "n", "c", "id", "y", "at", "words", "n_words", "_ranges", "_items", "_score", "_of", "_target", "_size", "_copies", "_copy", "_source_size", "_id", "_t", "_many", "_first", "row", "g", "t", "r", "all", "_d", "_x", "i", "line", "copies", "taken", "target")
+
+
 def awkward(spark, schema, extra=()):
     """Nulls in every column, empty and long texts, ties, repeated rows and ids."""
     rows = [(i, t, "en", f"s{i % 3}", 1) for i, t in enumerate([*BAD, *extra])]
@@ -29,7 +33,7 @@ def awkward(spark, schema, extra=()):
 
 def with_clashes(df):
     """Columns that operators might use for themselves."""
-    return df.withColumns({c: F.lit("mine") for c in ("size", "h", "key", "n", "c", "id", "y", "at", "words")})
+    return df.withColumns({c: F.lit("mine") for c in NAMES})
 
 
 def test_chunks_are_whole_texts(tokenizer):
@@ -104,6 +108,19 @@ def test_token_counts(spark, docs_schema, tokenizer):
         rows = token_counts.attribute_tokens(with_clashes(df).drop("n"), tokenizer, **kw).collect()
         total = sum(len(tok.encode(r.text or "", add_special_tokens=False).ids) for r in df.collect())
         assert sum(r.n_tokens for r in rows) == total
+        # By the definition, token by token.
+        want = Counter()
+        for r in df.collect():
+            text = r.text or ""
+            starts = list(range(0, max(len(text), 1), kw["width"])) if "width" in kw else [0, *(m.end() for m in re.finditer(kw.get("pattern", "\n"), text))]
+            ends = [*starts[1:], len(text)]
+            for a, b in tok.encode(text, add_special_tokens=False).offsets:
+                held = [max(0, min(e, b) - max(s, a)) for s, e in zip(starts, ends)]
+                want[r.doc_id, held.index(max(held)) if max(held) else max(i for i, s in enumerate(starts) if s <= a)] += 1
+        got = Counter()
+        for r in rows:
+            got[r.doc_id, r.section] += r.n_tokens
+        assert +got == +want
     spans = np.array([[0, 4], [3, 9], [4, 6]])
     assert token_counts.allocate(spans, np.array([0, 2, 5]), 9).tolist() == [1, 1, 1]  # a tie goes to the first, most points win
 
@@ -310,14 +327,63 @@ def test_toxicity_counts_all_rows(spark, docs_schema):
 
 
 def test_kneser_ney_is_a_distribution():
-    from collections import Counter
-
-    texts = [Counter("abab abba baab aaab".split()), Counter("bbbb bbab babb".split())]
+    """Against the definition, class by class: probabilities after each history add up to one, and ratios agree."""
+    r = random.Random(5)
+    texts = [Counter("".join(r.choice("ab" if k else "aab") for _ in range(r.randint(1, 9))) for _ in range(60)) for k in (0, 1)]
     grams = [toxicity.grams_of(t) for t in texts]
     counts = {g: (grams[0][g], grams[1][g]) for g in {*grams[0], *grams[1]}}
     pair = toxicity.KneserNeyPair.fitted(counts)
-    assert pair.of("bbbb") > 0 > pair.of("aaab")
-    assert abs(pair.of("zzzz")) < abs(pair.of("bbbb")) + 5
+    signs = sorted({g for g in counts if len(g) == 1})
+    before = sorted({g[0] for g in counts})
+
+    def own(g, k):
+        if g not in counts:
+            return 0
+        if len(g) <= toxicity.SHARED:
+            return sum(x + g in counts for x in before) or sum(counts[g])
+        if len(g) == toxicity.ORDER or g[0] == toxicity.START:
+            return counts[g][k]
+        return sum(counts.get(x + g, (0, 0))[k] > 0 for x in before)
+
+    def probability(h, w, k):
+        seen = [own(h + x, k) for x in signs]
+        lower = probability(h[1:], w, k) if h else 1 / len(signs)
+        if not sum(seen):
+            return lower
+        return (max(own(h + w, k) - toxicity.DISCOUNT, 0) + toxicity.DISCOUNT * sum(x > 0 for x in seen) * lower) / sum(seen)
+
+    for h in {g[:-1] for g in counts}:
+        assert [sum(probability(h, w, k) for w in signs) for k in (0, 1)] == pytest.approx([1, 1])
+    for chunk in ("a", "bbbb", "abab", "aaaaaaaaa", "babab", "bbabbab"):
+        e = toxicity.expression(chunk)
+        want = sum(np.log(probability(h, e[i], 1) / probability(h, e[i], 0)) for i in range(1, len(e)) for h in [e[max(0, i - toxicity.ORDER + 1) : i]])
+        assert pair.of(chunk) == pytest.approx(want, abs=1e-4), chunk
+
+
+def test_columns_of_any_name(spark, docs_schema):
+    """Stages give back all columns of docs as they were, whatever these are called."""
+    docs = awkward(spark, docs_schema, ["short one here", "vile words", *variants(3, 4)])
+    labels = spark.createDataFrame([(i, 1, i % 2) for i in range(9)], "doc_id long, quality int, toxic int")
+    bench = spark.createDataFrame([(1, "short one")], "item_id long, text string")
+    stages = {
+        "clean": lambda d: toxicity.keep_clean(d, labels),
+        "one": lambda d: jaccard.keep_one(d, one_an_id=False),
+        "leaks": lambda d: decontaminate.remove_contaminated(d, bench),
+        "mix": mixing.mix,
+        "lines": line_dedup.dedup_lines,
+    }
+    for name, stage in stages.items():
+        plain, out = stage(docs), stage(with_clashes(docs))
+        assert out.columns == with_clashes(docs).columns, name
+        rows = out.collect()
+        assert all(r[c] == "mine" for r in rows for c in NAMES), name
+        assert sorted(map(str, plain.collect())) == sorted(str(tuple_of(r, plain.columns)) for r in rows), name
+
+
+def tuple_of(row, columns):
+    from pyspark.sql import Row
+
+    return Row(**{c: row[c] for c in columns})
 
 
 def test_quality(spark, docs_schema):
@@ -403,11 +469,6 @@ def test_pii(spark):
     assert "id:9:18" in by["your ssn 123456789"] and by["number 123456789"] == ""
 
 
-def omh(words):
-    """The fingerprint's bins by brute force over Spark's own hash (computed in the test by Spark)."""
-    return words
-
-
 def test_fingerprints(spark, docs_schema, monkeypatch):
     monkeypatch.setattr(fingerprint, "CUT_BYTES", 1)
     r = random.Random(6)
