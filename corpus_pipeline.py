@@ -34,7 +34,7 @@ def mix_sources(spark, docs, sf_dir):
 
 def write_tokens(spark, docs, sf_dir):
     """Token ids go to seekable shards; a row for each document read back from them."""
-    return token_files.read_token_digests(spark, token_files.write_token_files(docs, tokenizer_path(), memo=200_000))
+    return token_files.read_token_digests(spark, token_files.write_token_files(docs, tokenizer_path(), memo=100_000, forget=True))
 
 
 STAGES = [
