@@ -34,7 +34,7 @@ from pyspark.sql import functions as F
 from chronoagg.llm.common import kept, stored, stored_small
 from chronoagg.llm.graph import components
 
-K, PERCENT, ROUNDS, SEND = 5, 80, 1, 2_000_000
+K, PERCENT, SEND = 5, 80, 1_000_000
 #: Leader rounds at most, and the pairs a row of crowded tokens from which one more is made.
 LEADERS, CROWDED = 2, 10
 
@@ -42,7 +42,7 @@ LEADERS, CROWDED = 2, 10
 _GAPS, _PLAIN = "'\\t\\u000b\\u000c\\r'", "'    '"
 _HAS_GAP = " or ".join(f"contains(line, '{g}')" for g in ("\\t", "\\u000b", "\\u000c", "\\r"))
 _LINE_WORDS = f"array_remove(split(case when {_HAS_GAP} then translate(line, {_GAPS}, {_PLAIN}) else line end, ' '), '')"
-_SHIFTED = ", ".join(["h", *(f"slice(h, {i}, greatest(size(h) - {i - 1}, 0))" for i in range(2, K)), f"slice(h, {K}, greatest(size(h) - {K - 1}, 0))"])
+_SHIFTED = ", ".join(["h", *(f"slice(h, {i}, greatest(size(h) - {i - 1}, 0))" for i in range(2, K + 1))])
 _TOKENS = f"case when size(h) < {K} then array(xxhash64(h)) else transform(slice(arrays_zip({_SHIFTED}), 1, greatest(size(h) - {K - 1}, 0)), x -> xxhash64(x)) end"
 _OWN = "xxhash64(doc_id, t, i)"
 
@@ -51,6 +51,10 @@ def prefix_of(n: str) -> str:
     return f"cast({n} + 1 - ceil({n} * {PERCENT} / 100.0D - 1e-9) as int)"
 
 
+def index_of(n: str) -> str:
+    return f"cast({n} + 1 - ceil({n} * {2 * PERCENT} / {100 + PERCENT}.0D - 1e-9) as int)"
+
+
 def has_words(line):
     return F.btrim(line, F.lit(" \t\v\f\r")) != ""
 
@@ -102,27 +106,22 @@ def one_a_class(docs: DataFrame, classes: DataFrame, n: int, only: DataFrame | N
 
 def narrowed(docs: DataFrame, classes: DataFrame, n: int) -> tuple[DataFrame, int]:
     """(key) of the lines that may match another one."""
-    # The first 2k tokens in hash order serve all rounds; a line that needs more of them is read again, whole.
-    base = kept(tokenised(one_a_class(docs, classes, n)).select("key", "k", F.expr("slice(s, 1, 2 * k)").alias("head")))
-    posted = base.select("key", F.explode(F.expr("slice(head, 1, k)")).alias("h"))
-    known = whole = None
-    for r in range(ROUNDS + 1):
-        found, m = small(posted.groupBy("h").count().filter("count > 1").select("h"), "shared")
-        alive, left = small(posted.join(sent(found, m), "h", "left_semi").select("key").distinct(), "alive")
-        if whole is not None:
-            whole.unpersist()
-        if r == ROUNDS:
-            break
-        known, total = (found, m) if known is None else small(known.union(found).distinct(), "known")
-        lines = base.join(sent(alive, left), "key", "left_semi")
-        heads = lines.select("key", "k", F.size("head").alias("m"), F.explode("head").alias("h"))
-        each = heads.join(sent(known.withColumn("x", F.lit(1)), total), "h", "left").groupBy("key").agg(F.min("k").alias("k"), F.min("m").alias("m"), F.count("x").alias("c"))
-        state = stored_small(each, "state")
-        deep = state.filter("m - c < k").select("key")
-        # Of the first k + c tokens at most c are known, so the others hold a prefix.
-        rest = lines.join(sent(state.filter("m - c >= k").select("key", "c"), left), "key").select("key", F.explode(F.expr("slice(head, 1, cast(k + c as int))")).alias("h"))
-        whole = kept(tokenised(one_a_class(docs, classes, n, deep, left)).select("key", F.explode_outer("s").alias("h")))
-        posted = rest.join(sent(known, total), "h", "left_anti").select("key", "h").union(whole)
+    # The first 2k tokens in hash order serve both rounds; a line that needs more of them is read again, whole.
+    base = kept(tokenised(one_a_class(docs, classes, n)).select("key", "k", F.expr(f"{index_of('n')} AS q"), F.expr("slice(s, 1, 2 * k) AS head")))
+    # Of two lines that match, the shorter one has a token of the other's prefix among its first q.
+    first = base.select("q", F.posexplode(F.expr("slice(head, 1, k)")).alias("p", "h"))
+    known, m = small(first.groupBy("h").agg(F.count("*").alias("x"), F.max(F.expr("p < q")).alias("f")).filter("x > 1 and f").select("h"), "known")
+    heads = base.select("key", "k", F.size("head").alias("m"), F.posexplode("head").alias("p", "h")).join(sent(known, m), "h", "left_semi")
+    met = heads.groupBy("key").agg(F.min("k").alias("k"), F.min("m").alias("m"), F.count("*").alias("c"), F.min("p").alias("p")).filter("p < k")
+    state, left = small(met.select("key", F.expr("if(m - c < k, -1, c) AS c")), "state")
+    # Of the first k + c tokens at most c are known, so the others hold a prefix; lines that lack them post all tokens.
+    rest = base.join(sent(state.filter("c >= 0"), left), "key").select("key", F.explode(F.expr("slice(head, 1, cast(k + c as int))")).alias("h"))
+    whole = kept(tokenised(one_a_class(docs, classes, n, state.filter("c < 0"), left)).select("key", F.explode_outer("s").alias("h")))
+    whole.count()
+    posted = rest.join(sent(known, m), "h", "left_anti").select("key", "h").union(whole)
+    found, m = small(posted.groupBy("h").count().filter("count > 1").select("h"), "found")
+    alive, left = small(posted.join(sent(found, m), "h", "left_semi").select("key").distinct(), "alive")
+    whole.unpersist()
     base.unpersist()
     return alive, left
 
@@ -141,11 +140,12 @@ def prefixes(lines: DataFrame) -> DataFrame:
         while sum(v for level, v in by_level.items() if level >= least) > SEND:
             least += 1
         counts = counts.filter(F.col("c") >= 2**least)
-    own = Window.partitionBy("key")
-    rank = F.row_number().over(own.orderBy(F.coalesce("c", F.lit(1)), "h")) - 1
-    bits = [F.expr(f"bit_xor(if((h & 3) = {i}, shiftleft(1L, cast(shiftrightunsigned(h, 2) & 63 as int)), 0L))").over(own).alias(b) for i, b in enumerate(_SKETCH)]
-    ranked = tokens.join(F.broadcast(counts), "h", "left").select("h", "key", "n", "k", rank.alias("p"), *bits)
-    return ranked.filter("p < k").drop("k")
+    # Lines are dealt by key, so a line's tokens meet without being moved; they are as many as the line has.
+    counted = tokens.join(F.broadcast(counts), "h", "left").withColumn("c", F.coalesce("c", F.lit(1)))
+    bits = [F.expr(f"bit_xor(if((h & 3) = {i}, shiftleft(1L, cast(shiftrightunsigned(h, 2) & 63 as int)), 0L))").alias(b) for i, b in enumerate(_SKETCH)]
+    each = counted.groupBy("key").agg(F.min("n").alias("n"), F.min("k").alias("k"), F.sort_array(F.collect_list(F.struct("c", "h"))).alias("s"), *bits)
+    ranked = each.select("key", "n", *_SKETCH, F.posexplode_outer(F.expr("slice(s, 1, k)")).alias("p", "x"))
+    return ranked.select("x.h", "key", "n", "p", *_SKETCH)
 
 
 def matches(pairs: DataFrame, lines: DataFrame, name: str) -> DataFrame:
