@@ -19,7 +19,7 @@ number) stays and all later ones go.
 5. Matches are verified on whole token arrays.
 
 Tables of tokens and of lines are broadcast up to SEND rows and joined by a shuffle beyond. What orders
-tokens may be cut at SEND rows (the most frequent stay): any order gives the same matches.
+tokens may be cut at ORDER rows (the most frequent stay): any order gives the same matches.
 
 Cases: null and empty texts have no lines with words; lines without words are never removed; a text's
 rows that agree in doc_id are told apart by their text, and rows that agree in both keep the same lines; an
@@ -34,7 +34,7 @@ from pyspark.sql import functions as F
 from chronoagg.llm.common import kept, stored, stored_small
 from chronoagg.llm.graph import components
 
-K, PERCENT, SEND = 5, 80, 1_000_000
+K, PERCENT, SEND, ORDER = 5, 80, 1_000_000, 250_000
 #: Leader rounds at most, and the pairs a row of crowded tokens from which one more is made.
 LEADERS, CROWDED = 2, 10
 
@@ -95,35 +95,33 @@ def repeated(docs: DataFrame) -> tuple[DataFrame, int]:
     return small(classes.select("key", "at"), "repeated")
 
 
-def one_a_class(docs: DataFrame, classes: DataFrame, n: int, only: DataFrame | None = None, m: int = 0) -> DataFrame:
-    """Lines that are the first of their class; `only` (m rows): those with a key in it."""
-    lines = lines_of(docs)
-    if only is not None:
-        lines = lines.join(sent(only.select("key"), m), "key", "left_semi")
+def one_a_class(docs: DataFrame, classes: DataFrame, n: int) -> DataFrame:
+    """Lines that are the first of their class; classes has n rows."""
     first = classes.select("key", F.xxhash64("at.doc_id", "at.t", "at.i").alias("a"))
-    return lines.join(sent(first, n), "key", "left").filter(f"a is null or {_OWN} = a").drop("a")
+    return lines_of(docs).join(sent(first, n), "key", "left").filter(f"a is null or {_OWN} = a").drop("a")
 
 
-def narrowed(docs: DataFrame, classes: DataFrame, n: int) -> tuple[DataFrame, int]:
-    """(key) of the lines that may match another one."""
-    # The first 2k tokens in hash order serve both rounds; a line that needs more of them is read again, whole.
-    base = kept(tokenised(one_a_class(docs, classes, n)).select("key", "k", F.expr(f"{index_of('n')} AS q"), F.expr("slice(s, 1, 2 * k) AS head")))
+def narrowed(docs: DataFrame, classes: DataFrame, n: int) -> DataFrame:
+    """(key, at, n, k, s) of the lines that may match another one, dealt by key."""
+    base = kept(tokenised(one_a_class(docs, classes, n)).select("key", "doc_id", "t", "i", "n", "k", "s"))
     # Of two lines that match, the shorter one has a token of the other's prefix among its first q.
-    first = base.select("q", F.posexplode(F.expr("slice(head, 1, k)")).alias("p", "h"))
+    first = base.select(F.expr(f"{index_of('n')} AS q"), F.posexplode(F.expr("slice(s, 1, k)")).alias("p", "h"))
     known, m = small(first.groupBy("h").agg(F.count("*").alias("x"), F.max(F.expr("p < q")).alias("f")).filter("x > 1 and f").select("h"), "known")
-    heads = base.select("key", "k", F.size("head").alias("m"), F.posexplode("head").alias("p", "h")).join(sent(known, m), "h", "left_semi")
-    met = heads.groupBy("key").agg(F.min("k").alias("k"), F.min("m").alias("m"), F.count("*").alias("c"), F.min("p").alias("p")).filter("p < k")
-    state, left = small(met.select("key", F.expr("if(m - c < k, -1, c) AS c")), "state")
-    # Of the first k + c tokens at most c are known, so the others hold a prefix; lines that lack them post all tokens.
-    rest = base.join(sent(state.filter("c >= 0"), left), "key").select("key", F.explode(F.expr("slice(head, 1, cast(k + c as int))")).alias("h"))
-    whole = kept(tokenised(one_a_class(docs, classes, n, state.filter("c < 0"), left)).select("key", F.explode_outer("s").alias("h")))
-    whole.count()
-    posted = rest.join(sent(known, m), "h", "left_anti").select("key", "h").union(whole)
+    heads = base.select("key", "n", "k", F.posexplode(F.expr("slice(s, 1, 2 * k)")).alias("p", "h")).join(sent(known, m), "h", "left_semi")
+    met = heads.groupBy("key").agg(F.min("n").alias("n"), F.min("k").alias("k"), F.count("*").alias("c"), F.min("p").alias("p")).filter("p < k")
+    state, left = small(met.select("key", F.expr("if(least(n, 2 * k) - c < k, -1, c) AS c")), "state")
+    # Of the first k + c tokens at most c are known, so the others hold a prefix; lines that lack them (c < 0) post all tokens.
+    rest = base.join(sent(state, left), "key").select("key", "c", F.explode(F.expr("if(c < 0, s, slice(s, 1, cast(k + c as int)))")).alias("h"))
+    flagged = rest.join(sent(known.withColumn("x", F.lit(True)), m), "h", "left")
+    posted = flagged.filter("c < 0 or x is null").select("key", "h")
     found, m = small(posted.groupBy("h").count().filter("count > 1").select("h"), "found")
     alive, left = small(posted.join(sent(found, m), "h", "left_semi").select("key").distinct(), "alive")
-    whole.unpersist()
+    out = kept(base.join(sent(alive, left), "key", "left_semi").select("key", F.struct("doc_id", "t", "i").alias("at"), "n", "k", "s").repartition("key"))
+    if out.count() > left:  # rows that agree in doc_id and text
+        out = kept(out.dropDuplicates(["key"]))
+        out.count()
     base.unpersist()
-    return alive, left
+    return out
 
 
 #: A line's tokens as a few longs: each token flips one bit, so two lines' differ in at most as many bits as tokens.
@@ -134,10 +132,10 @@ def prefixes(lines: DataFrame) -> DataFrame:
     """(h, key, n, p, sketch): prefix tokens of lines (key, n, k, s) in the order of their counts; p is their rank."""
     tokens = lines.select("key", "n", "k", F.explode("s").alias("h"))
     counts, m = small(tokens.groupBy("h").agg(F.count("*").alias("c")).filter("c > 1"), "counts")
-    if m > SEND:
+    if m > ORDER:
         by_level = {r["l"]: r["count"] for r in counts.groupBy(F.floor(F.log2("c")).alias("l")).count().collect()}  # a row a power of two
         least = 1
-        while sum(v for level, v in by_level.items() if level >= least) > SEND:
+        while sum(v for level, v in by_level.items() if level >= least) > ORDER:
             least += 1
         counts = counts.filter(F.col("c") >= 2**least)
     # Lines are dealt by key, so a line's tokens meet without being moved; they are as many as the line has.
@@ -208,9 +206,7 @@ def removed_lines(docs: DataFrame) -> DataFrame:
     """(doc_id, t, i) of removed lines."""
     docs = docs.select("doc_id", "text")
     classes, n = repeated(docs)
-    alive, m = narrowed(docs, classes, n)
-    first = one_a_class(docs, classes, n, alive, m)
-    lines = kept(tokenised(first).select("key", F.struct("doc_id", "t", "i").alias("at"), "n", "k", "s").dropDuplicates(["key"]))
+    lines = narrowed(docs, classes, n)
     comp = linked(lines)
     ids = lines.join(comp, F.col("key") == F.col("node")).select("key", "component", "at")
     ids = ids.join(ids.groupBy("component").agg(F.min("at").alias("first")), "component").select("key", "first")

@@ -405,6 +405,7 @@ def test_factorisation_identity():
 @pytest.mark.parametrize("send", [3, 2_000_000])
 def test_line_dedup(spark, docs_schema, monkeypatch, send):
     monkeypatch.setattr(line_dedup, "SEND", send)
+    monkeypatch.setattr(line_dedup, "ORDER", send)
     r = random.Random(4)
     base = [" ".join(f"w{r.randint(0, 300)}" for _ in range(40)) for _ in range(6)]
     share = " ".join(f"s{i}" for i in range(25))
