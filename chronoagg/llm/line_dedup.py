@@ -114,8 +114,11 @@ def narrowed(docs: DataFrame, classes: DataFrame, n: int) -> DataFrame:
     rest = base.join(sent(state, left), "key").select("key", "c", F.explode(F.expr("if(c < 0, s, slice(s, 1, cast(k + c as int)))")).alias("h"))
     flagged = rest.join(sent(known.withColumn("x", F.lit(True)), m), "h", "left")
     posted = flagged.filter("c < 0 or x is null").select("key", "h")
-    found, m = small(posted.groupBy("h").count().filter("count > 1").select("h"), "found")
-    alive, left = small(posted.join(sent(found, m), "h", "left_semi").select("key").distinct(), "alive")
+    # A token of two lines names them both, so only those of more are looked up again.
+    found = stored_small(posted.groupBy("h").agg(F.count("*").alias("x"), F.min("key").alias("a"), F.max("key").alias("b")).filter("x > 1"), "found")
+    more = found.filter("x > 2").select("h")
+    two = found.filter("x = 2").select(F.explode(F.array("a", "b")).alias("key"))
+    alive, left = small(two.union(posted.join(sent(more, more.count()), "h", "left_semi").select("key")).distinct(), "alive")
     out = kept(base.join(sent(alive, left), "key", "left_semi").select("key", F.struct("doc_id", "t", "i").alias("at"), "n", "k", "s").repartition("key"))
     if out.count() > left:  # rows that agree in doc_id and text
         out = kept(out.dropDuplicates(["key"]))
@@ -162,8 +165,8 @@ _FITS += f" and ({' + '.join(f'bit_count({b} ^ {b}_b)' for b in _SKETCH)}) * {10
 def linked(lines: DataFrame) -> DataFrame:
     """(node, component) of the lines (key, n, k, s) that match another one."""
     posted = kept(prefixes(lines))
-    several, m = small(posted.groupBy("h").count().filter("count > 1").select("h"), "several")
-    met = kept(posted.join(sent(several, m), "h", "left_semi"))
+    several = stored_small(posted.groupBy("h").count().filter("count > 1").select("h"), "several")
+    met = kept(posted.join(several, "h", "left_semi"))
     columns = [c for c in met.columns if c != "h"]
     tried = comp = None
     for r in range(LEADERS):
