@@ -9,6 +9,7 @@ from __future__ import annotations
 
 import bisect
 import heapq
+from collections import deque
 
 import numpy as np
 from pyspark.sql import DataFrame
@@ -29,19 +30,23 @@ class AggregationTree:
     intervals, and a value sits at the highest nodes its row covers. Built in arrival order, so input
     sorted by begin gives a chain. 1 + 2 x distinct endpoints nodes."""
 
-    __slots__ = ("alive", "at", "left", "nodes", "op", "right", "root", "value", "visits")
+    __slots__ = ("alive", "at", "free", "left", "nodes", "op", "right", "root", "value", "visits")
 
     def __init__(self, op: _Op):
         self.op, self.at, self.left, self.right, self.value, self.alive = op, [None], [-1], [-1], [None], [0]
-        self.root, self.nodes, self.visits = 0, 1, 0
+        self.root, self.nodes, self.visits, self.free = 0, 1, 0, []
 
     def _leaf(self):
+        self.nodes += 1
+        if self.free:  # a node that was given back
+            i = self.free.pop()
+            self.at[i], self.left[i], self.right[i], self.value[i], self.alive[i] = None, -1, -1, None, 0
+            return i
         self.at.append(None)
         self.left.append(-1)
         self.right.append(-1)
         self.value.append(None)
         self.alive.append(0)
-        self.nodes += 1
         return len(self.at) - 1
 
     def insert(self, s, e, v):
@@ -89,7 +94,7 @@ def k_ordered_tree(s, e, v, kind="count", k=1):
     """The tree for input at most k places from its order by begin: what lies before any begin that can
     still come is emitted and its nodes are freed. Raises if the input is less ordered."""
     op = _Op(kind)
-    tree, out, seen, most, freed = AggregationTree(op), [], [], 0, 0
+    tree, out, seen, most = AggregationTree(op), [], deque(maxlen=2 * k + 1), 0
     low = first = None
     for i, (a, b, x) in enumerate(zip(s, e, v)):
         if low is not None and a < low:
@@ -97,7 +102,7 @@ def k_ordered_tree(s, e, v, kind="count", k=1):
         tree.insert(a, b, 1 if op.one else x)
         seen.append(a)
         if i >= 2 * k:
-            low = seen[i - 2 * k] if low is None else max(low, seen[i - 2 * k])
+            low = seen[0] if low is None else max(low, seen[0])
             while tree.at[tree.root] is not None and tree.at[tree.root] <= low:
                 i0 = tree.root
                 m, left, right = tree.at[i0], tree.left[i0], tree.right[i0]
@@ -106,21 +111,22 @@ def k_ordered_tree(s, e, v, kind="count", k=1):
                     out.append((p, q, y))
                 tree.value[right] = op.both(tree.value[i0], tree.value[right])
                 tree.alive[right] += n0
-                freed += 1 + _count(tree, left)
+                tree.free += [i0, *_below(tree, left)]
                 tree.root, first = right, m
-        most = max(most, tree.nodes - freed)
+        most = max(most, len(tree.at))
     out += _closed(tree, tree.root, first, None, None, 0)
     return out, {"nodes": tree.nodes, "most_nodes": most, "visits": tree.visits}
 
 
-def _count(tree, i):
-    n, todo = 0, [i]
+def _below(tree, i):
+    """All nodes of a subtree."""
+    out, todo = [], [i]
     while todo:
         j = todo.pop()
-        n += 1
+        out.append(j)
         if tree.at[j] is not None:
             todo += [tree.left[j], tree.right[j]]
-    return n
+    return out
 
 
 def _closed(tree, root, lo, hi, v0, n0):

@@ -14,7 +14,7 @@ from chronoagg.operators.stepfn import painted
 
 class TemporalAgg:
     """temporal_agg(TABLE(rows) PARTITION BY ... ORDER BY begin): rows of BIGINT (begin, end, value) to
-    (begin, end, n, total, hi), a partition at a time; rows come in order of begin, pending ends are kept in a heap."""
+    (begin, end, n, total, hi), a partition at a time (rows without a value count in n only); rows come in order of begin, pending ends are kept in a heap."""
 
     @staticmethod
     def analyze(rows):
@@ -36,18 +36,21 @@ class TemporalAgg:
     def terminate(self):
         if not self.rows:
             return
-        s, e, v = (np.array(x, np.int64) for x in zip(*self.rows))
+        s, e = (np.array([r[k] for r in self.rows], np.int64) for k in (0, 1))
+        known = np.array([r[2] is not None for r in self.rows])
+        v = np.array([r[2] or 0 for r in self.rows], np.int64)
         grid = np.unique(np.concatenate((s, e)))
-        n, total = (np.zeros(len(grid), np.int64) for _ in range(2))
+        n, total, valued = (np.zeros(len(grid), np.int64) for _ in range(3))
         a, b = np.searchsorted(grid, s), np.searchsorted(grid, e)
-        for acc, x in ((n, np.ones(len(s), np.int64)), (total, v)):
+        for acc, x in ((n, np.ones(len(s), np.int64)), (total, v), (valued, known.astype(np.int64))):
             np.add.at(acc, a, x)
             np.add.at(acc, b, -x)
-        n, total = np.cumsum(n), np.cumsum(total)
-        hi = painted(s, e, v, fuse=False)
+        n, total, valued = np.cumsum(n), np.cumsum(total), np.cumsum(valued)
+        hi = painted(s[known], e[known], v[known], fuse=False)
+        most = hi.on(grid)[0] if hi is not None else total
         for i in range(len(grid) - 1):
             if n[i] > 0:
-                yield int(grid[i]), int(grid[i + 1]), int(n[i]), int(total[i]), int(hi.values[i])
+                yield int(grid[i]), int(grid[i + 1]), int(n[i]), *((int(total[i]), int(most[i])) if valued[i] else (None, None))
 
 
 def step_max():

@@ -34,6 +34,15 @@ def adaptive(rows: DataFrame, n: int, n_hist: int | None = None) -> list[int]:
     return sorted(set(got or []))
 
 
+def measured(rows: DataFrame, n: int) -> tuple[int, int, list[int]] | None:
+    """(least begin, greatest end, adaptive cuts) in one pass; None of an empty frame."""
+    marks = [float(i) / n for i in range(1, n)]
+    ends = rows.select(F.explode(F.array("_s", "_e")).alias("t"))
+    aggs = [F.min("t"), F.max("t")] + ([F.percentile_approx("t", F.array(*(F.lit(m) for m in marks)), F.lit(max(10_000, 100 * n)))] if marks else [])
+    r = ends.agg(*aggs).first()
+    return None if r[0] is None else (r[0], r[1], sorted(set(r[2])) if marks else [])
+
+
 def histogram(rows: DataFrame, n_hist: int) -> list[int]:
     """The n_hist + 1 boundary values of the equi-depth histogram."""
     marks = [i / n_hist for i in range(n_hist + 1)]

@@ -64,9 +64,11 @@ class Spec:
     aggs: tuple[Agg, ...]
     values: tuple[tuple[str | None, str | None], ...]  # (column, where), one for each _v<i>
     kind: str = "tick"  # tick, date, timestamp or timestamp_ntz
+    raw: tuple[int, ...] = ()  # values as they are in the input (floating point), for maximum and minimum only
 
     def value_of(self, a: Agg) -> int:
-        return self.values.index((a.column, a.where))
+        own = [i for i, x in enumerate(self.values) if x == (a.column, a.where)]
+        return next((i for i in own if (i in self.raw) == (a.kind in ("max", "min"))), own[0])
 
 
 def tick_of(col: Column, kind: T.DataType) -> tuple[Column, str]:
@@ -116,16 +118,26 @@ def normalise(df: DataFrame, start: str, end: str, aggs, by=(), *, closed=False,
         e = F.coalesce(e, F.lit(open_end).cast("long"))
     if closed:
         e = e + 1
-    values = tuple(dict.fromkeys((a.column, a.where) for a in aggs))
+    floating = {c for c, k in kinds.items() if isinstance(k, (T.FloatType, T.DoubleType))}
+    found = list(dict.fromkeys((a.column, a.where, a.column in floating and a.kind in ("max", "min")) for a in aggs))
+    values, raw = tuple((c, w) for c, w, _ in found), tuple(i for i, (*_, r) in enumerate(found) if r)
+    for a in aggs:
+        if a.column is not None and a.kind != "count" and not isinstance(kinds[a.column], T.NumericType):
+            raise TypeError(f"no {a.kind} over {kinds[a.column].simpleString()}")
     cols = []
     for i, (c, where) in enumerate(values):
-        v = F.lit(1).cast("long") if c is None else _exact(F.col(c), kinds[c])
+        if c is None:
+            v = F.lit(1).cast("long")
+        elif not isinstance(kinds[c], T.NumericType):
+            v = F.when(F.col(c).isNotNull(), F.lit(1).cast("long"))  # counted only
+        else:
+            v = F.col(c) if i in raw else _exact(F.col(c), kinds[c])
         cols.append((F.when(F.expr(where), v) if where else v).alias(f"_v{i}"))
     rows = df.select(*by, s.alias("_s"), e.alias("_e"), *cols).filter("_s < _e")
     if period is not None:
         lo, hi = period
         rows = rows.filter((F.col("_s") < hi) & (F.col("_e") > lo)).withColumn("_s", F.greatest("_s", F.lit(lo).cast("long"))).withColumn("_e", F.least("_e", F.lit(hi).cast("long")))
-    return rows, Spec(by, aggs, values, kind)
+    return rows, Spec(by, aggs, values, kind, raw)
 
 
 def rejects(df: DataFrame, start: str, end: str) -> DataFrame:

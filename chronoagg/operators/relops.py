@@ -147,7 +147,7 @@ def grouping_sets(rows: DataFrame, by, aggs, sets) -> DataFrame:
     expanded = d.groupingSets([[*(F.col(c) for c in x), F.col("tick")] for x in sets], *by, "tick").agg(F.grouping_id().alias("_gid"), *(F.sum(f"d_{c}").alias(f"d_{c}") for c in names))
     # The tick is in every set, so its bit is always 0.
     expanded = expanded.withColumn("gid", F.call_function("shiftright", F.col("_gid"), F.lit(1)).cast("long")).drop("_gid")
-    wide = Spec((*by, "gid"), spec.aggs, spec.values, spec.kind)
+    wide = Spec((*by, "gid"), spec.aggs, spec.values, spec.kind, spec.raw)
     out = sweep.finished(sweep.swept(sweep.changed(expanded, wide), wide), wide)
     return stitch.coalesced(out, wide.by, [a.out for a in spec.aggs], bucketed=False)
 

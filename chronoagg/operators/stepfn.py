@@ -14,9 +14,11 @@ are nowhere the maximum, and once more after one exchange of what is left.
 from __future__ import annotations
 
 import heapq
+from decimal import Decimal
 
 import numpy as np
 from pyspark.sql import DataFrame
+from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 
@@ -55,13 +57,41 @@ class StepFunction:
 
 
 def merge_all(s, e, v, op: str = "max", fuse: bool = True, sizes: list | None = None) -> StepFunction | None:
-    """Balanced pairwise merging; `sizes` receives the number of functions of each level."""
-    level = [StepFunction([a, b], [m]) for a, b, m in zip(s, e, v)]
-    while len(level) > 1:
-        level = [level[i].merged(level[i + 1], op, fuse) if i + 1 < len(level) else level[i] for i in range(0, len(level), 2)]
+    """Balanced pairwise merging, all pairs of a level at once; `sizes` receives the number of functions of each level.
+
+    A level is flat: (function, tick, value from there on, whether there is one), each function by rising ticks.
+    """
+    s, e, v = (np.asarray(x, np.int64) for x in (s, e, v))
+    if not len(s):
+        return None
+    count = len(s)
+    fn = np.repeat(np.arange(count), 2)
+    tick, value, there = np.column_stack((s, e)).ravel(), np.column_stack((v, np.zeros_like(v))).ravel(), np.tile([True, False], count)
+    join = {"max": np.maximum, "min": np.minimum, "+": np.add}[op]
+    while count > 1:
+        pair = fn >> 1
+        order = np.lexsort((tick, pair))
+        pair, side, tick, value, there = pair[order], (fn & 1)[order], tick[order], value[order], there[order]
+        at = np.arange(len(pair))
+        begins = np.maximum.accumulate(np.where(np.diff(pair, prepend=-1) != 0, at, 0))
+        now = []
+        for k in (0, 1):  # what each side's latest step says
+            last = np.maximum.accumulate(np.where(side == k, at, -1))
+            known = last >= begins
+            last = np.maximum(last, 0)
+            now.append((value[last], there[last] & known))
+        (a, xa), (b, xb) = now
+        value, there = np.where(xa & xb, join(a, b), np.where(xa, a, b)), xa | xb
+        value[~there] = 0
+        stay = np.append((pair[1:] != pair[:-1]) | (tick[1:] != tick[:-1]), True)
+        fn, tick, value, there = pair[stay], tick[stay], value[stay], there[stay]
+        if fuse:
+            new = np.append(True, (fn[1:] != fn[:-1]) | (value[1:] != value[:-1]) | (there[1:] != there[:-1]))
+            fn, tick, value, there = fn[new], tick[new], value[new], there[new]
+        count = (count + 1) // 2
         if sizes is not None:
-            sizes.append(len(level))
-    return level[0] if level else None
+            sizes.append(count)
+    return StepFunction(tick, value[:-1], there[:-1], fuse)
 
 
 def painted(s, e, v, fuse: bool = True) -> StepFunction | None:
@@ -110,6 +140,27 @@ def heap_sweep(s, e, v, fuse: bool = True, counters: dict | None = None) -> Step
     return StepFunction(ticks, values[:-1], there[:-1], fuse)
 
 
+def in_order(v: np.ndarray) -> np.ndarray:
+    """Doubles as whole numbers in the same order (NaN last, as Spark has it)."""
+    bits = (np.where(np.isnan(v), np.nan, v).astype(np.float64) + 0.0).view(np.int64)
+    return np.where(bits < 0, bits ^ np.iinfo(np.int64).max, bits)
+
+
+def from_order(n: np.ndarray) -> np.ndarray:
+    return np.where(n < 0, n ^ np.iinfo(np.int64).max, n).astype(np.int64).view(np.float64)
+
+
+def _of_decimals(pieces: DataFrame, kind: T.DecimalType, of) -> DataFrame:
+    """Decimals by their unscaled values; those of more than 18 digits are an error, not a rounding."""
+    scale = min(kind.scale, 18)
+    v = F.col("v").cast(T.DecimalType(18, scale))
+    if kind.precision > 18:
+        fits = F.abs(F.col("v")) < F.lit(Decimal(10) ** (18 - scale))
+        v = F.when(fits & (F.expr(f"try_cast(v AS decimal(18, {scale}))") == F.col("v")), F.expr(f"try_cast(v AS decimal(18, {scale}))")).otherwise(F.raise_error(F.lit("a decimal of more than 18 digits has no maximum or minimum over time")).cast(T.DecimalType(18, scale)))
+    got = of(pieces.filter("v is not null").withColumn("v", (v * F.lit(Decimal(10**scale))).cast("long")))
+    return got.withColumn("v", (F.col("v").cast("decimal(18,0)") * F.lit(Decimal(1).scaleb(-scale))).cast(kind))
+
+
 KERNELS = {"step_merge": merge_all, "paint": painted, "two_heap": heap_sweep}
 
 
@@ -120,16 +171,22 @@ def aggregate(pieces: DataFrame, keys, inner: str = "step_merge", sign: int = 1,
     """
     keys = list(keys)
     kernel = KERNELS[inner]
+    given = pieces.schema["v"].dataType
+    if isinstance(given, T.DecimalType):
+        return _of_decimals(pieces, given, lambda p: aggregate(p, keys, inner, sign, fuse, partial))
+    kind = given if isinstance(given, (T.FloatType, T.DoubleType)) else T.LongType()
     fields = {f.name: f for f in pieces.schema.fields}
-    out = T.StructType([*(fields[k] for k in keys), *(T.StructField(n, T.LongType()) for n in ("begin", "end", "v"))])
+    out = T.StructType([*(fields[k] for k in keys), *(T.StructField(n, T.LongType()) for n in ("begin", "end")), T.StructField("v", kind)])
+    floats = {T.FloatType(): np.float32, T.DoubleType(): np.float64}.get(kind)
 
     def run(s, e, v, fused):
-        there = ~np.isnan(v) if v.dtype.kind == "f" else np.ones(len(v), bool)
-        f = kernel(s[there], e[there], sign * v[there].astype(np.int64), fuse=fused)
+        v = in_order(v) if floats else v.astype(np.int64)
+        f = kernel(s, e, v if sign > 0 else ~v, fuse=fused)
         if f is None:
-            return (np.empty(0, np.int64),) * 3
+            return (np.empty(0, np.int64),) * 2 + (np.empty(0, floats or np.int64),)
         b, e, v = f.rows()
-        return b, e, sign * v
+        v = v if sign > 0 else ~v
+        return b, e, from_order(v).astype(floats) if floats else v
 
     def columns(table):
         return [table.column(n).to_numpy() for n in ("_s", "_e", "v")]
@@ -158,5 +215,5 @@ def aggregate(pieces: DataFrame, keys, inner: str = "step_merge", sign: int = 1,
 
     pieces = pieces.select(*keys, "_s", "_e", "v").filter("v is not null")
     if partial and fuse:
-        pieces = pieces.mapInArrow(first, T.StructType([*(fields[k] for k in keys), *(T.StructField(n, T.LongType()) for n in ("_s", "_e", "v"))]))
+        pieces = pieces.mapInArrow(first, T.StructType([*(fields[k] for k in keys), *(T.StructField(n, T.LongType()) for n in ("_s", "_e")), T.StructField("v", kind)]))
     return pieces.groupBy(*keys).applyInArrow(last, out)

@@ -19,7 +19,7 @@ def counters(spec: Spec) -> list[str]:
     """Names of the running counters: rows alive, and for each value its sum and its non-null count."""
     out = ["n"]
     for i, (c, where) in enumerate(spec.values):
-        if c is not None or where:
+        if (c is not None or where) and i not in spec.raw:
             out += [f"s{i}", f"c{i}"]
     return out
 
@@ -68,7 +68,7 @@ def locate(tick: Column, cuts) -> Column:
     if len(cuts) > 2 and len({b - a for a, b in zip(cuts, cuts[1:])}) == 1:
         at = F.floor((tick - F.lit(cuts[0])) / F.lit(cuts[1] - cuts[0])) + 1
         return F.greatest(F.lit(0), F.least(at, F.lit(len(cuts)))).cast("int")
-    if len(cuts) > 8:
+    if len(cuts) > 64:
         return F.size(F.filter(F.array(*(F.lit(c).cast("long") for c in cuts)), lambda c: c <= tick))
 
     def half(lo: int, hi: int) -> Column:

@@ -11,6 +11,8 @@ from pyspark.sql import functions as F
 from chronoagg.operators import bounds, buckets, dense, dyadic, stitch, sweep
 from chronoagg.operators.model import INVERTIBLE, Agg, Spec, joined, normalise, restored
 
+#: Rows of a group from which its line of time is cut.
+LARGE = 2_000_000
 METHODS = ("auto", "tally", "sort", "bucket", "parallel", "dense", "dense_array", "dyadic", "step_merge")
 
 
@@ -63,11 +65,13 @@ def advise_buckets(stats: Stats, max_bucket_rows: int = 2_000_000, invertible: b
 
 
 def _edges(rows: DataFrame, n: int, partitioning: str, domain=None) -> buckets.Edges | None:
+    if domain is None and partitioning != "fixed":
+        got = bounds.measured(rows, n)
+        return None if got is None else buckets.Edges(got[2], got[0], got[1])
     span = domain or bounds.extent(rows)
     if span is None:
         return None
-    cuts = bounds.fixed(*span, n) if partitioning == "fixed" else bounds.adaptive(rows, n)
-    return buckets.Edges(cuts, *span)
+    return buckets.Edges(bounds.fixed(*span, n) if partitioning == "fixed" else bounds.adaptive(rows, n), *span)
 
 
 def _extremes(rows: DataFrame, spec: Spec, aggs, method, edges, inner, absorb, replicate, processors, local, fuse):
@@ -86,7 +90,7 @@ def _extremes(rows: DataFrame, spec: Spec, aggs, method, edges, inner, absorb, r
 def temporal_aggregate(
     df: DataFrame, start: str, end: str, aggs, by=(), *, method: str = "auto", closed: bool = False, coalesce: bool = True, emit_empty: bool = False,
     open_end=None, period=None, n_buckets: int | None = None, partitioning: str = "adaptive", inner: str = "auto", domain=None,
-    absorb: bool = False, replicate: str = "ends", processors: int = 4, having: str | None = None,
+    absorb: bool = False, replicate: str = "ends", processors: int = 4, having: str | None = None, large: int | None = LARGE,
 ) -> DataFrame:
     """(by, begin, end, aggregates): the aggregates as functions of time, for each group.
 
@@ -96,7 +100,16 @@ def temporal_aggregate(
     "auto". inner: the kernel in a bucket for max and min: "step_merge", "paint" or "two_heap".
     coalesce=False returns every constant interval. emit_empty also returns stretches between a
     group's first begin and last end in which no row is alive.
+
+    Without n_buckets, one line of time is cut in as many buckets as there are shuffle partitions, and with `by`
+    groups of over `large` rows are cut like that while the others are each swept whole (None: all are).
     """
+    if by and n_buckets is None and large is not None and method in ("auto", "tally", "sort", "step_merge"):
+        by = list(by)
+        if not df.groupBy(*by).agg(F.count("*").alias("_size")).filter(F.col("_size") > large).isEmpty():
+            n = int(df.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+            kw = {"method": method, "closed": closed, "coalesce": coalesce, "emit_empty": emit_empty, "open_end": open_end, "period": period, "partitioning": partitioning}
+            return grouped_by_size(df, start, end, aggs, by, large=large, n_buckets=n, inner=inner, domain=domain, absorb=absorb, replicate=replicate, having=having, **kw)
     rows, spec = normalise(df, start, end, aggs, by, closed=closed, open_end=open_end, period=period)
     down = [a for a in spec.aggs if a.kind in INVERTIBLE]
     up = [a for a in spec.aggs if a.kind not in INVERTIBLE]
@@ -104,13 +117,15 @@ def temporal_aggregate(
         method = "step_merge" if up else "tally"
     if inner == "auto":
         inner = "step_merge" if method in ("bucket", "parallel") else "paint"
+    if n_buckets is None and up and not by and method == "step_merge":
+        n_buckets = int(df.sparkSession.conf.get("spark.sql.shuffle.partitions"))
     fuse = coalesce and not emit_empty
     values = [a.out for a in spec.aggs]
 
     if method == "dyadic":
         out = _dyadic(rows, spec, domain, emit_empty)
     elif not up:
-        out = _counters(rows, spec, method, n_buckets, partitioning, domain, absorb, replicate, processors, emit_empty)
+        out = _counters(rows, spec, method, n_buckets, partitioning, domain, absorb, replicate, processors, emit_empty, coalesce)
     else:
         edges = _edges(rows, (n_buckets or 1) * (processors if method == "parallel" else 1), partitioning, domain)
         if edges is None:
@@ -139,7 +154,7 @@ def _empty(spark, rows: DataFrame, spec: Spec) -> DataFrame:
     return spark.createDataFrame([], ", ".join(cols))
 
 
-def _counters(rows, spec, method, n, partitioning, domain, absorb, replicate, processors, emit_empty):
+def _counters(rows, spec, method, n, partitioning, domain, absorb, replicate, processors, emit_empty, coalesce=True):
     if method in ("dense", "dense_array"):
         span = domain or bounds.extent(rows)
         if span is None:
@@ -159,7 +174,9 @@ def _counters(rows, spec, method, n, partitioning, domain, absorb, replicate, pr
         cuts = bounds.adaptive(rows, n) if partitioning == "adaptive" else bounds.fixed(*(domain or bounds.extent(rows) or (0, 1)), n)
     if method == "sort":
         return sweep.finished(sweep.endpoint_sort(rows, spec, cuts), spec, emit_empty)
-    t = sweep.changed(sweep.tally(sweep.to_deltas(rows, spec), spec), spec) if not emit_empty else sweep.tally(sweep.to_deltas(rows, spec), spec)
+    t = sweep.tally(sweep.to_deltas(rows, spec), spec)
+    if coalesce and not emit_empty:
+        t = sweep.changed(t, spec)  # what changes nothing still parts two constant intervals
     return sweep.finished(sweep.swept(t, spec, cuts), spec, emit_empty)
 
 
@@ -172,10 +189,11 @@ def _on_grid(grid: DataFrame, parts, spec: Spec, cuts, anything: bool = True) ->
     keys = [*spec.by, "_b"]
     more = [c for c in grid.columns if c not in (*keys, "begin", "end")]
     kinds = dict(grid.dtypes)
-    none = F.lit(None).cast("struct<e:long,v:long>")
-    out = grid.withColumn("_b", sweep.locate(F.col("begin"), cuts)).select(*keys, "begin", "end", *more, F.lit(1).alias("_k"), *(none.alias(f"_x_{n}") for n, _ in parts))
+    of = {n: f"struct<e:long,v:{p.schema['v'].dataType.simpleString()}>" for n, p in parts}
+    none = {n: F.lit(None).cast(kind) for n, kind in of.items()}
+    out = grid.withColumn("_b", sweep.locate(F.col("begin"), cuts)).select(*keys, "begin", "end", *more, F.lit(1).alias("_k"), *(none[n].alias(f"_x_{n}") for n, _ in parts))
     for n, p in parts:
-        steps = [(F.struct(F.col("end").alias("e"), F.col("v").cast("long").alias("v")) if m == n else none).alias(f"_x_{m}") for m, _ in parts]
+        steps = [(F.struct(F.col("end").cast("long").alias("e"), F.col("v").alias("v")) if m == n else none[m]).alias(f"_x_{m}") for m, _ in parts]
         p = p.withColumn("_b", F.col("_b").cast("int")) if "_b" in p.columns else p.withColumn("_b", F.lit(0))
         out = out.unionByName(p.select(*keys, "begin", F.lit(None).cast("long").alias("end"), *(F.lit(None).cast(kinds[c]).alias(c) for c in more), F.lit(0).alias("_k"), *steps))
     w = Window.partitionBy(*keys).orderBy("begin", "_k").rowsBetween(Window.unboundedPreceding, 0)
@@ -192,7 +210,7 @@ def _aligned(parts, spec: Spec, cuts) -> DataFrame:
 
 def _zipped(rows, spec, down, up, method, edges, inner, absorb, replicate, processors, local, emit_empty):
     """Counters and extremes together: counters are swept on every endpoint, extremes are read on that grid."""
-    only = Spec(spec.by, tuple(down), spec.values, spec.kind)
+    only = Spec(spec.by, tuple(down), spec.values, spec.kind, spec.raw)
     if method == "parallel":
         base = buckets.parallel_counters(rows, spec, edges, processors, local)
     elif method == "bucket":

@@ -140,6 +140,30 @@ over_time("page_span_count", "page_span", ("n",), sql=delta_sql(PG))
 over_time("conv_span_count", "conv_span", ("n",), sql=delta_sql(CV))
 over_time("conv_dense", "conv_span", ("n", "total"), sql=delta_sql(CV, values=("n", "total")), method="dense", domain=(0, 64))
 
+# Constant intervals as they are, and extremes of other types than whole numbers.
+for m, kw in (("tally", {}), ("sort", {}), ("bucket", {"n_buckets": 8}), ("parallel", {"processors": 4, "n_buckets": 2})):
+    over_time(f"hold_count_uncoalesced_{m}", "line_hold", ("n", "total"), sql=delta_sql(H, values=("n", "total"), coalesce=False), coalesce=False, method=m, **kw)
+    over_time(f"syn10_count_uncoalesced_{m}", "syn", ("n",), sql=delta_sql(syn_sql(10), coalesce=False), view_args={"ll": 10}, coalesce=False, method=m, **kw)
+
+
+def typed(name: str, kind: str, x: str, **kw):
+    """Register a maximum or minimum over hundredths of a value, as `kind`."""
+    put = f"SELECT s, e, CAST(v AS {kind}) / 100 AS v FROM ({H})" if kind == "DOUBLE" else f"SELECT s, e, CAST(CAST(v AS DECIMAL(18,0)) / 100 AS {kind}) AS v FROM ({H})"
+    spark_kind = {"DOUBLE": "v / 100.0D"}.get(kind, f"CAST(CAST(v AS DECIMAL(18,0)) * 0.01 AS {kind})")
+
+    def run(spark, d):
+        got = temporal_aggregate(view(spark, d, "line_hold").selectExpr("s", "e", f"{spark_kind} AS v"), "s", "e", [AGGS[x]], **kw)
+        return got if kind == "DOUBLE" else got.withColumn(x, got[x].cast("string"))
+
+    sql = brute_sql(put, values=(x,))
+    query(name, sql if kind == "DOUBLE" else f'SELECT "begin", "end", CAST({x} AS VARCHAR) AS {x} FROM ({sql})')(run)
+
+
+for x, label in (("hi", "max"), ("lo", "min")):
+    for m, kw in (("paint", {"method": "step_merge", "inner": "paint"}), ("stepmerge", {"method": "step_merge", "inner": "step_merge"}), ("twoheap", {"method": "bucket", "inner": "two_heap", "n_buckets": 4}), ("parallel", {"method": "parallel", "processors": 2, "n_buckets": 4}), ("dyadic", {"method": "dyadic"})):
+        typed(f"{label}_double_{m}", "DOUBLE", x, **kw)
+        typed(f"{label}_decimal_{m}", "DECIMAL(14,2)", x, **kw)
+
 # Dense domains.
 for m, label in (("dense", "dense"), ("dense_array", "dense_array")):
     over_time(f"hold_{label}_count", "line_hold", ("n",), sql=delta_sql(H), method=m, domain=DAYS)
@@ -177,6 +201,9 @@ over_time("hold_max_dyadic", "line_hold", ("n", "total", "mean", "hi", "lo"), sq
 over_time("hold_by_flag_dyadic", "line_hold", ("n", "hi"), ("l_returnflag",), sql=brute_sql(H, ("l_returnflag",), ("n", "hi")), method="dyadic")
 over_time("syn10_max_dyadic", "syn", ("hi",), sql=dyadic_sql(syn_sql(10), ("hi",)), view_args={"ll": 10}, method="dyadic", domain=(0, 1_000_000))
 over_time("sorted10_count_tally", "syn_sorted", ("n",), sql=delta_sql(syn_sql(10)), view_args={"ll": 10}, method="tally")
+over_time("sorted10_max_stepmerge", "syn_sorted", ("hi",), sql=dyadic_sql(syn_sql(10), ("hi",)), view_args={"ll": 10}, method="step_merge", inner="step_merge", n_buckets=8)
+for ll in (0, 50, 70, 100):
+    over_time(f"syn{ll}_max_stepmerge", "syn", ("hi",), sql=dyadic_sql(syn_sql(ll), ("hi",)), view_args={"ll": ll}, method="step_merge", inner="step_merge", n_buckets=8)
 over_time("sorted10_max_paint", "syn_sorted", ("hi",), sql=dyadic_sql(syn_sql(10), ("hi",)), view_args={"ll": 10}, n_buckets=8)
 over_time("syn30_spill_count", "syn", ("n",), sql=delta_sql(syn_sql(30, False)), view_args={"ll": 30, "clamp": False})
 for p in ("fixed", "adaptive"):

@@ -1,7 +1,9 @@
 """All methods agree with the definition on small random inputs, and the invariants hold."""
 
 import random
+from decimal import Decimal
 
+import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
@@ -236,3 +238,79 @@ def test_formats(spark, tmp_path):
         assert read_any(spark, str(tmp_path / fmt), fmt, SCHEMA).collect() == df.collect()
     sinks.save_bucketed(df.withColumnRenamed("s", "_s"), "bucketed_rows", 4, ["g"])
     assert spark.table("bucketed_rows").count() == 1
+
+
+def test_touching_rows_stay_apart(spark):
+    df = spark.createDataFrame([(1, 5, 2), (5, 9, 3)], "b long, e long, v int")
+    for method in ("auto", "tally", "sort", "bucket", "parallel"):
+        got = temporal_aggregate(df, "b", "e", [count(name="n")], method=method, coalesce=False)
+        assert sorted(map(tuple, got.collect())) == [(1, 5, 1), (5, 9, 1)], method
+        assert temporal_aggregate(df, "b", "e", [count(name="n")], method=method).count() == 1
+
+
+@pytest.mark.parametrize("kind", ["double", "float", "decimal(10,2)", "decimal(38,10)", "decimal(18,18)", "long"])
+def test_extremes_keep_their_type(spark, kind):
+    d = Decimal
+    values = {
+        "double": [1.5, 2.75, -0.125, None, 1e300], "float": [1.5, 2.75, -0.125, None, 3.0], "long": [2**60 + 1, -(2**60) - 1, 3, None, 2**60 + 3],
+        "decimal(10,2)": [d("1.5"), d("-2.75"), d("0.01"), None, d("99999999.99")], "decimal(18,18)": [d("0.5"), d("-0.75"), d("1e-18"), None, d("0.25")],
+        "decimal(38,10)": [d("1.5"), d("-2.75"), d("0.0000000001"), None, d("12345678.0000000001")],
+    }[kind]
+    spans = [(1, 5), (5, 9), (3, 7), (2, 4), (8, 12)]
+    df = spark.createDataFrame([(b, e, v) for (b, e), v in zip(spans, values)], f"b long, e long, v {kind}")
+    ticks = sorted({t for s in spans for t in s})
+    want = []
+    for b, e in zip(ticks, ticks[1:]):
+        alive = [v for (x, y), v in zip(spans, values) if x <= b and y >= e and v is not None]
+        want.append((b, e, max(alive), min(alive)))
+    for method, kw in (("step_merge", {"inner": "step_merge", "n_buckets": 3}), ("bucket", {"inner": "paint", "n_buckets": 3}), ("bucket", {"inner": "two_heap", "n_buckets": 2}), ("parallel", {"processors": 2, "n_buckets": 2}), ("auto", {})):
+        got = temporal_aggregate(df, "b", "e", [max_("v", "hi"), min_("v", "lo")], method=method, coalesce=False, **kw)
+        assert got.schema["hi"].dataType == df.schema["v"].dataType or kind == "long"
+        assert sorted(map(tuple, got.collect())) == want, (method, kw)
+
+
+def test_no_extreme_of_what_has_no_order_here(spark):
+    df = spark.createDataFrame([(1, 2, "x", Decimal("1234567890123456789.5"))], "b long, e long, v string, w decimal(38,2)")
+    with pytest.raises(TypeError):
+        temporal_aggregate(df, "b", "e", [max_("v")])
+    assert temporal_aggregate(df, "b", "e", [count("v", "n")]).first().n == 1
+    with pytest.raises(Exception, match="18 digits"):
+        temporal_aggregate(df, "b", "e", [max_("w")], method="step_merge").collect()
+
+
+def test_large_groups_are_cut(spark):
+    rows = [("big", i, i + 5, i) for i in range(40)] + [("small", 3, 9, 1)]
+    df = spark.createDataFrame(rows, "g string, b long, e long, v long")
+    for aggs in ([count(name="n")], [max_("v", "hi")], [count(name="n"), max_("v", "hi")]):
+        cut = temporal_aggregate(df, "b", "e", aggs, ["g"], large=10)
+        whole = temporal_aggregate(df, "b", "e", aggs, ["g"], large=None)
+        assert sorted(map(str, cut.collect())) == sorted(map(str, whole.collect()))
+
+
+def test_pairwise_merging_is_as_merging_two_by_two():
+    r = np.random.default_rng(3)
+    for n in (1, 2, 3, 7, 50):
+        for op in ("max", "min", "+"):
+            s = r.integers(-9, 20, n)
+            e, v = s + r.integers(1, 9, n), r.integers(-3, 4, n)
+            level = [stepfn.StepFunction([a, b], [x]) for a, b, x in zip(s, e, v)]
+            want = level[0]
+            for f in level[1:]:
+                want = want.merged(f, op)
+            assert [x.tolist() for x in stepfn.merge_all(s, e, v, op).rows()] == [x.tolist() for x in want.rows()]
+
+
+def test_k_ordered_tree_uses_nodes_again():
+    s = list(range(0, 3000, 3))
+    rows, counters = trees.k_ordered_tree(s, [x + 5 for x in s], [1] * len(s), "count", 1)
+    assert counters["most_nodes"] < 60 < counters["nodes"]
+    assert rows == trees.presorted_balanced(s, [x + 5 for x in s], [1] * len(s))[0]
+
+
+def test_temporal_agg_without_values(spark):
+    from chronoagg.functions import udx
+
+    udx.register(spark)
+    spark.createDataFrame([(1, 5, None), (3, 9, -2), (12, 13, None)], "s long, e long, v long").createOrReplaceTempView("no_values")
+    got = spark.sql("SELECT * FROM temporal_agg(TABLE(no_values) PARTITION BY 1)").collect()
+    assert sorted(map(tuple, got), key=lambda r: r[0]) == [(1, 3, 1, None, None), (3, 5, 2, -2, -2), (5, 9, 1, -2, -2), (12, 13, 1, None, None)]
