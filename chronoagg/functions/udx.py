@@ -14,22 +14,24 @@ from chronoagg.operators.stepfn import painted
 
 class TemporalAgg:
     """temporal_agg(TABLE(rows) PARTITION BY ... ORDER BY begin): rows of BIGINT (begin, end, value) to
-    (begin, end, n, total, hi), a partition at a time (rows without a value count in n only); rows come in order of begin, pending ends are kept in a heap."""
+    (begin, end, n, total, hi), a partition at a time (rows without a value count in n only; other columns, those of PARTITION BY, come first); rows come in order of begin, pending ends are kept in a heap."""
 
     @staticmethod
     def analyze(rows):
         names = [f.name for f in rows.dataType.fields]
         if not {"s", "e", "v"} <= set(names):
             raise ValueError("temporal_agg takes a table with columns s, e and v")
-        out = StructType()
+        out = StructType([f for f in rows.dataType.fields if f.name not in ("s", "e", "v")])
         for n in ("begin", "end", "n", "total", "hi"):
             out = out.add(n, LongType())
         return AnalyzeResult(out)
 
     def __init__(self):
-        self.rows = []
+        self.rows, self.group = [], ()
 
     def eval(self, row):
+        if not self.rows:
+            self.group = tuple(x for c, x in row.asDict().items() if c not in ("s", "e", "v"))
         if row["s"] is not None and row["e"] is not None and row["s"] < row["e"]:
             self.rows.append((row["s"], row["e"], row["v"]))
 
@@ -50,7 +52,7 @@ class TemporalAgg:
         most = hi.on(grid)[0] if hi is not None else total
         for i in range(len(grid) - 1):
             if n[i] > 0:
-                yield int(grid[i]), int(grid[i + 1]), int(n[i]), *((int(total[i]), int(most[i])) if valued[i] else (None, None))
+                yield *self.group, int(grid[i]), int(grid[i + 1]), int(n[i]), *((int(total[i]), int(most[i])) if valued[i] else (None, None))
 
 
 def step_max():

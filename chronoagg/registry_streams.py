@@ -63,8 +63,7 @@ def _(spark, d):
 def _(spark, d):
     udx.register(spark)
     view(spark, d, "line_hold").select("l_returnflag", "s", "e", "v").createOrReplaceTempView("_hold_rows")
-    parts = [spark.sql(f"SELECT '{f}' AS l_returnflag, t.* FROM temporal_agg(TABLE(SELECT s, e, v FROM _hold_rows WHERE l_returnflag = '{f}') WITH SINGLE PARTITION) t") for f in ("A", "N", "R")]
-    return parts[0].unionByName(parts[1]).unionByName(parts[2])
+    return spark.sql("SELECT t.* FROM temporal_agg(TABLE(_hold_rows) PARTITION BY l_returnflag) t")
 
 
 @query("udaf_step_max", brute_sql(H, ("l_returnflag",), ("hi",)))

@@ -19,7 +19,11 @@ from chronoagg.sources.load import table
 
 def scratch(spark: SparkSession, name: str) -> str:
     """A fresh folder in what the cluster shares (spark.checkpoint.dir), or a local one where that is unset."""
-    base = spark.conf.get("spark.checkpoint.dir", None) or "file://" + os.path.join(tempfile.gettempdir(), "chronoagg-streams")
+    base = spark.conf.get("spark.checkpoint.dir", None)
+    if not base:
+        if not spark.sparkContext.master.startswith("local") or spark.sparkContext.master.startswith("local-cluster"):
+            raise ValueError("spark.checkpoint.dir must name a folder that all machines share")
+        base = "file://" + os.path.join(tempfile.gettempdir(), "chronoagg-streams")
     return f"{base.rstrip('/')}/{name}-{uuid.uuid4().hex}"
 
 

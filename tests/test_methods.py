@@ -312,5 +312,5 @@ def test_temporal_agg_without_values(spark):
 
     udx.register(spark)
     spark.createDataFrame([(1, 5, None), (3, 9, -2), (12, 13, None)], "s long, e long, v long").createOrReplaceTempView("no_values")
-    got = spark.sql("SELECT * FROM temporal_agg(TABLE(no_values) PARTITION BY 1)").collect()
+    got = spark.sql("SELECT * FROM temporal_agg(TABLE(no_values) WITH SINGLE PARTITION)").collect()
     assert sorted(map(tuple, got), key=lambda r: r[0]) == [(1, 3, 1, None, None), (3, 5, 2, -2, -2), (5, 9, 1, -2, -2), (12, 13, 1, None, None)]
