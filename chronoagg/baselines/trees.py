@@ -30,11 +30,12 @@ class AggregationTree:
     intervals, and a value sits at the highest nodes its row covers. Built in arrival order, so input
     sorted by begin gives a chain. 1 + 2 x distinct endpoints nodes."""
 
-    __slots__ = ("alive", "at", "free", "left", "nodes", "op", "right", "root", "value", "visits")
+    __slots__ = ("alive", "at", "free", "left", "lo", "nodes", "op", "right", "root", "value", "visits")
 
     def __init__(self, op: _Op):
         self.op, self.at, self.left, self.right, self.value, self.alive = op, [None], [-1], [-1], [None], [0]
         self.root, self.nodes, self.visits, self.free = 0, 1, 0, []
+        self.lo = None  # where the root begins, once what lay before it is given back
 
     def _leaf(self):
         self.nodes += 1
@@ -50,7 +51,7 @@ class AggregationTree:
         return len(self.at) - 1
 
     def insert(self, s, e, v):
-        todo = [(self.root, None, None)]
+        todo = [(self.root, self.lo, None)]
         while todo:
             i, lo, hi = todo.pop()
             self.visits += 1
@@ -112,7 +113,7 @@ def k_ordered_tree(s, e, v, kind="count", k=1):
                 tree.value[right] = op.both(tree.value[i0], tree.value[right])
                 tree.alive[right] += n0
                 tree.free += [i0, *_below(tree, left)]
-                tree.root, first = right, m
+                tree.root, first, tree.lo = right, m, m
         most = max(most, len(tree.at))
     out += _closed(tree, tree.root, first, None, None, 0)
     return out, {"nodes": tree.nodes, "most_nodes": most, "visits": tree.visits}

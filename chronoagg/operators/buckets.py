@@ -125,14 +125,18 @@ def swept_in_buckets(parts: DataFrame, spec: Spec, keys) -> DataFrame:
     return rows.filter("end is not null")
 
 
-def bucket_counters(rows: DataFrame, spec: Spec, edges: Edges, replicate: str = "ends", absorb: bool = False) -> DataFrame:
-    """(by, _b, begin, end, counters) by end pieces and meta array."""
+def bucket_counters(rows: DataFrame, spec: Spec, edges: Edges, replicate: str = "ends", absorb: bool = False, inner: str = "sweep") -> DataFrame:
+    """(by, _b, begin, end, counters) by end pieces and meta array; inner: "sweep" (tallies, no Python) or a kernel of stepfn.ADDING."""
     pieces, covers = bucketize(rows, edges, replicate, absorb)
     parts = single(pieces, spec)
     if replicate == "ends" and len(edges) > 1:
         meta = build_meta(covers, spec, extremes=False)
         entry = meta.select(*spec.by, "_b", edges.left(F.col("_b")).alias("_s"), edges.right(F.col("_b")).alias("_e"), "_n", *(f"_{c}" for c in counters(spec)[1:]))
         parts = parts.unionByName(entry)
+    if inner != "sweep":
+        from chronoagg.operators import stepfn
+
+        return stepfn.added(parts, [*spec.by, "_b"], counters(spec), inner)
     return swept_in_buckets(parts, spec, [*spec.by, "_b"])
 
 

@@ -34,7 +34,11 @@ def dense_counters(rows: DataFrame, spec: Spec, domain: tuple[int, int], kernel:
     t = t.filter(F.col("tick").between(lo, hi))
     line = rows.sparkSession.range(lo, hi + 1).withColumnRenamed("id", "tick")
     if spec.by:
-        line = t.select(*spec.by).distinct().crossJoin(line)  # groups x instants, bounded by the guard for each group
+        groups = rows.select(*spec.by).distinct()
+        n = groups.count()
+        if n * (hi - lo) > MOST_INSTANTS:
+            raise ValueError(f"{n} groups of {hi - lo} instants are not dense enough for counters (at most {MOST_INSTANTS} together)")
+        line = groups.crossJoin(line)  # groups x instants, bounded above
         t = t.withColumnsRenamed({c: f"_r_{c}" for c in [*spec.by, "tick"]})
         cond = F.col("tick") == F.col("_r_tick")
         for c in spec.by:

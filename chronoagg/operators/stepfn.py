@@ -161,7 +161,93 @@ def _of_decimals(pieces: DataFrame, kind: T.DecimalType, of) -> DataFrame:
     return got.withColumn("v", (F.col("v").cast("decimal(18,0)") * F.lit(Decimal(1).scaleb(-scale))).cast(kind))
 
 
-KERNELS = {"step_merge": merge_all, "paint": painted, "two_heap": heap_sweep}
+def of_runs(runs, fuse: bool = True) -> StepFunction | None:
+    """Rows (begin, end, value) in order of time as a step function; what lies between them is a gap."""
+    ticks, values, there = [], [], []
+    for b, e, x in runs:
+        if ticks and ticks[-1] == b:
+            ticks.pop()
+        elif ticks:
+            values.append(0)
+            there.append(False)
+        ticks += [b, e]
+        values.append(x)
+        there.append(True)
+    return StepFunction(ticks, values, there, fuse) if ticks else None
+
+
+def dense_instants(s, e, v, op: str = "max", fuse: bool = True, most: int = 20_000_000) -> StepFunction | None:
+    """A place for each instant of a bucket; refuses buckets of more than `most` instants."""
+    if not len(s):
+        return None
+    lo, n = int(s.min()), int(e.max() - s.min())
+    if n > most:
+        raise ValueError(f"a bucket of {n} instants is not dense enough (at most {most})")
+    alive = np.zeros(n + 1, np.int64)
+    np.add.at(alive, s - lo, 1)
+    np.add.at(alive, e - lo, -1)
+    there = np.cumsum(alive)[:-1] > 0
+    if op == "+":
+        value = np.zeros(n + 1, np.int64)
+        np.add.at(value, s - lo, v)
+        np.add.at(value, e - lo, -v)
+        value = np.cumsum(value)[:-1]
+    else:
+        value = np.zeros(n, np.int64)
+        for i in np.argsort(v, kind="stable"):  # greater values lie over lesser ones
+            value[s[i] - lo : e[i] - lo] = v[i]
+    return StepFunction(np.arange(lo, lo + n + 1), value, there, fuse)
+
+
+def _tree(name: str, sorts: bool = False):
+    def kernel(s, e, v, op: str = "max", fuse: bool = True):
+        from chronoagg.baselines import trees
+
+        if sorts:
+            order = np.argsort(s, kind="stable")
+            s, e, v = s[order], e[order], v[order]
+        runs, _ = trees.KERNELS[name](s.tolist(), e.tolist(), v.tolist(), "sum" if op == "+" else op)
+        return of_runs(runs, fuse)
+
+    return kernel
+
+
+#: What can run inside a bucket, for the maximum and for sums; trees and heaps go row by row.
+KERNELS = {
+    "step_merge": merge_all, "paint": painted, "two_heap": heap_sweep, "dense": dense_instants,
+    "aggregation_tree": _tree("aggregation_tree"), "k_ordered_tree": _tree("k_ordered_tree", True), "point_tree": _tree("point_tree"),
+}
+ADDING = {
+    "step_merge": merge_all, "dense": dense_instants, "aggregation_tree": KERNELS["aggregation_tree"],
+    "k_ordered_tree": KERNELS["k_ordered_tree"], "point_tree": KERNELS["point_tree"], "balanced_tree": _tree("balanced_tree"),
+}
+
+
+def added(pieces: DataFrame, keys, names, inner: str) -> DataFrame:
+    """(keys, begin, end, names) of pieces (keys, _s, _e, _<name>): whole numbers summed over time by a kernel.
+
+    A (group, bucket) is in one task's memory, as for `aggregate`. Stretches end where a piece begins or ends.
+    """
+    keys, kernel = list(keys), ADDING[inner]
+    fields = {f.name: f for f in pieces.schema.fields}
+    for n in names:
+        if not isinstance(fields[f"_{n}"].dataType, (T.LongType, T.IntegerType)):
+            raise TypeError(f"{inner} adds whole numbers only; take the tally for {fields[f'_{n}'].dataType.simpleString()}")
+    out = T.StructType([*(fields[k] for k in keys), *(T.StructField(n, T.LongType()) for n in ("begin", "end", *names))])
+
+    def run(table):
+        import pyarrow as pa
+
+        s, e = (table.column(c).to_numpy().astype(np.int64) for c in ("_s", "_e"))
+        grid = np.unique(np.concatenate((s, e)))
+        sums = []
+        for n in names:
+            v, there = kernel(s, e, table.column(f"_{n}").to_numpy().astype(np.int64), op="+").on(grid)
+            sums.append(np.where(there, v, 0))
+        one = [pa.array([table.column(k)[0].as_py()] * (len(grid) - 1), table.schema.field(k).type) for k in keys]
+        return pa.Table.from_arrays([*one, *(pa.array(x) for x in (grid[:-1], grid[1:], *sums))], [*keys, "begin", "end", *names])
+
+    return pieces.select(*keys, "_s", "_e", *(F.coalesce(f"_{n}", F.lit(0)).cast("long").alias(f"_{n}") for n in names)).groupBy(*keys).applyInArrow(run, out)
 
 
 def aggregate(pieces: DataFrame, keys, inner: str = "step_merge", sign: int = 1, fuse: bool = True, partial: bool = True) -> DataFrame:

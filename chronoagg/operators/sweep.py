@@ -62,14 +62,16 @@ def changed(tallies: DataFrame, spec: Spec) -> DataFrame:
 
 
 def locate(tick: Column, cuts) -> Column:
-    """Number of cuts at or before a tick: by division where cuts are evenly spaced, by halving where
-    they are few, else by a count over a constant array (nested conditions would outgrow generated code)."""
+    """Number of cuts at or before a tick: by division where cuts are evenly spaced, else by halving, in
+    nested conditions where cuts are few and over a constant array beyond (they would outgrow generated code)."""
     cuts = list(cuts)
     if len(cuts) > 2 and len({b - a for a, b in zip(cuts, cuts[1:])}) == 1:
         at = F.floor((tick - F.lit(cuts[0])) / F.lit(cuts[1] - cuts[0])) + 1
         return F.greatest(F.lit(0), F.least(at, F.lit(len(cuts)))).cast("int")
     if len(cuts) > 64:
-        return F.size(F.filter(F.array(*(F.lit(c).cast("long") for c in cuts)), lambda c: c <= tick))
+        line = F.array(*(F.lit(c).cast("long") for c in cuts))
+        steps = F.array(*(F.lit(1 << k) for k in reversed(range(len(cuts).bit_length()))))
+        return F.aggregate(steps, F.lit(0), lambda at, step: F.when((at + step <= len(cuts)) & (F.get(line, at + step - 1) <= tick), at + step).otherwise(at))
 
     def half(lo: int, hi: int) -> Column:
         if lo == hi:

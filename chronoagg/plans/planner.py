@@ -8,7 +8,7 @@ from functools import reduce
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from chronoagg.operators import bounds, buckets, dense, dyadic, stitch, sweep
+from chronoagg.operators import bounds, buckets, dense, dyadic, stepfn, stitch, sweep
 from chronoagg.operators.model import INVERTIBLE, Agg, Spec, joined, normalise, restored
 
 #: Rows of a group from which its line of time is cut.
@@ -27,6 +27,19 @@ class Stats:
     mean_life: float
     long_share: float
     groups: int = 1
+    largest: int = 0
+
+
+#: Buckets at most in a plan that was not asked for more: cuts are part of the plan.
+MOST_BUCKETS = 4096
+
+
+def quick_stats(rows: DataFrame, by=()) -> Stats:
+    """What the default plan is chosen from: rows, extent, groups and the largest one, in one pass without sketches."""
+    by = list(by)
+    each = rows.groupBy(*by).agg(F.count("*").alias("c"), F.min("_s").alias("lo"), F.max("_e").alias("hi"))
+    r = each.agg(F.coalesce(F.sum("c"), F.lit(0)), F.coalesce(F.min("lo"), F.lit(0)), F.coalesce(F.max("hi"), F.lit(0)), F.count("*"), F.coalesce(F.max("c"), F.lit(0))).first()
+    return Stats(r[0], 2 * r[0], r[1], r[2], 0.0, 0.0, r[3], r[4])
 
 
 def collect_stats(rows: DataFrame, by=(), width: int | None = None) -> Stats:
@@ -40,15 +53,15 @@ def collect_stats(rows: DataFrame, by=(), width: int | None = None) -> Stats:
     return Stats(*r)
 
 
-def choose_method(stats: Stats, aggs) -> str:
+def choose_method(stats: Stats, aggs, fused: bool = True) -> str:
     """By type of aggregate and shape of the data.
 
-    count/sum/avg: dense counters where instants are few and rows many, else the tally. max/min: step
-    merging, or the dyadic plan where groups are too many and too uneven for kernels.
+    count/sum/avg: dense counters where instants are few and rows many, else the tally (always, where stretches
+    are not merged: not fused). max/min: step merging, or the dyadic plan where groups are too many for kernels.
     """
     if all(a.kind in INVERTIBLE for a in aggs):
-        return "dense" if 0 < stats.hi - stats.lo <= 1_000_000 and stats.rows > 20 * (stats.hi - stats.lo) and stats.groups == 1 else "tally"
-    return "dyadic" if stats.groups > 100_000 else "step_merge"
+        return "dense" if fused and 0 < stats.hi - stats.lo <= 1_000_000 and stats.rows > 20 * (stats.hi - stats.lo) and stats.groups == 1 else "tally"
+    return "dyadic" if fused and stats.groups > 100_000 else "step_merge"
 
 
 def advise_buckets(stats: Stats, max_bucket_rows: int = 2_000_000, invertible: bool = True) -> int:
@@ -64,6 +77,12 @@ def advise_buckets(stats: Stats, max_bucket_rows: int = 2_000_000, invertible: b
     return n
 
 
+def planned_buckets(spark, rows: int, max_bucket_rows: int = 2_000_000) -> int:
+    """As many buckets as there are shuffle partitions, more where they would hold too many rows."""
+    n = max(int(spark.conf.get("spark.sql.shuffle.partitions")), -(-rows // max_bucket_rows))
+    return min(n, max(MOST_BUCKETS, int(spark.conf.get("spark.sql.shuffle.partitions"))))
+
+
 def _edges(rows: DataFrame, n: int, partitioning: str, domain=None) -> buckets.Edges | None:
     if domain is None and partitioning != "fixed":
         got = bounds.measured(rows, n)
@@ -97,35 +116,46 @@ def temporal_aggregate(
     method: "tally" (netted endpoints, counters carried across cuts), "sort" (all endpoints sorted),
     "bucket" (end pieces and meta array), "parallel" (two levels; `processors` with n_buckets each),
     "dense" / "dense_array" (a place for each instant of `domain`), "dyadic", "step_merge" (max, min), or
-    "auto". inner: the kernel in a bucket for max and min: "step_merge", "paint" or "two_heap".
+    "auto": what `choose_method` says of the rows. inner: what runs in a bucket, for max and min a
+    kernel of stepfn.KERNELS ("auto": one in arrays), for counters with "bucket" one of stepfn.ADDING ("auto": a
+    sweep of tallies); "step_merge" merges step functions in either case.
     coalesce=False returns every constant interval. emit_empty also returns stretches between a
     group's first begin and last end in which no row is alive.
 
-    Without n_buckets, one line of time is cut in as many buckets as there are shuffle partitions, and with `by`
-    groups of over `large` rows are cut like that while the others are each swept whole (None: all are).
+    Without n_buckets, one line of time is cut in as many buckets as there are shuffle partitions or as rows call
+    for, and with `by` groups of over `large` rows are cut like that while the others are each swept whole (None: all are).
     """
-    if by and n_buckets is None and large is not None and method in ("auto", "tally", "sort", "step_merge"):
-        by = list(by)
-        if not df.groupBy(*by).agg(F.count("*").alias("_size")).filter(F.col("_size") > large).isEmpty():
-            n = int(df.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    free = n_buckets is None
+    stats = None
+    if free and method == "auto" or by and free and large is not None and method in ("tally", "sort", "step_merge"):
+        rows, spec = normalise(df, start, end, aggs, by, closed=closed, open_end=open_end, period=period)
+        stats = quick_stats(rows, spec.by)
+        if method == "auto":
+            method = choose_method(stats, spec.aggs, fused=coalesce and not emit_empty)
+        if by and large is not None and stats.largest > large and method in ("tally", "sort", "step_merge"):
+            n = planned_buckets(df.sparkSession, stats.largest)
             kw = {"method": method, "closed": closed, "coalesce": coalesce, "emit_empty": emit_empty, "open_end": open_end, "period": period, "partitioning": partitioning}
             return grouped_by_size(df, start, end, aggs, by, large=large, n_buckets=n, inner=inner, domain=domain, absorb=absorb, replicate=replicate, having=having, **kw)
-    rows, spec = normalise(df, start, end, aggs, by, closed=closed, open_end=open_end, period=period)
+    if stats is None:
+        rows, spec = normalise(df, start, end, aggs, by, closed=closed, open_end=open_end, period=period)
+    elif method == "dense" and domain is None and stats.rows:
+        domain = (stats.lo, stats.hi)
     down = [a for a in spec.aggs if a.kind in INVERTIBLE]
     up = [a for a in spec.aggs if a.kind not in INVERTIBLE]
     if method == "auto":
         method = "step_merge" if up else "tally"
+    adding = "step_merge" if method == "step_merge" else inner if method == "bucket" and inner in stepfn.ADDING else "sweep"
     if inner == "auto":
         inner = "step_merge" if method in ("bucket", "parallel") else "paint"
-    if n_buckets is None and up and not by and method == "step_merge":
-        n_buckets = int(df.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    if free and not by and method in ("tally", "sort", "step_merge"):
+        n_buckets = planned_buckets(df.sparkSession, stats.rows if stats else 0)
     fuse = coalesce and not emit_empty
     values = [a.out for a in spec.aggs]
 
     if method == "dyadic":
         out = _dyadic(rows, spec, domain, emit_empty)
     elif not up:
-        out = _counters(rows, spec, method, n_buckets, partitioning, domain, absorb, replicate, processors, emit_empty, coalesce)
+        out = _counters(rows, spec, method, n_buckets, partitioning, domain, absorb, replicate, processors, emit_empty, coalesce, adding)
     else:
         edges = _edges(rows, (n_buckets or 1) * (processors if method == "parallel" else 1), partitioning, domain)
         if edges is None:
@@ -154,18 +184,18 @@ def _empty(spark, rows: DataFrame, spec: Spec) -> DataFrame:
     return spark.createDataFrame([], ", ".join(cols))
 
 
-def _counters(rows, spec, method, n, partitioning, domain, absorb, replicate, processors, emit_empty, coalesce=True):
+def _counters(rows, spec, method, n, partitioning, domain, absorb, replicate, processors, emit_empty, coalesce=True, adding="sweep"):
     if method in ("dense", "dense_array"):
         span = domain or bounds.extent(rows)
         if span is None:
             return _empty(rows.sparkSession, rows, spec)
         return sweep.finished(dense.dense_counters(rows, spec, span, kernel=method == "dense_array"), spec, emit_empty)
-    if method in ("bucket", "parallel"):
+    if method in ("bucket", "parallel") or method == "step_merge" and not emit_empty:
         edges = _edges(rows, (n or 1) * (processors if method == "parallel" else 1), partitioning, domain)
         if edges is None:
             return _empty(rows.sparkSession, rows, spec)
-        if method == "bucket":
-            return sweep.finished(buckets.bucket_counters(rows, spec, edges, replicate, absorb), spec, emit_empty)
+        if method != "parallel":
+            return sweep.finished(buckets.bucket_counters(rows, spec, edges, replicate, absorb, adding), spec, emit_empty)
         return sweep.finished(buckets.parallel_counters(rows, spec, edges, processors, n or 1), spec, emit_empty)
     # Many groups spread by themselves; one long line of time is cut.
     n = n if n is not None else (1 if spec.by else int(rows.sparkSession.conf.get("spark.sql.shuffle.partitions")))
@@ -274,7 +304,7 @@ def group_by_strategy(df: DataFrame, start: str, end: str, aggs, by, strategy: s
 
 def explain_choice(rows: DataFrame, aggs: list[Agg], by=()) -> dict:
     s = collect_stats(rows, by)
-    m = choose_method(s, aggs)
+    m = choose_method(quick_stats(rows, by), aggs)
     return {"method": m, "n_buckets": advise_buckets(s, invertible=all(a.kind in INVERTIBLE for a in aggs)), "stats": s}
 
 

@@ -194,6 +194,17 @@ for ll in (10, 30):
         over_time(f"syn{ll}_{label}_bucket", "syn", (x,), sql=dyadic_sql(q, (x,)), view_args=a, method="bucket", inner="paint", n_buckets=16, partitioning="fixed", domain=(0, 1_000_000))
         over_time(f"syn{ll}_{label}_parallel_p4", "syn", (x,), sql=dyadic_sql(q, (x,)), view_args=a, method="parallel", inner="paint", processors=4, n_buckets=4)
     over_time(f"syn{ll}_max_twoheap", "syn", ("hi",), sql=dyadic_sql(q, ("hi",)), view_args=a, method="bucket", inner="two_heap", n_buckets=8)
+    for x, label in (("n", "count"), ("total", "sum")):
+        values = tuple(dict.fromkeys(("n", x)))
+        over_time(f"syn{ll}_{label}_stepmerge", "syn", values, sql=delta_sql(q, values=values), view_args=a, method="step_merge", n_buckets=8)
+# Other methods inside buckets.
+for m, label in (("aggregation_tree", "aggtree"), ("k_ordered_tree", "ktree"), ("point_tree", "pointtree"), ("balanced_tree", "balanced"), ("dense", "dense")):
+    kw = {"view_args": {"ll": 10}, "method": "bucket", "inner": m, "n_buckets": 32}
+    over_time(f"syn10_count_bucket_{label}", "syn", ("n", "total"), sql=delta_sql(syn_sql(10), values=("n", "total")), **kw)
+    if m != "balanced_tree":
+        over_time(f"syn10_max_bucket_{label}", "syn", ("hi",), sql=dyadic_sql(syn_sql(10), ("hi",)), **kw)
+over_time("hold_by_flag_stepmerge", "line_hold", ALL, ("l_returnflag",), sql=brute_sql(H, ("l_returnflag",), ALL), method="step_merge")
+over_time("hold_count_stepmerge_uncoalesced", "line_hold", ("n", "total"), sql=delta_sql(H, values=("n", "total"), coalesce=False), method="step_merge", coalesce=False)
 for ll in (0, 50, 70, 100):
     over_time(f"syn{ll}_max_paint", "syn", ("hi",), sql=dyadic_sql(syn_sql(ll), ("hi",)), view_args={"ll": ll}, method="step_merge", inner="paint", n_buckets=8)
 over_time("syn10_max_uncoalesced", "syn", ("hi",), sql=dyadic_sql(syn_sql(10), ("hi",), coalesce=False), view_args={"ll": 10}, coalesce=False, n_buckets=8)

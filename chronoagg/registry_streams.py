@@ -44,7 +44,7 @@ def _(spark, d):
     return got.groupBy("event_type").agg(F.count("*").alias("n"))
 
 
-@query("stream_live_states", "SELECT * FROM (SELECT user_id, lag(epoch_us(ts)) OVER w AS \"begin\", epoch_us(ts) AS \"end\", lag(event_type) OVER w AS event_type FROM events WINDOW w AS (PARTITION BY user_id ORDER BY ts)) WHERE \"begin\" IS NOT NULL")
+@query("stream_live_states", f"SELECT * FROM (SELECT user_id, lag(epoch_us(ts)) OVER w AS \"begin\", epoch_us(ts) AS \"end\", lag(event_type) OVER w AS event_type FROM events WINDOW w AS (PARTITION BY user_id ORDER BY ts)) WHERE \"begin\" IS NOT NULL AND \"end\" <= {_MARK}")
 def _(spark, d):
     return streams.replayed(streams.live_states(streams.read_events(spark, d)), "states")
 

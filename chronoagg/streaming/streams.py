@@ -88,25 +88,40 @@ def held(events: DataFrame) -> DataFrame:
 
 
 def live_states(events: DataFrame, delay: str = "1 hour") -> DataFrame:
-    """Per user [previous event, this event): state is the last event seen below the watermark's reach."""
+    """Per user [previous event, this event), in order of time and not of arrival.
+
+    State of a user: the last event emitted from, and events that the watermark has not passed, among which
+    late ones still find their place. An event that is passed ends the stretch before it; what comes
+    behind the watermark is dropped.
+    """
     import pandas as pd
     from pyspark.sql.streaming.state import GroupStateTimeout
 
     def step(key, frames, state):
-        last = state.get[0] if state.exists else None
-        rows = sorted(x for f in frames for x in zip(f["s"].tolist(), f["event_type"].tolist()))
-        out = []
-        kind = state.get[1] if state.exists else None
-        for t, name in rows:
+        last = kind = None
+        held = []
+        if state.exists:
+            last, kind, at, names = state.get
+            held = list(zip(at, names))
+        mark = state.getCurrentWatermarkMs() * 1000
+        for f in frames:
+            held += [x for x in zip(f["s"].tolist(), f["event_type"].tolist()) if last is None or x[0] >= last]
+        held.sort(key=lambda x: (x[0], x[1] or ""))
+        out, n = [], 0
+        while n < len(held) and held[n][0] <= mark:
+            t, name = held[n]
             if last is not None:
                 out.append((key[0], last, t, kind))
-            last, kind = t, name
-        if last is not None:
-            state.update((last, kind))
+            last, kind, n = t, name, n + 1
+        held = held[n:]
+        state.update((last, kind, [t for t, _ in held], [name for _, name in held]))
+        if held:
+            state.setTimeoutTimestamp(max(held[0][0] // 1000 + 1, state.getCurrentWatermarkMs() + 1))
         yield pd.DataFrame(out, columns=["user_id", "begin", "end", "event_type"])
 
     rows = events.withWatermark("at", delay).select("user_id", F.unix_micros("at").alias("s"), "event_type", "at")
-    return rows.groupBy("user_id").applyInPandasWithState(step, "user_id long, begin long, end long, event_type string", "last long, kind string", "append", GroupStateTimeout.NoTimeout)
+    kinds = "last long, kind string, at array<long>, names array<string>"
+    return rows.groupBy("user_id").applyInPandasWithState(step, "user_id long, begin long, end long, event_type string", kinds, "append", GroupStateTimeout.EventTimeTimeout)
 
 
 def incremental(events: DataFrame, delay: str = "1 hour") -> DataFrame:
