@@ -120,7 +120,8 @@ def spans(text: Column, kind: str) -> Column:
     kept = F.filter(proposed(text, rule), lambda s: valid(s["match"]))
 
     def scored(s):
-        near = F.lower(F.substr(text, F.greatest(s["start"] - NEAR, F.lit(0)) + 1, F.least(s["start"], F.lit(NEAR))))
+        before = F.substr(text, F.greatest(s["start"] - NEAR, F.lit(0)) + 1, F.least(s["start"], F.lit(NEAR)))
+        near = F.lower(F.concat(before, F.lit(" "), F.substr(text, s["end"] + 1, F.lit(NEAR))))
         score = F.lit(START[kind]) + F.when(near.rlike(rf"(?<![a-z])(?:{CONTEXT[kind]})"), 0.4).otherwise(0.0)
         return F.struct(F.lit(kind).alias("kind"), s["start"].alias("start"), s["end"].alias("end"), F.least(score, F.lit(1.0)).alias("score"))
 

@@ -455,7 +455,7 @@ def confirmed(kind, m):
 
 def test_pii(spark):
     r = random.Random(2)
-    odd = ["a@b.c_x@d.e", "a@b..c x@y.z. ", "..@a.b", "1.2.3.4.5.6.7.8.9", "1.2.3.400 001.002.003.0004", "4111 1111 1111 1111", "4111-1111-1111-1111-", "+1 (212) 555-1234) +4", "😀 a@b.co 4111111111111111", "a@b.c@d.e", "a@b-.c- d", "1" * 20000, "a." * 20000 + "@b.c", "bank account DE89 3704 0044 0532 0130 00", "your ssn 123456789", "number 123456789"]
+    odd = ["a@b.c_x@d.e", "a@b..c x@y.z. ", "..@a.b", "1.2.3.4.5.6.7.8.9", "1.2.3.400 001.002.003.0004", "4111 1111 1111 1111", "4111-1111-1111-1111-", "+1 (212) 555-1234) +4", "😀 a@b.co 4111111111111111", "a@b.c@d.e", "a@b-.c- d", "1" * 20000, "a." * 20000 + "@b.c", "bank account DE89 3704 0044 0532 0130 00", "your ssn 123456789", "number 123456789", "123456789 is my SSN", "(123456789 (passport)"]
     odd += ["".join(r.choices("a@.1 -+(4_", k=r.randint(1, 40))) for _ in range(400)]
     rows = list(enumerate([*BAD, *odd]))
     got = {x.doc_id: x for x in pii.pii_report(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
@@ -468,6 +468,7 @@ def test_pii(spark):
     by = {t: got[i].spans for i, t in rows}
     assert "iban:13:40" in by["bank account DE89 3704 0044 0532 0130 00"]
     assert "id:9:18" in by["your ssn 123456789"] and by["number 123456789"] == ""
+    assert "id:0:9" in by["123456789 is my SSN"] and "id:1:10" in by["(123456789 (passport)"]
 
 
 def test_fingerprints(spark, docs_schema, monkeypatch):
