@@ -46,7 +46,7 @@ def headline(spark: SparkSession) -> None:
         t = time.perf_counter()
         metrics.drain(registry.QUERIES[name](spark, SF_DIR))
         took[name] = round(time.perf_counter() - t, 3)
-    print(json.dumps({"metric": "total_seconds", "value": round(sum(took.values()), 3), "unit": "sec", "queries": took, "sf": SF_DIR.rsplit("sf", 1)[-1]}))
+    print(json.dumps({"metric": "total_seconds", "value": round(sum(took.values()), 3), "unit": "sec", "queries": took, "sf": SF_DIR.rsplit("sf", 1)[-1]}), flush=True)
 
 
 def normal(spark, aggs, times=1, ll=10):
@@ -69,7 +69,7 @@ def sweep(spark: SparkSession) -> None:
             whole = lambda: buckets.bucket_counters(rows, spec, edges) if label == "count" else buckets.bucket_extreme(rows, spec, edges, 0, "max", "paint")  # noqa: B023, E731
             got = metrics.stage_split(parts, whole, 3)
             r = metrics.replication(rows, edges).first()
-            print(json.dumps({"aggregate": label, "buckets": n, "replication": round(r.pieces / r.rows, 4), **{k: round(v, 3) for k, v in got.items()}}))
+            print(json.dumps({"aggregate": label, "buckets": n, "replication": round(r.pieces / r.rows, 4), **{k: round(v, 3) for k, v in got.items()}}), flush=True)
 
 
 def scale(fixed: bool) -> None:
@@ -85,7 +85,7 @@ def scale(fixed: bool) -> None:
         n = rows.count()
         t = metrics.timed(lambda: buckets.parallel_counters(rows, spec, edges, p, 8), 3, 1)  # noqa: B023
         base = base or t
-        print(json.dumps({"processors": p, "rows": n, "seconds": round(t, 3), "rows_a_second": round(n / t), "speed_up" if fixed else "efficiency": round(base / t, 3)}))
+        print(json.dumps({"processors": p, "rows": n, "seconds": round(t, 3), "rows_a_second": round(n / t), "speed_up" if fixed else "efficiency": round(base / t, 3)}), flush=True)
         spark.stop()
 
 
@@ -99,7 +99,7 @@ def sizes(spark: SparkSession) -> None:
         edges = buckets.Edges(bounds.fixed(0, 1_000_000, n), 0, 1_000_000)
         t = metrics.timed(lambda: buckets.bucket_counters(rows, spec, edges), 3, 1)  # noqa: B023
         k = rows.count()
-        print(json.dumps({"rows": k, "megabytes_at_20_bytes": round(k * 20 / 1e6), "buckets": n, "seconds": round(t, 3), "rows_a_second": round(k / t)}))
+        print(json.dumps({"rows": k, "megabytes_at_20_bytes": round(k * 20 / 1e6), "buckets": n, "seconds": round(t, 3), "rows_a_second": round(k / t)}), flush=True)
 
 
 if __name__ == "__main__":
