@@ -314,3 +314,33 @@ def test_temporal_agg_without_values(spark):
     spark.createDataFrame([(1, 5, None), (3, 9, -2), (12, 13, None)], "s long, e long, v long").createOrReplaceTempView("no_values")
     got = spark.sql("SELECT * FROM temporal_agg(TABLE(no_values) WITH SINGLE PARTITION)").collect()
     assert sorted(map(tuple, got), key=lambda r: r[0]) == [(1, 3, 1, None, None), (3, 5, 2, -2, -2), (5, 9, 1, -2, -2), (12, 13, 1, None, None)]
+
+
+@pytest.mark.parametrize("name", list(trees.KERNELS))
+def test_baselines_cut_large_groups(spark, name):
+    """Groups over the limit are cut along time; the answer is that of one tree."""
+    rows = [(g, s, e, v or 0) for g, s, e, v in rand(21, 300, hi=90, groups="abc") if s is not None and e is not None and s < e]
+    df = spark.createDataFrame(rows, SCHEMA)
+    for kind in ("count", "sum", "max", "min")[: 2 if name == "balanced_tree" else 4]:
+        kw = {"order": "s", "k": 1} if name == "k_ordered_tree" else {}
+        for by in ((), ("g",)):
+            got = trees.kernel_aggregate(df, name, kind, by, limit=20, piece=15, **kw).collect()
+            assert sorted((r.g if by else None, r.begin, r.end, r.v) for r in got) == sorted(brute(rows, kind, bool(by), coalesce=False)), (kind, by)
+
+
+@pytest.mark.parametrize("mode", ["merge_by_range", "merge_at_one"])
+def test_parallel_trees_of_large_parts(spark, mode):
+    rows = [(g, s, e, v or 0) for g, s, e, v in rand(22, 300, hi=90) if s is not None and e is not None and s < e]
+    df = spark.createDataFrame(rows, SCHEMA)
+    for kind in ("count", "max"):
+        got = trees.parallel_tree(df, kind, mode, n=3, limit=20).collect()
+        assert sorted((None, r.begin, r.end, r.v) for r in got) == brute(rows, kind, coalesce=False), kind
+
+
+def test_k_ordered_tree_gives_back_under_a_far_end():
+    """One row that outlives all others is the root for long: what lies before it is given back all the same."""
+    s = list(range(0, 6000, 3))
+    ends = [10**6, *(x + 5 for x in s[1:])]
+    rows, counters = trees.k_ordered_tree(s, ends, [1] * len(s), "count", 1)
+    assert counters["most_nodes"] < 60 and counters["visits"] < 40 * len(s)
+    assert rows == trees.presorted_balanced(s, ends, [1] * len(s))[0]
