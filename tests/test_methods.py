@@ -8,7 +8,7 @@ import pytest
 from pyspark.sql import functions as F
 
 from chronoagg.baselines import trees
-from chronoagg.operators import bounds, buckets, relops, stepfn, sweep
+from chronoagg.operators import bounds, buckets, dense, relops, stepfn, sweep
 from chronoagg.operators.model import avg, count, max_, min_, normalise, rejects, sum_
 from chronoagg.plans.planner import temporal_aggregate
 
@@ -344,3 +344,28 @@ def test_k_ordered_tree_gives_back_under_a_far_end():
     rows, counters = trees.k_ordered_tree(s, ends, [1] * len(s), "count", 1)
     assert counters["most_nodes"] < 60 and counters["visits"] < 40 * len(s)
     assert rows == trees.presorted_balanced(s, ends, [1] * len(s))[0]
+
+
+def test_instants_of_many_equal_spans(spark):
+    """More covered instants than were let in before (50 and 200 million), in few spans."""
+    df = spark.range(3_000_000).selectExpr("id % 3 AS g", "id % 7 AS s", "id % 7 + 70 AS e", "id AS v")
+    top = {k: 3_000_000 - 7 + (k - 3_000_000 % 7) % 7 for k in range(7)}  # the greatest id of each span
+    want = sorted((t, max(top[k] for k in range(7) if k <= t < k + 70)) for t in range(76))
+    assert sorted((r.begin, r.v) for r in trees.chronon_hash(df, "max").collect()) == want
+    assert trees.chronon_hash(df, "count").agg(F.sum("v")).first()[0] == 3_000_000 * 70
+    rows, _ = normalise(df, "s", "e", [AGG["max"]], ["g"])
+    got = dense.dense_extreme(rows, ["g"], "_v0", "max").groupBy("begin").agg(F.max("v").alias("v")).collect()
+    assert sorted((r.begin, r.v) for r in got) == want
+
+
+@pytest.mark.parametrize("inner", ["aggregation_tree", "k_ordered_tree", "point_tree", "balanced_tree"])
+def test_trees_add_several_columns_at_once(inner, monkeypatch):
+    s, e = np.array([5, 1, 3, 9]), np.array([7, 6, 4, 12])
+    n, v = np.array([1, 2, 1, 1]), np.array([-(2**60), 5, -7, 2**61])
+    grid, calls = np.unique(np.concatenate((s, e))), []
+    kernel = trees.KERNELS[inner]
+    monkeypatch.setitem(trees.KERNELS, inner, lambda *a: calls.append(1) or kernel(*a))
+    got = stepfn._added_at_once(inner, s, e, [n, v], grid)
+    assert len(calls) == 1
+    for c, x in zip((n, v), got):
+        assert x.tolist() == [int(c[(s <= t) & (e > t)].sum()) for t in grid[:-1]]
