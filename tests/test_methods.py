@@ -369,3 +369,37 @@ def test_trees_add_several_columns_at_once(inner, monkeypatch):
     assert len(calls) == 1
     for c, x in zip((n, v), got):
         assert x.tolist() == [int(c[(s <= t) & (e > t)].sum()) for t in grid[:-1]]
+
+
+def test_worked_examples(spark):
+    """The published rows, through what the ex_ queries run on orders."""
+    from chronoagg import registry_more as more
+
+    staff = spark.createDataFrame([(46000, 1, 18, 31), (45000, 1, 8, 20), (35000, 2, 7, 12), (38000, 2, 18, 21)], "v long, part long, s long, e long")
+    bars = spark.createDataFrame([(1, 2, 7), (2, 23, 34), (3, 14, 36), (4, 5, 38)], "v long, s long, e long")
+    rows = lambda df: sorted(map(tuple, df.collect()))
+    assert rows(temporal_aggregate(staff, "s", "e", [count(name="n"), max_("v", "hi")])) == [(7, 8, 1, 35000), (8, 12, 2, 45000), (12, 18, 1, 45000), (18, 20, 3, 46000), (20, 21, 2, 46000), (21, 31, 1, 46000)]
+    assert rows(more.tallied(staff)) == [(7, 1, 0), (8, 1, 0), (12, 0, 1), (18, 2, 0), (20, 0, 1), (21, 0, 1), (31, 0, 1)]
+    assert rows(more.merged_parts(staff)) == [(1, 8, 18, 45000), (1, 18, 31, 46000), (2, 7, 12, 35000), (2, 18, 21, 38000)]
+    assert rows(more.merged_whole(staff)) == [(0, 7, 8, 35000), (0, 8, 18, 45000), (0, 18, 31, 46000)]
+    assert rows(more.pieces_of(bars)) == [(1, 0, 2, 7), (2, 2, 23, 30), (2, 3, 30, 34), (3, 1, 14, 20), (3, 3, 30, 36), (4, 0, 5, 10), (4, 3, 30, 38)]
+    assert rows(more.meta_of(bars)) == [(1, 1), (2, 2)]
+    assert rows(temporal_aggregate(bars, "s", "e", [count(name="n")], method="bucket", n_buckets=4, partitioning="fixed", domain=(0, 40))) == [(2, 5, 1), (5, 7, 2), (7, 14, 1), (14, 23, 2), (23, 34, 3), (34, 36, 2), (36, 38, 1)]
+    assert rows(more.global_meta_of(spark.createDataFrame([(3, 50, 130), (4, 35, 150)], "v long, s long, e long"))) == [(1, 1), (2, 2)]
+
+
+def test_examples_read_a_table(spark, sf):
+    from chronoagg import registry
+
+    for name in (n for n in registry.QUERIES if n.startswith("ex_")):
+        assert any(f.endswith("orders.parquet") for f in registry.QUERIES[name](spark, sf).inputFiles()), name
+
+
+def test_node_counts_by_ranges(spark):
+    rows = [r[1:3] for r in rand(31, 200, hi=300) if None not in r[1:3] and r[1] < r[2]]
+    df = spark.createDataFrame(rows, "s long, e long")
+    d = len({t for r in rows for t in r})
+    want = {"balanced_tree": d, "point_tree": d, "aggregation_tree": 1 + 2 * d, "two_heap": 2 * len(rows)}
+    for piece in (1000, 30, 5):
+        assert {r.kernel: r.nodes for r in trees.node_counts(df, piece).collect()} == want
+    assert {r.kernel: r.nodes for r in trees.node_counts(df.filter("s < -1000"), 5).collect()} == {"balanced_tree": 0, "point_tree": 0, "aggregation_tree": 1, "two_heap": 0}
