@@ -146,11 +146,14 @@ class KneserNeyPair:
         shift = ((n.astype(_U) - _U(1)) % _U(3)) * _U(_BITS)
         first, cut = top >> shift, top & ((_U(1) << shift) - _U(1))
         tail = np.where(n > 3, key_of(cut, lo), key_of(np.zeros_like(cut), cut))
+        begins = first == ord(START) + 1
+        del top, shift, first, cut
         before = key_of(hi >> _U(_BITS), (lo >> _U(_BITS)) | ((hi & _mask(1)) << _U(2 * _BITS)))
         order = np.argsort(keys)
-        at = np.minimum(np.searchsorted(keys, tail, sorter=order), max(0, len(keys) - 1))
-        below = order[at]
+        below = np.minimum(np.searchsorted(keys, tail, sorter=order), max(0, len(keys) - 1))
+        below = order[below]
         known = (keys[below] == tail) & (n > 1)
+        del order, tail
 
         def left(which):
             return np.bincount(below[known & which], minlength=len(keys))
@@ -158,9 +161,10 @@ class KneserNeyPair:
         pooled = left(whole > 0)
         own = []
         for c in (a, b):
-            own.append(np.where(n <= SHARED, np.where(pooled > 0, pooled, whole), np.where((n == ORDER) | (first == ord(START) + 1), c, left(c > 0))))
+            own.append(np.where(n <= SHARED, np.where(pooled > 0, pooled, whole), np.where((n == ORDER) | begins, c, left(c > 0))))
         used = (n <= SHARED) | (a + b > 0)  # what is seen without a label only serves the shared orders
         histories, by = np.unique(before[used], return_inverse=True)
+        del before, pooled
         rest, mass = [], []
         for c in own:
             t, kinds = (np.bincount(by, x[used], minlength=len(histories)) for x in (c, c > 0))
@@ -313,9 +317,14 @@ def fit(docs: DataFrame, labels: DataFrame, label: str = "toxic", learn=None, pe
         known = F.broadcast(known)
     rows = docs.select("doc_id", "text").join(known, F.col("doc_id") == F.col("id"), "left").select("y0", "y1", "text")
     got = gram_counts(rows).toArrow()
-    hi, lo, a, b, whole = (got.column(k).to_numpy() for k in range(5))
-    pair = KneserNeyPair.of_counts(hi.astype(_U), lo.astype(_U), a, b, whole)
-    del got
+    columns = []
+    while got.num_columns:  # a column at a time, so that the table is not held twice
+        columns.append(got.column(0).to_numpy())
+        got = got.remove_column(0)
+    hi, lo, *counts = columns
+    pair = KneserNeyPair.of_counts(hi.view(_U), lo.view(_U), *counts)
+    del got, columns, hi, lo, counts
+    release()
     sent = spark.sparkContext.broadcast(pair)
     for rows in (sample.filter("part = 0"), sample):  # a very small sample has no quarter with both classes
         x = described(rows.select("y", "text"), sent).toPandas()

@@ -521,3 +521,22 @@ def test_occurrence_numbers(spark):
         want.append([g for g, _ in sorted(least, key=lambda x: x[1])])
     hashed = spark.createDataFrame([(i, x) for i, x in enumerate(want)], "i int, t array<long>").selectExpr("i", "if(size(t) = 0, '-', substr(lower(hex(xxhash64(t))), 1, 8)) AS s").orderBy("i").collect()
     assert f == [x.s for x in hashed]
+
+
+def test_fit_of_grams_holds_few_copies():
+    """The n-grams' table is made on the driver: at most 200 bytes a gram beside its input."""
+    import tracemalloc
+
+    import numpy as np
+
+    from chronoagg.llm.toxicity import _U, KneserNeyPair
+
+    r = np.random.default_rng(1)
+    lo = np.unique(r.integers(1, 1 << 63, 300_000, dtype=np.uint64))
+    hi = np.where(np.arange(len(lo)) % 2, r.integers(1, 1 << 63, len(lo), dtype=np.uint64), _U(0))
+    a, b = r.integers(0, 3, len(lo)), r.integers(0, 2, len(lo))
+    tracemalloc.start()
+    KneserNeyPair.of_counts(hi, lo, a, b, a + b + 1)
+    most = tracemalloc.get_traced_memory()[1]
+    tracemalloc.stop()
+    assert most < 200 * len(lo)
