@@ -34,7 +34,7 @@ import numpy as np
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from chronoagg.llm.common import kept, plan_bytes, release, stored, stored_small, unwrapped, wrapped
+from chronoagg.llm.common import kept, plan_bytes, release, stored, stored_small, swept, unwrapped, wrapped
 from chronoagg.llm.graph import components
 
 # Sizes that bound memory, not results.
@@ -362,6 +362,7 @@ def links_of(pairs: DataFrame, docs: DataFrame, classes: DataFrame, limit: Thres
     both = with_a.join(sets.select(F.col("c").alias("b"), F.col("s").alias("sb")), "b")
     out = stored_small(both.select("a", "b", "sa", "sb").mapInArrow(check, "a long, b long, ok boolean"), "checked")
     sets.unpersist()
+    swept(docs.sparkSession)
     return out
 
 
@@ -476,6 +477,7 @@ def parted(rows: DataFrame, percent: int, k: int, *also: str) -> tuple[DataFrame
     looked = stored_small(ids.filter("linked or copies > 1").join(named, "g", "left").select("c", F.coalesce("id", "least").alias("id"), *also), "looked")
     for held in (members, classes, wide):
         held.unpersist()
+    swept(docs.sparkSession)
     if looked.count() <= SEND_IDS:
         looked = F.broadcast(looked)
     return each, looked

@@ -29,10 +29,11 @@ from collections import Counter
 from dataclasses import dataclass
 
 import numpy as np
+from pyspark import Broadcast
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from chronoagg.llm.common import fresh, release, stored
+from chronoagg.llm.common import fresh, release, stored, swept
 from chronoagg.llm.jaccard import _mix
 from chronoagg.llm.samples import fold, labelled, logistic_fit, picked_rows, texts_of
 
@@ -241,6 +242,7 @@ class ToxicityModel:
     pair: KneserNeyPair
     weights: np.ndarray | None
     scale: np.ndarray | None = None
+    sent: Broadcast | None = None  # the pair, where it was sent already
 
     def score(self, x: np.ndarray) -> np.ndarray:
         if self.weights is None:
@@ -325,31 +327,32 @@ def fit(docs: DataFrame, labels: DataFrame, label: str = "toxic", learn=None, pe
     pair = KneserNeyPair.of_counts(hi.view(_U), lo.view(_U), *counts)
     del got, columns, hi, lo, counts
     release()
+    swept(spark)
     sent = spark.sparkContext.broadcast(pair)
     for rows in (sample.filter("part = 0"), sample):  # a very small sample has no quarter with both classes
         x = described(rows.select("y", "text"), sent).toPandas()
         y = x.pop("y").to_numpy()
         if 0 < y.sum() < len(y):
             scale = np.maximum(x.to_numpy().std(0), 1e-9)
-            return ToxicityModel(pair, logistic_fit(x.to_numpy() / scale, y), scale)
-    return ToxicityModel(pair, None)
+            return ToxicityModel(pair, logistic_fit(x.to_numpy() / scale, y), scale, sent)
+    return ToxicityModel(pair, None, sent=sent)
 
 
 def scored(docs: DataFrame, model: ToxicityModel, name: str = "_score") -> DataFrame:
     """All columns of docs, and `name`, which docs must not have."""
     from pyspark.sql import types as T
 
-    sent = docs.sparkSession.sparkContext.broadcast(model)
+    sent = docs.sparkSession.sparkContext.broadcast(model.pair) if model.sent is None else model.sent
+    curve = ToxicityModel(None, model.weights, model.scale)  # the pair is sent once
 
     def run(batches):
         import pyarrow as pa
 
-        model = sent.value
-        describe = Describer(model.pair)
+        describe = Describer(sent.value)
         for batch in batches:
             at = batch.schema.names.index("text")
             x = describe.all(batch.column(at).to_pylist())
-            yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(model.score(x))], [*batch.schema.names, name])
+            yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(curve.score(x))], [*batch.schema.names, name])
         describe.memo.clear()
         release()
 

@@ -306,6 +306,18 @@ def test_toxicity(spark, docs_schema):
     assert toxicity.keep_clean(df, labels).columns == df.columns
 
 
+def test_toxicity_sends_its_tables_once(spark, docs_schema, monkeypatch):
+    """The driver holds what it sends until the rows are written."""
+    texts = [f"word{i % 7} {'calm' if i % 2 else 'vile'} own{i}" for i in range(30)]
+    docs = spark.createDataFrame([(i, t, "en", "s", 1) for i, t in enumerate(texts)], docs_schema)
+    labels = spark.createDataFrame([(i, 1, 1 - i % 2) for i in range(30)], "doc_id long, quality int, toxic int")
+    sent, send = [], type(spark.sparkContext).broadcast
+    monkeypatch.setattr(type(spark.sparkContext), "broadcast", lambda sc, x: sent.append(x) or send(sc, x))
+    kept = toxicity.keep_clean(docs, labels)
+    assert 0 < kept.count() < 30
+    assert len(sent) == 1
+
+
 def test_toxicity_counts_all_rows(spark, docs_schema):
     texts = [f"own{i:03d} own{i:03d} {'calm' if i % 2 else 'vile'}" for i in range(40)] + ["ωψ", None]
     texts[:38] = [f"{t} one{i:03d}" for i, t in enumerate(texts[:38])]
