@@ -33,14 +33,14 @@ from pyspark import Broadcast
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from chronoagg.llm.common import fresh, release, stored, swept
+from chronoagg.llm.common import batches_of, fresh, release, stored, swept
 from chronoagg.llm.jaccard import _mix
 from chronoagg.llm.samples import fold, labelled, logistic_fit, picked_rows, texts_of
 
 ORDER, SHARED, WINDOW, DISCOUNT = 6, 2, 12, 0.75
 PER_CLASS, MEMO, LONGEST = 3000, 150_000, 64
 # Sizes that bound memory, not results.
-COUNTED, AT_ONCE, TOGETHER, SEND_LABELS = 400_000, 50_000, 200, 5_000_000
+COUNTED, AT_ONCE, TOGETHER, TEXTS, SEND_LABELS = 400_000, 50_000, 200, 500, 5_000_000
 START, END = "\x02", "\x03"
 EDGES = "".join(chr(c) for c in range(33, 127) if not chr(c).isalnum()) + "«»„“”‘’…–—¿¡"
 
@@ -318,7 +318,8 @@ def fit(docs: DataFrame, labels: DataFrame, label: str = "toxic", learn=None, pe
     if known.count() <= SEND_LABELS:
         known = F.broadcast(known)
     rows = docs.select("doc_id", "text").join(known, F.col("doc_id") == F.col("id"), "left").select("y0", "y1", "text")
-    got = gram_counts(rows).toArrow()
+    with batches_of(spark, TEXTS):
+        got = gram_counts(rows).toArrow()
     columns = []
     while got.num_columns:  # a column at a time, so that the table is not held twice
         columns.append(got.column(0).to_numpy())
@@ -330,7 +331,8 @@ def fit(docs: DataFrame, labels: DataFrame, label: str = "toxic", learn=None, pe
     swept(spark)
     sent = spark.sparkContext.broadcast(pair)
     for rows in (sample.filter("part = 0"), sample):  # a very small sample has no quarter with both classes
-        x = described(rows.select("y", "text"), sent).toPandas()
+        with batches_of(spark, TEXTS):
+            x = described(rows.select("y", "text"), sent).toPandas()
         y = x.pop("y").to_numpy()
         if 0 < y.sum() < len(y):
             scale = np.maximum(x.to_numpy().std(0), 1e-9)
