@@ -452,6 +452,18 @@ def test_line_dedup(spark, docs_schema, monkeypatch, send):
     assert line_dedup.line_report(df.limit(0)).count() == 0
 
 
+def test_posted_tokens_are_dealt_once(spark):
+    """What a token's lines have in common is found where they lie, with and without components."""
+    rows = [(h, key, 40, 0, key, 0, 0, 0) for key in range(50) for h in (key % 7, 100 + key)]
+    met = line_dedup.meeting(spark.createDataFrame(rows, "h long, key long, n int, p int, b0 long, b1 long, b2 long, b3 long"))
+    assert sorted((x.h, x.key) for x in met.collect()) == sorted((key % 7, key) for key in range(50))
+    comp = spark.createDataFrame([(7, 0), (14, 0)], "node long, component long")
+    for g in (line_dedup.with_component(met, None), line_dedup.with_component(met, comp)):
+        plan = g.groupBy("h").agg(F.min("g").alias("lo"))._jdf.queryExecution().executedPlan().toString()
+        assert "Exchange" not in plan.split("InMemoryTableScan")[0]
+    met.unpersist()
+
+
 KINDS = {"email": r"[A-Za-z0-9._%+-]+@[A-Za-z0-9-]+(\.[A-Za-z0-9-]+)+", "ip": r"[0-9]+(\.[0-9]+)(\.[0-9]+)(\.[0-9]+)", "card": r"[0-9]([\x20-]?[0-9])+", "phone": r"\+[0-9][\x20().0-9-]+[0-9]"}
 
 
